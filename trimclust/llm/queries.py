@@ -6,8 +6,9 @@ from collections.abc import Callable
 
 from trimclust import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import packing, tokenfile
+from . import lines, ngram_join, packing, tokenfile
 
 TOKENIZER = "byte_bpe_50k.json"
 
@@ -24,8 +25,19 @@ def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER), window=2048, end_id=1)
 
 
+def op8_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = ngram_join.ngram_join(_table(spark, sf_dir, "documents"), words=3, percent=90)
+    return found.documents.select("doc_id", "n_shingles", "component_id")
+
+
+def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What stays of each document: its lines, how many stay, and the checksum of the text that stays."""
+    found = lines.line_dedup(_table(spark, sf_dir, "documents"))
+    return found.documents.select("doc_id", F.col("_n_lines").cast("long").alias("n_lines"), (F.col("_n_lines") - F.col("_n_dropped")).cast("long").alias("n_kept"), F.crc32(F.col("text").cast("binary")).alias("kept_crc32"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_token_planes, op4_packing)}
+    return {f.__name__: f for f in (op3_token_planes, op4_packing, op8_ngram_join, op10_line_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
