@@ -1,12 +1,13 @@
 """Fuzzy line deduplication by MinHash, with DataFrame and SQL functions alone.
 
-Every line gets six band keys: the three least hashes of its character shingles under six different
-orders (lines with many shingles: in six residue classes of one order). The signature takes the ten
-characters from each word start on, so lines that share wording share shingles. Lines that meet in a band
-are paired with the first line of the band and with their predecessor in it, which is linear in the
-band's size; pairs are verified by the exact Jaccard similarity of all their character shingles, union-find joins
-verified pairs, and the earliest occurrence of each component stays. Equal lines count as one line from
-the start, so a line that a third of all documents share is one row with a count.
+A line's character shingles begin at its word starts: a word and the first three characters behind the
+blank after it (texts that hardly have blanks take eight characters from every position). Every line gets
+six band keys: the three least shingle hashes under six orders, or, where there are many shingles, in six
+residue classes of one order. Lines that meet in a band are paired with the first line of the band and
+with their predecessor in it, which is linear in the band's size; pairs are verified by the exact Jaccard
+similarity of their shingle sets, union-find joins verified pairs, and the earliest occurrence of each
+component stays. Equal lines count as one line from the start, so a line that a third of all documents
+share is one row with a count.
 
 An occurrence is earlier by document id (null first), then text hash, then position. Blank lines and
 lines of fewer than ``min_chars`` characters always stay. Documents that are equal in id and text are one
@@ -24,9 +25,10 @@ from .common import row_key, scratch_dir, sized_join, stored
 from .components import components
 
 BANDS, ROWS = 6, 3
-#: Shingles up to which a line's bands come from six orders; lines within the overlap take both kinds.
-SHORT, OVERLAP_FROM, OVERLAP_TO = 20, 16, 26
-ANCHOR = r"(?<![^ ])(?=([^ ].{0,9}))"
+#: A line with this many shingles or fewer takes bands of six orders, one with more takes residue
+#: classes, and one with very many takes classes of a quarter of them. Ranges overlap, so lines that are
+#: similar but fall on both sides of a limit share a kind of band.
+FEW_TO, MANY_FROM, MANY_TO, MASSES_FROM = 26, 17, 140, 100
 
 
 @dataclass
@@ -39,21 +41,29 @@ class LineDedup:
     links: DataFrame
 
 
+def _shingles(line: str) -> str:
+    """SQL of the shingle hashes of a line."""
+    words = "transform(w, (x, i) -> xxhash64(x, substring(get(w, i + 1), 1, 3)))"
+    wide = f"transform(array(encode({line}, 'UTF-16BE')), b -> transform(sequence(1, greatest(1, cast(length(b) / 2 as int) - 7)), i -> xxhash64(substring(b, 2 * i - 1, 16))))[0]"
+    return f"transform(array(split(lower({line}), ' ')), w -> if(length({line}) > 16 * size(w), {wide}, {words}))[0]"
+
+
 def _bands(line: str) -> str:
     """SQL of the band keys of a line: an array of longs, without bands that hold too little."""
     orders = f"transform(sequence(1, {BANDS}), b -> xxhash64(slice(sort_array(transform(s, x -> xxhash64(x, b))), 1, {ROWS}), b))"
-    classes = f"filter(transform(sequence(0, {BANDS - 1}), b -> transform(array(filter(s, x -> pmod(x, {BANDS}) = b)), f -> if(size(f) < 2, null, xxhash64(slice(f, 1, {ROWS}), -1 - b)))[0]), k -> k is not null)"
-    by_size = f"if(size(s) < {OVERLAP_FROM}, {orders}, if(size(s) > {OVERLAP_TO}, {classes}, concat({orders}, {classes})))"
-    hashed = rf"sort_array(transform(regexp_extract_all(lower({line}), '{ANCHOR}', 1), x -> xxhash64(x)))"
-    return f"transform(array({hashed}), s -> {by_size})[0]"
 
+    def classes(of: str, residue: str, salt: int) -> str:
+        key = f"transform(array(filter({of}, x -> {residue} = b)), f -> if(size(f) < 2, null, xxhash64(slice(f, 1, {ROWS}), {salt} - b)))[0]"
+        return f"filter(transform(sequence(0, {BANDS - 1}), b -> {key}), k -> k is not null)"
 
-def _shingles(line: str, k: int) -> str:
-    """SQL of the distinct shingle hashes of a line: k characters from every position on."""
-    return f"transform(array(encode(lower({line}), 'UTF-16BE')), b -> array_distinct(transform(sequence(1, greatest(1, cast(length(b) / 2 as int) - {k - 1})), i -> xxhash64(substring(b, 2 * i - 1, {2 * k})))))[0]"
+    some = classes("s", f"pmod(x, {BANDS})", -1)
+    quarter = f"transform(array(filter(s, x -> x & 3 = 0)), q -> {classes('q', f'pmod(shiftright(x, 2), {BANDS})', -101)})[0]"
+    none = "cast(array() as array<bigint>)"
+    every = f"concat(if(size(s) <= {FEW_TO}, {orders}, {none}), if(size(s) >= {MANY_FROM} and size(s) <= {MANY_TO}, {some}, {none}), if(size(s) >= {MASSES_FROM}, {quarter}, {none}))"
+    return f"transform(array(sort_array({_shingles(line)})), s -> {every})[0]"
 
 
-def line_dedup(docs: DataFrame, *, shingle: int = 5, threshold: float = 0.8, min_chars: int = 1, id_col: str = "doc_id", text_col: str = "text") -> LineDedup:
+def line_dedup(docs: DataFrame, *, threshold: float = 0.8, min_chars: int = 1, id_col: str = "doc_id", text_col: str = "text") -> LineDedup:
     """Keep one line of each component of lines with similarity of ``threshold`` or more."""
     spark = docs.sparkSession
     keyed = docs.select("*", row_key(id_col, text_col).alias("_rk"))
@@ -71,7 +81,7 @@ def line_dedup(docs: DataFrame, *, shingle: int = 5, threshold: float = 0.8, min
     n_wanted = wanted.count()
     again = real.select(F.xxhash64("_line").alias("h"), "_line")
     texts = sized_join(again, wanted, "h", "left_semi", n_wanted).groupBy("h").agg(F.min("_line").alias("t"))
-    texts = stored(texts.select("h", F.expr(_shingles("t", shingle)).alias("s")))
+    texts = stored(texts.select("h", F.expr(f"array_distinct({_shingles('t')})").alias("s")))
     both = pairs.join(texts.select(F.col("h").alias("_lh"), F.col("s").alias("_sa")), "_lh").join(texts.select(F.col("h").alias("_other"), F.col("s").alias("_sb")), "_other")
     may = F.least(F.size("_sa"), F.size("_sb")) >= threshold * F.greatest(F.size("_sa"), F.size("_sb"))
     measured = both.where(may).select("_lh", "_other", F.size(F.array_intersect("_sa", "_sb")).alias("_i"), (F.size("_sa") + F.size("_sb")).alias("_n"))
