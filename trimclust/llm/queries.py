@@ -8,7 +8,7 @@ from trimclust import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import lines, ngram_join, packing, tokenfile
+from . import balltree, lines, ngram_join, packing, secrets, sharding, suffixes, tokenfile
 
 TOKENIZER = "byte_bpe_50k.json"
 
@@ -17,6 +17,15 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+SHARDS, SLOTS = [f"shard-{i:03d}" for i in range(64)], 6553
+
+
+def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents by source on 64 shards; a source with too many rows is dealt in portions."""
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "source", F.octet_length("text").cast("long").alias("n_bytes"))
+    return sharding.place(docs, SHARDS, key="source", id_col="doc_id", slots=SLOTS).select("doc_id", "n_bytes", "portion", "slot", "shard_id", "shard")
+
+
 def op3_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokenfile.roundtrip(_table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER), end_id=0)
 
@@ -25,11 +34,24 @@ def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER), window=2048, end_id=1)
 
 
+def op5_ball_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    vectors = _table(spark, sf_dir, "embeddings")
+    return balltree.top_k(vectors, vectors.where("vec_id % 50 = 0"), k=5)
+
+
+def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.report(_table(spark, sf_dir, "documents"))
+
+
 def op8_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = ngram_join.ngram_join(_table(spark, sf_dir, "documents"), words=3, percent=90)
     return found.documents.select("doc_id", "n_shingles", "component_id")
 
 
+def op9_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffixes.repeated_passages(_table(spark, sf_dir, "documents")).select("doc_id", "start_word", "end_word")
+
+
 def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What stays of each document: its lines, how many stay, and the checksum of the text that stays."""
     found = lines.line_dedup(_table(spark, sf_dir, "documents"))
@@ -37,8 +59,73 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_token_planes, op4_packing, op8_ngram_join, op10_line_dedup)}
+    return {f.__name__: f for f in (op1_sharding, op3_token_planes, op4_packing, op5_ball_tree, op6_secret_scan, op8_ngram_join, op9_repeated_passages, op10_line_dedup)}
+
+
+#: Words and shingle sets by list functions, links by counting shared shingles, classes by reachability.
+OP8_SQL = r"""
+WITH RECURSIVE w AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws FROM documents
+), s AS (
+  SELECT doc_id, list_distinct(CASE WHEN len(ws) >= 3 THEN list_transform(range(1, len(ws) - 1), lambda i: ws[i] || ' ' || ws[i + 1] || ' ' || ws[i + 2]) WHEN len(ws) > 0 THEN [array_to_string(ws, ' ')] ELSE [] END) AS g FROM w
+), e AS (SELECT doc_id, len(g) AS n, unnest(g) AS x FROM s),
+p AS (
+  SELECT a.doc_id AS u, b.doc_id AS v FROM e a JOIN e b ON a.x = b.x AND a.doc_id < b.doc_id
+  GROUP BY a.doc_id, b.doc_id, a.n, b.n HAVING 100 * count(*) >= 90 * (a.n + b.n - count(*))
+), both_ways AS (SELECT u, v FROM p UNION ALL SELECT v, u FROM p),
+reach AS (SELECT doc_id, doc_id AS r FROM s UNION SELECT reach.doc_id, v FROM reach JOIN both_ways ON r = u)
+SELECT s.doc_id, CAST(len(s.g) AS BIGINT) AS n_shingles, min(r) AS component_id FROM s JOIN reach USING (doc_id) GROUP BY s.doc_id, s.g
+"""
+
+OP5_SQL = """
+WITH x AS (
+  SELECT vec_id, list_transform(embedding, lambda v: floor(256 * CAST(v AS DOUBLE))) AS q FROM embeddings
+  WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda v: v IS NULL OR NOT isfinite(v))) = 0
+), p AS (
+  SELECT a.vec_id AS query_id, b.vec_id, CAST(list_inner_product(a.q, b.q) AS BIGINT) AS score
+  FROM x a JOIN x b ON a.vec_id <> b.vec_id WHERE a.vec_id % 50 = 0
+), r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS k FROM p)
+SELECT query_id, CAST(k AS INTEGER) AS rank, vec_id, score FROM r WHERE k <= 5
+"""
+
+
+#: The table is filled claim by claim from the shards' own orders; everything else is hashing and counting.
+OP1_SQL = f"""
+WITH RECURSIVE shards AS (
+  SELECT i AS shard_id, format('shard-{{:03d}}', i) AS shard FROM range(64) t(i)
+), orders AS (
+  SELECT list(CAST('0x' || substr(md5('offset|' || shard), 1, 8) AS BIGINT) % {SLOTS} ORDER BY shard_id) AS off,
+         list(CAST('0x' || substr(md5('stride|' || shard), 1, 8) AS BIGINT) % {SLOTS - 1} + 1 ORDER BY shard_id) AS stride FROM shards
+), fill AS (
+  SELECT 0 AS step, list_transform(range({SLOTS}), lambda x: -1) AS owner, -1 AS slot, -1 AS who FROM orders
+  UNION ALL
+  SELECT step + 1, owner[1:s] || [step % 64] || owner[s + 2:], s, step % 64 FROM (
+    SELECT step, owner, list_filter(list_transform(range({SLOTS}), lambda j: (off[step % 64 + 1] + j * stride[step % 64 + 1]) % {SLOTS}), lambda p: owner[p + 1] = -1)[1] AS s
+    FROM fill, orders WHERE step < {SLOTS})
+), keyed AS (
+  SELECT doc_id, strlen(text) AS n_bytes, coalesce(source, 'null') AS k, count(*) OVER (PARTITION BY coalesce(source, 'null')) AS n,
+         greatest(1.0, 0.25 * count(*) OVER () / 64) AS most FROM documents
+), parted AS (
+  SELECT *, CASE WHEN n > most THEN CAST('0x' || substr(md5('row|' || coalesce(CAST(doc_id AS VARCHAR), 'null')), 1, 8) AS BIGINT) % CAST(ceil(n / most) AS BIGINT) ELSE 0 END AS portion FROM keyed
+), slotted AS (
+  SELECT *, CAST('0x' || substr(md5('key|' || k || '|' || CAST(portion AS VARCHAR)), 1, 8) AS BIGINT) % {SLOTS} AS place FROM parted
+)
+SELECT doc_id, CAST(n_bytes AS BIGINT) AS n_bytes, CAST(portion AS BIGINT) AS portion, CAST(place AS BIGINT) AS slot, CAST(who AS INTEGER) AS shard_id, shard
+FROM slotted JOIN fill ON place = fill.slot JOIN shards ON who = shards.shard_id
+"""
+
+#: Every frame of 50 words spelled out; those that occur twice, joined where they touch.
+OP9_SQL = r"""
+WITH w AS (
+  SELECT DISTINCT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws FROM documents
+), f AS (
+  SELECT doc_id, s, md5(array_to_string(ws[s + 1:s + 50], ' ')) AS h FROM (SELECT doc_id, ws, unnest(range(0, len(ws) - 49)) AS s FROM w)
+), st AS (SELECT doc_id, s FROM f WHERE h IN (SELECT h FROM f GROUP BY h HAVING count(*) > 1)),
+edge AS (SELECT doc_id, s, CASE WHEN s - lag(s) OVER o <= 50 THEN 0 ELSE 1 END AS e FROM st WINDOW o AS (PARTITION BY doc_id ORDER BY s)),
+span AS (SELECT doc_id, s, sum(e) OVER (PARTITION BY doc_id ORDER BY s) AS g FROM edge)
+SELECT doc_id, CAST(min(s) AS BIGINT) AS start_word, CAST(max(s) + 50 AS BIGINT) AS end_word FROM span GROUP BY doc_id, g
+"""
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op1_sharding": OP1_SQL, "op9_repeated_passages": OP9_SQL, "op5_ball_tree": OP5_SQL, "op8_ngram_join": OP8_SQL}
