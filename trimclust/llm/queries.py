@@ -8,7 +8,7 @@ from trimclust import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import balltree, lines, ngram_join, packing, secrets, sharding, suffixes, tokenfile
+from . import balltree, lines, ngram_join, packing, secrets, sharding, suffixes, templates, tokenfile
 
 TOKENIZER = "byte_bpe_50k.json"
 
@@ -43,6 +43,10 @@ def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.report(_table(spark, sf_dir, "documents"))
 
 
+def op7_template_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return templates.contaminated(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark")).drop("row_key")
+
+
 def op8_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = ngram_join.ngram_join(_table(spark, sf_dir, "documents"), words=3, percent=90)
     return found.documents.select("doc_id", "n_shingles", "component_id")
@@ -59,7 +63,7 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_sharding, op3_token_planes, op4_packing, op5_ball_tree, op6_secret_scan, op8_ngram_join, op9_repeated_passages, op10_line_dedup)}
+    return {f.__name__: f for f in (op1_sharding, op3_token_planes, op4_packing, op5_ball_tree, op6_secret_scan, op7_template_leaks, op8_ngram_join, op9_repeated_passages, op10_line_dedup)}
 
 
 #: Words and shingle sets by list functions, links by counting shared shingles, classes by reachability.
