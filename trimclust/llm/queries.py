@@ -8,7 +8,7 @@ from trimclust import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import balltree, lines, ngram_join, packing, secrets, sharding, suffixes, templates, tokenfile
+from . import balltree, lines, ngram_join, packing, quality, secrets, sharding, suffixes, templates, tokenfile
 
 TOKENIZER = "byte_bpe_50k.json"
 
@@ -26,6 +26,13 @@ def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.place(docs, SHARDS, key="source", id_col="doc_id", slots=SLOTS).select("doc_id", "n_bytes", "portion", "slot", "shard_id", "shard")
 
 
+def op2_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents")
+    model = quality.fit(docs, _table(spark, sf_dir, "labels"))
+    scored = quality.score(docs, model)
+    return scored.select("doc_id", quality.held_out().alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+
+
 def op3_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokenfile.roundtrip(_table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER), end_id=0)
 
@@ -63,7 +70,7 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_sharding, op3_token_planes, op4_packing, op5_ball_tree, op6_secret_scan, op7_template_leaks, op8_ngram_join, op9_repeated_passages, op10_line_dedup)}
+    return {f.__name__: f for f in (op1_sharding, op2_quality, op3_token_planes, op4_packing, op5_ball_tree, op6_secret_scan, op7_template_leaks, op8_ngram_join, op9_repeated_passages, op10_line_dedup)}
 
 
 #: Words and shingle sets by list functions, links by counting shared shingles, classes by reachability.
