@@ -94,65 +94,109 @@ def ordered_prefix(s: np.ndarray, p: int, common: np.ndarray, rank: np.ndarray)
     return np.concatenate((rare, last[: p - len(rare)]))
 
 
+def order_key(x: np.uint64, common: np.ndarray, rank: np.ndarray) -> int:
+    """Where a shingle stands in the global order: rare ones below zero by hash, common ones by rank."""
+    at = int(np.searchsorted(common, x))
+    return int(rank[at]) if at < len(common) and common[at] == x else (int(x) >> 1) - 2**63
+
+
 def _fold(x: np.ndarray, salt: int) -> int:
     with np.errstate(over="ignore"):
         return int(mix64(np.array([mix64(x + np.uint64(salt)).sum() + np.uint64(len(x))], np.uint64)).view(np.int64)[0])
 
 
-_PREFIXES = "doc_id long, row_key long, n int, class_key long, group_key long, prefix array<long>"
+_PREFIXES = "doc_id long, row_key long, n int, class_key long, group_key long, last long, prefix array<long>"
 
 
 def _prefixes(w: int, percent: int, common: np.ndarray, rank: np.ndarray):
-    names = ["doc_id", "row_key", "n", "class_key", "group_key", "prefix"]
+    names = ["doc_id", "row_key", "n", "class_key", "group_key", "last", "prefix"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sizes, keys, groups, prefix = [], [], [], []
+            sizes, keys, groups, last, prefix = [], [], [], [], []
             for s in shingle_sets(batch.column("text"), w):
                 sizes.append(len(s))
                 keys.append(_fold(s, 11))
                 p = ordered_prefix(s, prefix_size(len(s), percent), common, rank) if len(s) else s
                 groups.append(_fold(np.append(p, np.uint64(len(s))), 23))
+                last.append(order_key(p[-1], common, rank) if len(p) else 0)
                 prefix.append(p)
             flat = np.concatenate(prefix).view(np.int64) if prefix else np.empty(0, np.int64)
             at = np.concatenate(([0], np.cumsum([len(p) for p in prefix]))).astype(np.int32)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("row_key"), pa.array(sizes, pa.int32()), pa.array(keys, pa.int64()), pa.array(groups, pa.int64()), pa.ListArray.from_arrays(pa.array(at), pa.array(flat))], names)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("row_key"), pa.array(sizes, pa.int32()), pa.array(keys, pa.int64()), pa.array(groups, pa.int64()), pa.array(last, pa.int64()), pa.ListArray.from_arrays(pa.array(at), pa.array(flat))], names)
 
     return run
 
 
+_PORTION, _FLUSH = 512, 1 << 19
+_SET_ROWS = "key long, pivot long, salt int, member boolean, n int, portion int, items array<long>"
+
+
 def _sets(w: int):
+    """Sets in portions of bounded size, so no batch of rows is large whatever the texts."""
+    names = ["key", "pivot", "salt", "member", "n", "portion", "items"]
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            lists = [s.view(np.int64) for s in shingle_sets(batch.column("text"), w)]
-            at = np.concatenate(([0], np.cumsum([len(s) for s in lists]))).astype(np.int32)
-            flat = np.concatenate(lists) if lists else np.empty(0, np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column("key"), batch.column("pivot"), batch.column("salt"), batch.column("member"), pa.ListArray.from_arrays(pa.array(at), pa.array(flat))], ["key", "pivot", "salt", "member", "items"])
+            of, size, portion, lists, held = [], [], [], [], 0
+
+            def flush():
+                by = pa.array(of, pa.int64())
+                at = np.concatenate(([0], np.cumsum([len(x) for x in lists]))).astype(np.int32)
+                return pa.RecordBatch.from_arrays([*(batch.column(c).take(by) for c in names[:4]), pa.array(size, pa.int32()), pa.array(portion, pa.int32()), pa.ListArray.from_arrays(pa.array(at), pa.array(np.concatenate(lists).view(np.int64)))], names)
+
+            for i, s in enumerate(shingle_sets(batch.column("text"), w)):
+                for j, a in enumerate(range(0, len(s), _PORTION)):
+                    of.append(i)
+                    size.append(len(s))
+                    portion.append(j)
+                    lists.append(s[a : a + _PORTION])
+                held += len(s)
+                if held >= _FLUSH:
+                    yield flush()
+                    of, size, portion, lists, held = [], [], [], [], 0
+            if held:
+                yield flush()
 
     return run
 
 
 def _compare(percent: int):
+    """Links of members with the head before them; rows come by pivot and salt, the head's first."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at, head = None, None
+        at, parts, head, who, both, n, last = None, [], None, None, 0, 0, None
+        found: list[tuple[int, int, int, int]] = []
+
+        def close():
+            if who is not None and 100 * both >= percent * (n + len(head) - both):
+                found.append((who, at[0], both, n + len(head) - both))
+
         for batch in batches:
             items = batch.column("items")
-            flat, off = items.flatten().to_numpy().view(np.uint64), items.offsets.to_numpy() - items.offsets[0].as_py()
-            a, b, inter, union = [], [], [], []
-            for i, (key, pivot, salt, member) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("key", "pivot", "salt", "member")), strict=True)):
+            flat, off = items.values.to_numpy().view(np.uint64), items.offsets.to_numpy()
+            for i, (key, pivot, salt, member, size, portion) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("key", "pivot", "salt", "member", "n", "portion")), strict=True)):
                 s = flat[off[i] : off[i + 1]]
                 if not member:
-                    at, head = (pivot, salt), s.copy()
-                elif at == (pivot, salt):
-                    short, long = (s, head) if len(s) <= len(head) else (head, s)
-                    both = int((long[np.minimum(np.searchsorted(long, short), len(long) - 1)] == short).sum())
-                    either = len(s) + len(head) - both
-                    if 100 * both >= percent * either:
-                        a.append(key)
-                        b.append(pivot)
-                        inter.append(both)
-                        union.append(either)
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(inter, pa.int64()), pa.array(union, pa.int64())], ["a", "b", "n_common", "n_union"])
+                    if portion == 0:
+                        close()
+                        who, at, parts = None, (pivot, salt), []
+                    parts.append(s.copy())
+                    head = None
+                    continue
+                if last == (at, key, portion):
+                    continue  # a row that occurs twice
+                last = (at, key, portion)
+                if head is None:
+                    head = distinct_sorted(np.concatenate(parts))
+                if portion == 0:
+                    close()
+                    who, both, n = key, 0, size
+                both += int((head[np.minimum(np.searchsorted(head, s), len(head) - 1)] == s).sum())
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in (zip(*found, strict=True) if found else [()] * 4)], ["a", "b", "n_common", "n_union"])
+            found = []
+        close()
+        yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in (zip(*found, strict=True) if found else [()] * 4)], ["a", "b", "n_common", "n_union"])
 
     return run
 
@@ -166,11 +210,84 @@ def _verify(docs: DataFrame, reps: DataFrame, pairs: DataFrame, w: int, percent:
     heads = spread.select(F.col("pivot").alias("key"), "pivot", F.explode(F.sequence(F.lit(0), F.col("_s") - 1)).alias("salt"), F.lit(False).alias("member"))
     route = stored(rows.union(heads).join(reps.select(F.col("class_key").alias("key"), "rep"), "key").select("rep", "key", "pivot", "salt", "member"))
     met = sized_join(docs, route.withColumnRenamed("rep", "row_key"), "row_key", "inner", min(route.count(), 2 * BROADCAST_ROWS))
-    sets = met.select("text", "key", "pivot", "salt", "member").mapInArrow(_sets(w), "key long, pivot long, salt int, member boolean, items array<long>")
-    near = sets.repartition("pivot", "salt").sortWithinPartitions("pivot", "salt", "member")
+    sets = met.select("text", "key", "pivot", "salt", "member").mapInArrow(_sets(w), _SET_ROWS)
+    near = sets.repartition("pivot", "salt").sortWithinPartitions("pivot", "salt", "member", "key", "portion")
     return stored(near.mapInArrow(_compare(percent), "a long, b long, n_common long, n_union long"))
 
 
+BLOCK = 64
+
+
+def _verify_blocks(docs: DataFrame, reps: DataFrame, pairs: DataFrame, w: int, percent: int) -> DataFrame:
+    """Links among ``pairs`` (member, pivot) of which many share an end: classes that pairs connect are
+    dealt to blocks of about BLOCK, and a set travels once for each pair of blocks, not for each pair."""
+    near = components(pairs, "member", "pivot")
+    total = near.groupBy("component").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("_b"))
+    node = stored(near.join(total, "component").select("node", F.col("component").alias("pivot"), F.pmod(F.xxhash64("node"), F.col("_b")).cast("int").alias("_at")))
+    n = node.count()
+    met = sized_join(pairs.withColumnRenamed("pivot", "other"), node.withColumnRenamed("node", "member"), "member", "inner", n).withColumnRenamed("_at", "_x")
+    met = sized_join(met, node.select(F.col("node").alias("other"), F.col("_at").alias("_y")), "other", "inner", n)
+    # block pairs are numbered by their two blocks
+    met = stored(met.select("member", "other", "pivot", (F.least("_x", "_y").cast("long") * 1_000_003 + F.greatest("_x", "_y")).alias("salt")))
+    ends = met.select(F.col("member").alias("key"), "pivot", "salt").union(met.select(F.col("other").alias("key"), "pivot", "salt")).distinct()
+    route = stored(ends.join(reps.select(F.col("class_key").alias("key"), "rep"), "key").select(F.col("rep").alias("row_key"), "key", "pivot", "salt", F.lit(False).alias("member")))
+    sets = sized_join(docs, route, "row_key", "inner", min(route.count(), 2 * BROADCAST_ROWS)).select("text", "key", "pivot", "salt", "member").mapInArrow(_sets(w), _SET_ROWS.replace("salt int", "salt long"))
+    asked = met.select(F.col("member").alias("key"), "pivot", "salt", F.lit(True).alias("member"), F.lit(0).alias("n"), F.lit(0).alias("portion"), F.array("other").alias("items"))
+    order = ["pivot", "salt", "member", "key", "portion"]
+    return stored(sets.union(asked).repartition("pivot", "salt").sortWithinPartitions(*order).mapInArrow(_compare_blocks(percent), "a long, b long, n_common long, n_union long"))
+
+
+def _compare_blocks(percent: int):
+    """Links among the sets of a block pair; its sets come first, then the pairs asked for."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, sets = None, {}
+        for batch in batches:
+            found = []
+            items = batch.column("items")
+            flat, off = items.values.to_numpy().view(np.uint64), items.offsets.to_numpy()
+            for i, (key, pivot, salt, asked) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("key", "pivot", "salt", "member")), strict=True)):
+                s = flat[off[i] : off[i + 1]]
+                if at != (pivot, salt):
+                    at, sets = (pivot, salt), {}
+                if not asked:
+                    sets.setdefault(key, []).append(s.copy())
+                    continue
+                other = int(s.view(np.int64)[0])
+                x, y = (_whole(sets, k) for k in (key, other))
+                both = int((y[np.minimum(np.searchsorted(y, x), len(y) - 1)] == x).sum())
+                either = len(x) + len(y) - both
+                if 100 * both >= percent * either:
+                    found.append((key, other, both, either))
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in (zip(*found, strict=True) if found else [()] * 4)], ["a", "b", "n_common", "n_union"])
+
+    return run
+
+
+def _whole(sets: dict, key: int) -> np.ndarray:
+    if isinstance(sets[key], list):
+        sets[key] = distinct_sorted(np.concatenate(sets[key]))
+    return sets[key]
+
+
+def _sizes_fit(a: str, b: str, percent: int):
+    return 100 * F.least(a, b) >= percent * F.greatest(a, b)
+
+
+def _within_bound(met: DataFrame, percent: int) -> DataFrame:
+    """Pairs (member, pivot) whose prefixes leave room for enough common shingles.
+
+    They have those that the prefixes share up to the last one shared, and at most the shorter remainder
+    behind it. And of the prefix that ends first in the global order, every shingle that the other set
+    holds lies in the other prefix, too: what isn't shared there is missing for good.
+    """
+    pair = met.groupBy("member", "pivot").agg(F.count(F.lit(1)).alias("_c"), F.max("ia").alias("_i"), F.max("ib").alias("_j"), *(F.first(c).alias(f"_{c}") for c in ("na", "nb", "la", "lb")))
+    room = F.col("_c") + F.least(F.col("_na") - F.col("_i"), F.col("_nb") - F.col("_j")) - 1
+    left = [F.col("_c") + F.col(n) - (F.col(n) + F.floor(-percent * F.col(n) / 100) + 1) for n in ("_na", "_nb")]
+    ends = F.when(F.col("_la") < F.col("_lb"), left[0]).when(F.col("_la") > F.col("_lb"), left[1]).otherwise(F.greatest(*left))
+    return pair.where((100 + percent) * F.least(room, ends) >= percent * (F.col("_na") + F.col("_nb"))).select("member", "pivot")
+
+
 def ngram_join(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> NgramJoin:
     """Join documents whose shingle sets have 100 * intersection >= percent * union."""
     spark = docs.sparkSession
@@ -182,14 +299,17 @@ def ngram_join(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: st
     reps = stored(some.groupBy("class_key").agg(F.min("row_key").alias("rep"), F.min("group_key").alias("group_key"), F.min("n").alias("n")))
     groups = reps.groupBy("group_key").agg(F.min("class_key").alias("head"), F.min("n").alias("n"), F.count(F.lit(1)).alias("classes"))
     prefix = some.join(reps.select(F.col("rep").alias("row_key"), "class_key"), ["row_key", "class_key"], "left_semi")
-    prefix = prefix.join(groups.select(F.col("head").alias("class_key")), "class_key", "left_semi").select("class_key", "n", "prefix")
-    lists = prefix.select("class_key", "n", F.posexplode("prefix").alias("pos", "shingle"))
+    prefix = prefix.join(groups.select(F.col("head").alias("class_key")), "class_key", "left_semi").select("class_key", "n", "last", "prefix")
+    lists = prefix.select("class_key", "n", "last", F.posexplode("prefix").alias("pos", "shingle"))
     shared = Window.partitionBy("shingle")
     hits = lists.withColumn("_m", F.count(F.lit(1)).over(shared)).withColumn("_h", F.min(F.struct(F.col("pos"), F.col("class_key"))).over(shared)).where("_m > 1")
-    hits = stored(hits.select("shingle", "class_key", "n", "pos", F.col("_h.class_key").alias("head")))
+    hits = stored(hits.select("shingle", "class_key", "n", "last", "pos", F.col("_h.class_key").alias("head")))
     tell = hits.where("class_key <> head").groupBy("class_key", "head").agg(F.count(F.lit(1)).alias("_c"))
     star = tell.groupBy("class_key").agg(F.max_by("head", F.struct("_c", "head")).alias("pivot")).select(F.col("class_key").alias("member"), "pivot")
     inside = reps.join(groups.where("classes > 1").select("group_key", F.col("head").alias("pivot")), "group_key").where("class_key <> pivot").select(F.col("class_key").alias("member"), "pivot")
+    own = hits.select(F.col("class_key").alias("member"), "shingle", F.col("n").alias("na"), F.col("last").alias("la"), F.col("pos").alias("ia"))
+    its = hits.select(F.col("class_key").alias("pivot"), "shingle", F.col("n").alias("nb"), F.col("last").alias("lb"), F.col("pos").alias("ib"))
+    star = _within_bound(stored(star).join(own, "member").join(its, ["pivot", "shingle"]).where(_sizes_fit("na", "nb", percent)), percent)
     first = stored(star.union(inside).distinct())
     docs_by_key = rows.select("row_key", "text")
     links = _verify(docs_by_key, reps, first, words, percent)
@@ -199,11 +319,20 @@ def ngram_join(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: st
     named = sized_join(hits.drop("head"), comp.withColumnRenamed("node", "class_key"), "class_key", "left", n_comp).withColumn("component", F.coalesce("component", "class_key"))
     split = named.groupBy("shingle").agg(F.min("component").alias("_lo"), F.max("component").alias("_hi")).where("_lo < _hi").select("shingle")
     open_lists = stored(named.join(split, "shingle", "left_semi"))
+    # shingles of a prefix that classes of other components may hold: those in open lists
+    may_meet = stored(open_lists.groupBy("class_key").agg(F.count(F.lit(1)).alias("met")))
+    open_lists = sized_join(open_lists, may_meet, "class_key", "inner", may_meet.count())
     x, y = open_lists.alias("x"), open_lists.alias("y")
-    need = F.ceil(F.lit(percent) * (F.col("x.n") + F.col("y.n")) / (100 + percent))
-    may = F.lit(1) + F.least(F.col("x.n") - F.col("x.pos"), F.col("y.n") - F.col("y.pos")) - 1
-    rest = x.join(y, (F.col("x.shingle") == F.col("y.shingle")) & (F.col("x.component") < F.col("y.component")) & (100 * F.least("x.n", "y.n") >= percent * F.greatest("x.n", "y.n")) & (may >= need))
-    rest = rest.select(F.least("x.class_key", "y.class_key").alias("member"), F.greatest("x.class_key", "y.class_key").alias("pivot"))
+    most = lambda s: F.col(f"{s}.met") + F.col(f"{s}.n") - (F.col(f"{s}.n") + F.floor(-percent * F.col(f"{s}.n") / 100) + 1)
+    room = F.when(F.col("x.last") < F.col("y.last"), most("x")).when(F.col("x.last") > F.col("y.last"), most("y")).otherwise(F.greatest(most("x"), most("y")))
+    near = (F.col("x.shingle") == F.col("y.shingle")) & (F.col("x.component") < F.col("y.component")) & _sizes_fit("x.n", "y.n", percent) & ((100 + percent) * room >= percent * (F.col("x.n") + F.col("y.n")))
+    rest = x.join(y, near).select(F.col("x.class_key").alias("member"), F.col("y.class_key").alias("pivot"), F.col("x.n").alias("na"), F.col("y.n").alias("nb"), F.col("x.pos").alias("ia"), F.col("y.pos").alias("ib"), F.col("x.last").alias("la"), F.col("y.last").alias("lb"))
+    rest = _within_bound(rest, percent)
+    # heads stand for their groups: expand to all classes of either
+    many = reps.join(groups.where("classes > 1").select("group_key", "head"), "group_key").select("head", F.col("class_key").alias("_k"))
+    for side in ("member", "pivot"):
+        rest = rest.join(many.withColumnRenamed("head", side), side, "left").withColumn(side, F.coalesce("_k", side)).drop("_k")
+    rest = rest.select(F.least("member", "pivot").alias("member"), F.greatest("member", "pivot").alias("pivot"))
     # classes that lie in a group but don't head it: those not linked with their head meet the heads' lists, too
     loose = reps.join(groups.where("classes > 1").select("group_key", F.col("head").alias("pivot")), "group_key").where("class_key <> pivot")
     loose = sized_join(loose, comp.withColumnRenamed("node", "class_key"), "class_key", "left", n_comp).withColumn("_c", F.coalesce("component", "class_key")).drop("component")
@@ -214,17 +343,33 @@ def ngram_join(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: st
     rest = rest.distinct().join(first.select(F.least("member", "pivot").alias("member"), F.greatest("member", "pivot").alias("pivot")), ["member", "pivot"], "left_anti")
     rest = stored(rest)
     if rest.head(1):
-        more = _verify(docs_by_key, reps, rest, words, percent)
+        more = _verify_blocks(docs_by_key, reps, rest, words, percent)
         links = links.union(more)
         if more.head(1):
             comp = stored(components(links))
             n_comp = comp.count()
     out = sized_join(found.select("doc_id", "row_key", "n", "class_key"), comp.withColumnRenamed("node", "class_key"), "class_key", "left", n_comp).withColumn("_c", F.coalesce("component", "class_key"))
     least = out.where("n > 0").groupBy("_c").agg(F.min("doc_id").alias("component_id"))
-    done = out.join(least, "_c", "left").select("doc_id", "row_key", F.col("n").cast("long").alias("n_shingles"), "class_key", F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    done = out.join(least, "_c", "left").select("doc_id", "row_key", F.col("n").cast("long").alias("n_shingles"), "class_key", F.col("_c").alias("component_key"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
     return NgramJoin(done, links)
 
 
+def keep_one(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The rows of ``docs`` without all but the first of each component (by id, nulls first, then text
+    hash). Texts without words all stay; of rows equal in id and text one stays."""
+    found = stored(ngram_join(docs, words=words, percent=percent, id_col=id_col, text_col=text_col).documents.where("n_shingles > 0").select("doc_id", "row_key", "component_key"))
+    place = F.struct(F.col("doc_id").isNotNull().alias("n"), F.col("doc_id").alias("i"), F.col("row_key").alias("k"))
+    first = found.groupBy("component_key").agg(F.min(place).alias("_first"), F.count(F.lit(1)).alias("_n")).where("_n > 1")
+    gone = stored(found.join(first, "component_key").where(place != F.col("_first")).select(F.col("row_key").alias("_rk")).distinct())
+    keyed = docs.withColumn("_rk", row_key(id_col, text_col))
+    left = sized_join(keyed, gone, "_rk", "left_anti", gone.count())
+    twice = stored(found.groupBy("row_key").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1").select(F.col("row_key").alias("_rk")))
+    n = twice.count()
+    if n:
+        left = sized_join(left, twice, "_rk", "left_anti", n).unionByName(sized_join(left, twice, "_rk", "left_semi", n).dropDuplicates(["_rk"]))
+    return left.select(*docs.columns)
+
+
 def _loose_pairs(loose: DataFrame, reps: DataFrame, hits: DataFrame, percent: int) -> DataFrame:
     """Pairs of a class that its head does not link with, with its group's other classes and with all
     classes of the groups that share a list with that group."""
