@@ -19,14 +19,20 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import row_key, ship_code, sized_join, stored, text_rows
 from .textvec import shingles, slices, words
 
-PASSAGE, KGRAM = 50, 10
+PASSAGE, KGRAM = 50, 25
 _FLUSH = 1 << 18
+#: Frames (eight bytes each) up to which they are broadcast.
+FRAME_ROWS = 1_000_000
+#: Bits of the bitmap of repeated k-grams, at most (32 MB); beyond it the grams travel by a join.
+MOST_BITS = 1 << 28
+_FRAME = "row_key long, start int, frame long"
 
 
 def minimisers(grams: np.ndarray, width: int) -> np.ndarray:
@@ -81,12 +87,42 @@ def _kept(k: int, width: int):
     return run
 
 
-def _frames(k: int, width: int, passage: int):
-    """Hashes of the frames around those kept suffixes of a text whose k-gram occurs again."""
+def _marked(grams: np.ndarray, bits: np.ndarray) -> np.ndarray:
+    """Whether both marks of a gram are set in the bitmap; some that aren't there pass, too."""
+    size = np.uint64(len(bits) * 8 - 1)
+    a, b = grams & size, (grams >> np.uint64(29)) & size
+    at = lambda p: (bits[(p >> np.uint64(3)).astype(np.int64)] >> (p & np.uint64(7)).astype(np.uint8)) & 1
+    return (at(a) & at(b)).astype(bool)
+
+
+def bitmap(grams: DataFrame, n: int) -> np.ndarray | None:
+    """Marks of all ``grams`` in a bitmap of 16 bits each, or None where that is more than MOST_BITS: its
+    size is bounded, and each task sends the whole bytes it has set."""
+    size = 1 << max(16, (16 * n - 1).bit_length())
+    if size > MOST_BITS:
+        return None
+
+    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits = np.zeros(size // 8, np.uint8)
+        for batch in batches:
+            g = batch.column(0).to_numpy().view(np.uint64)
+            for p in (g & np.uint64(size - 1), (g >> np.uint64(29)) & np.uint64(size - 1)):
+                np.bitwise_or.at(bits, (p >> np.uint64(3)).astype(np.int64), np.left_shift(1, (p & np.uint64(7)).astype(np.uint8)).astype(np.uint8))
+        yield pa.RecordBatch.from_arrays([pa.array([zstandard.ZstdCompressor(level=1).compress(bits.tobytes())], pa.binary())], ["bits"])
+
+    out = np.zeros(size // 8, np.uint8)
+    for r in grams.coalesce(8).mapInArrow(mark, "bits binary").toLocalIterator():  # eight bitmaps, one at a time
+        out |= np.frombuffer(zstandard.ZstdDecompressor().decompress(bytes(r["bits"])), np.uint8)
+    return out
+
+
+def _frames(k: int, width: int, passage: int, shared=None):
+    """Hashes of the frames around those kept suffixes of a text whose k-gram occurs again, which the
+    bitmap tells, or else the column of its grams."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            key, again = batch.column("row_key").to_numpy(), batch.column("grams")
+            key = batch.column("row_key").to_numpy()
             out, held = [], 0
             for lo, hi, data, offsets in slices(batch.column("text")):
                 h, _, _, at = words(data, offsets)
@@ -97,8 +133,11 @@ def _frames(k: int, width: int, passage: int):
                     if b - a < passage:
                         continue
                     g = every[a : b - k + 1]
-                    wanted = np.array(again[lo + i].as_py(), np.int64).view(np.uint64)
-                    start = np.flatnonzero(np.isin(g[owners(g, width)], wanted))
+                    if shared is not None:
+                        again = _marked(g, shared.value)
+                    else:
+                        again = np.isin(g, np.array(batch.column("grams")[lo + i].as_py(), np.int64).view(np.uint64))
+                    start = np.flatnonzero(again[owners(g, width)])
                     out.append((np.full(len(start), key[lo + i]), start, frame[a + start]))
                     held += len(start)
                     if held >= _FLUSH:
@@ -127,15 +166,19 @@ def repeated_passages(docs: DataFrame, *, passage: int = PASSAGE, k: int = KGRAM
     rows = text_rows(docs, id_col, text_col).withColumn("row_key", row_key("doc_id", "text"))
     unique = rows.select("row_key", "text")
     kept = stored(unique.mapInArrow(_kept(k, width), "row_key long, gram long"))
-    again = kept.groupBy("gram").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1").select("gram")
-    again = stored(again)
-    by_doc = sized_join(kept, again, "gram", "left_semi", again.count()).groupBy("row_key").agg(F.collect_set("gram").alias("grams"))
-    by_doc = stored(by_doc)
-    met = sized_join(unique, by_doc, "row_key", "inner", by_doc.count() * 8)
-    frames = met.select("row_key", "text", "grams").mapInArrow(_frames(k, width, passage), "row_key long, start int, frame long").distinct()
-    frames = stored(frames)
-    twice = frames.groupBy("frame").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1").select("frame")
-    starts = frames.join(twice, "frame", "left_semi").groupBy("row_key").agg(F.sort_array(F.collect_set("start")).alias("_s"))
+    again = stored(kept.groupBy("gram").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1").select("gram"))
+    n = again.count()
+    bits = bitmap(again, n)
+    if bits is not None:
+        made = unique.mapInArrow(_frames(k, width, passage, spark.sparkContext.broadcast(bits)), _FRAME)
+    else:
+        by_doc = stored(sized_join(kept, again, "gram", "left_semi", n).groupBy("row_key").agg(F.collect_set("gram").alias("grams")))
+        made = unique.join(by_doc, "row_key").select("row_key", "text", "grams").mapInArrow(_frames(k, width, passage), _FRAME)
+    frames = stored(made)
+    # least and greatest place instead of a count: a row that occurs twice is one place
+    place = F.xxhash64("row_key", "start")
+    twice = stored(frames.groupBy("frame").agg(F.min(place).alias("_a"), F.max(place).alias("_b")).where("_a <> _b").select("frame"))
+    starts = sized_join(frames, twice, "frame", "left_semi", twice.count(), FRAME_ROWS).groupBy("row_key").agg(F.sort_array(F.collect_set("start")).alias("_s"))
     spans = starts.select("row_key", F.expr(_joined(passage)).alias("_spans"))
     found = stored(spans)
     ids = rows.select("doc_id", "row_key")
