@@ -70,16 +70,19 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, *, share: float = 0.8, c
     found = hits.groupBy("row_key", "item_id").agg(F.count_distinct("h").alias("n_found")).join(F.broadcast(total) if n_iw <= 400_000 else total, "item_id")
     found = stored(found.where(F.col("n_found") >= share * F.col("n_windows")))
     n_found = found.count()
-    mine = sized_join(rows, found.select("row_key").distinct(), "row_key", "left_semi", n_found)
-    ids = stored(mine.select("doc_id", "row_key", F.expr(tokens("_x")).alias("_t")).distinct())
-    # positions that a window joins, then the slots that lie on both sides of them
-    met = hits.join(found.select("row_key", "item_id"), ["row_key", "item_id"], "left_semi").select("row_key", "item_id", F.explode(F.sequence(F.lit(0), F.lit(WINDOW - 1))).alias("_k"), "dpos", "ipos")
-    met = met.select("row_key", "item_id", (F.col("dpos") + F.col("_k")).alias("dplace"), (F.col("ipos") + F.col("_k")).alias("iplace")).distinct()
-    pair = met.join(_slots(items, "item_id").select("item_id", F.col("place").alias("iplace"), F.col("value").alias("ivalue")), ["item_id", "iplace"])
-    pair = pair.join(_slots(ids.select("row_key", "_t").distinct(), "row_key").select("row_key", F.col("place").alias("dplace"), F.col("value").alias("dvalue")), ["row_key", "dplace"])
+    wanted = stored(found.select("row_key").distinct())
+    mine = sized_join(rows, wanted, "row_key", "left_semi", wanted.count())
+    ids = stored(mine.select("doc_id", "row_key").distinct())
+    # an item's slots seen from the windows around them: a document's slot lies as far into its window
+    inner = _slots(items, "item_id").select("item_id", "place", F.col("value").alias("ivalue"), F.explode(F.sequence(F.lit(0), F.lit(WINDOW - 1))).alias("_k"))
+    inner = stored(inner.select("item_id", (F.col("place") - F.col("_k")).alias("ipos"), "_k", "ivalue"))
+    met = hits.join(found.select("row_key", "item_id"), ["row_key", "item_id"], "left_semi")
+    met = sized_join(met, inner, ["item_id", "ipos"], "inner", inner.count()).select("row_key", "item_id", "ivalue", (F.col("dpos") + F.col("_k")).alias("dplace")).distinct()
+    own = _slots(mine.select("row_key", F.expr(tokens("_x")).alias("_t")), "row_key").select("row_key", F.col("place").alias("dplace"), F.col("value").alias("dvalue"))
+    pair = met.join(own.distinct(), ["row_key", "dplace"])
     per = pair.groupBy("row_key", "item_id", "ivalue").agg(F.count_distinct("dvalue").alias("_d"), F.min(F.col("ivalue") == F.col("dvalue")).alias("_same"))
     slots = per.groupBy("row_key", "item_id").agg(F.count(F.lit(1)).alias("n_slots"), F.sum((F.col("_d") == 1).cast("long")).alias("n_consistent"), F.min("_same").alias("_same"))
     out = found.join(slots, ["row_key", "item_id"], "left").fillna({"n_slots": 0, "n_consistent": 0})
     out = out.where(F.col("n_consistent") >= consistent * F.col("n_slots"))
     kind = F.when(F.coalesce("_same", F.lit(True)), "verbatim").otherwise("reparameterised")
-    return out.join(ids.select("doc_id", "row_key").distinct(), "row_key").select("doc_id", "item_id", "n_windows", "n_found", "n_slots", "n_consistent", kind.alias("kind"), "row_key")
+    return out.join(ids, "row_key").select("doc_id", "item_id", "n_windows", "n_found", "n_slots", "n_consistent", kind.alias("kind"), "row_key")
