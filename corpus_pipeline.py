@@ -36,7 +36,8 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 def drop_benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that hold a benchmark item, verbatim or with other parameters, go."""
     leaks = stored(templates.contaminated(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet")).select(F.col("row_key").alias("_rk")).distinct())
-    return sized_join(docs.withColumn("_rk", row_key("doc_id", "text")), leaks, "_rk", "left_anti", leaks.count()).select(*docs.columns)
+    keyed = docs.select(F.struct(*docs.columns).alias("_row"), row_key("doc_id", "text").alias("_rk"))
+    return sized_join(keyed, leaks, "_rk", "left_anti", leaks.count()).select(*(F.col(f"_row.`{c}`").alias(c) for c in docs.columns))
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

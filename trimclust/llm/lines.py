@@ -66,9 +66,10 @@ def _bands(line: str) -> str:
 def line_dedup(docs: DataFrame, *, threshold: float = 0.8, min_chars: int = 1, id_col: str = "doc_id", text_col: str = "text") -> LineDedup:
     """Keep one line of each component of lines with similarity of ``threshold`` or more."""
     spark = docs.sparkSession
-    keyed = docs.select("*", row_key(id_col, text_col).alias("_rk"))
+    # input columns travel in a struct, whatever their names
+    keyed = docs.select(F.struct(*docs.columns).alias("_row"), row_key(id_col, text_col).alias("_rk"), F.col(id_col).cast("long").alias("_id"), F.col(text_col).alias("_text"))
     # regexp splitting on one plain character takes the fast path; the position is the index
-    exploded = keyed.select("_rk", F.col(id_col).cast("long").alias("_id"), F.posexplode(F.split(F.col(text_col), "\n")).alias("_pos", "_line"))
+    exploded = keyed.select("_rk", "_id", F.posexplode(F.split("_text", "\n")).alias("_pos", "_line"))
     real = exploded.where((F.length(F.trim("_line")) >= max(1, min_chars)))
     lines = stored(real.select("_rk", "_id", "_pos", F.xxhash64("_line").alias("_lh"), F.expr(_bands("_line")).alias("_bands")), scratch_dir(spark))
     at = F.struct(F.col("_id").isNotNull().alias("n"), F.col("_id").alias("i"), F.col("_rk").alias("k"), F.col("_pos").alias("p"))
@@ -97,8 +98,9 @@ def line_dedup(docs: DataFrame, *, threshold: float = 0.8, min_chars: int = 1, i
     dropped = hit.where(at != F.col("_keep")).groupBy("_rk").agg(F.collect_set("_pos").alias("_drop"))
     dropped = stored(dropped)
     left = sized_join(keyed, dropped, "_rk", "left", dropped.count())
-    stays = F.expr(f"array_join(filter(split(`{text_col}`, '\\n'), (x, i) -> not array_contains(_drop, i)), '\\n')")
-    n_drop = F.coalesce(F.size("_drop"), F.lit(0))
-    n_lines = F.coalesce(F.size(F.split(F.col(text_col), "\n")), F.lit(0))
-    out = left.select(*(F.when(F.col("_drop").isNull(), F.col(c)).otherwise(stays).alias(c) if c == text_col else F.col(c) for c in docs.columns), F.when(F.col(text_col).isNull(), 0).otherwise(n_lines).alias("_n_lines"), F.greatest(n_drop, F.lit(0)).alias("_n_dropped"))
+    stays = F.expr("array_join(filter(split(_text, '\\n'), (x, i) -> not array_contains(_drop, i)), '\\n')")
+    text = F.when(F.col("_drop").isNull(), F.col("_text")).otherwise(stays)
+    n_lines = F.when(F.col("_text").isNull(), 0).otherwise(F.size(F.split("_text", "\n")))
+    own = [text.alias(c) if c == text_col else F.col(f"_row.`{c}`").alias(c) for c in docs.columns if c not in ("_n_lines", "_n_dropped")]
+    out = left.select(*own, n_lines.alias("_n_lines"), F.greatest(F.coalesce(F.size("_drop"), F.lit(0)), F.lit(0)).alias("_n_dropped"))
     return LineDedup(out, dropped.select(F.col("_rk").alias("row_key"), F.col("_drop").alias("positions")), links)

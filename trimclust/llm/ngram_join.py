@@ -361,13 +361,13 @@ def keep_one(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: str
     place = F.struct(F.col("doc_id").isNotNull().alias("n"), F.col("doc_id").alias("i"), F.col("row_key").alias("k"))
     first = found.groupBy("component_key").agg(F.min(place).alias("_first"), F.count(F.lit(1)).alias("_n")).where("_n > 1")
     gone = stored(found.join(first, "component_key").where(place != F.col("_first")).select(F.col("row_key").alias("_rk")).distinct())
-    keyed = docs.withColumn("_rk", row_key(id_col, text_col))
+    keyed = docs.select(F.struct(*docs.columns).alias("_row"), row_key(id_col, text_col).alias("_rk"))
     left = sized_join(keyed, gone, "_rk", "left_anti", gone.count())
     twice = stored(found.groupBy("row_key").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1").select(F.col("row_key").alias("_rk")))
     n = twice.count()
     if n:
         left = sized_join(left, twice, "_rk", "left_anti", n).unionByName(sized_join(left, twice, "_rk", "left_semi", n).dropDuplicates(["_rk"]))
-    return left.select(*docs.columns)
+    return left.select(*(F.col(f"_row.`{c}`").alias(c) for c in docs.columns))
 
 
 def _loose_pairs(loose: DataFrame, reps: DataFrame, hits: DataFrame, percent: int) -> DataFrame:

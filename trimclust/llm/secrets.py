@@ -105,12 +105,13 @@ def limits(histogram: dict[tuple[int, int], list[int]], fdr: float) -> dict[tupl
         half = counts[CELLS // 2 :]
         random_in_cell = sum(half) / len(half)
         limit = 1.0
-        for cell in range(CELLS - 1, 0, -1):
+        for cell in range(1, CELLS):
             accepted = sum(counts[cell:])
             expected = random_in_cell * (CELLS - cell)
-            if accepted and max(0.0, accepted - expected) > fdr * accepted + 2 * expected**0.5:
+            # two deviations of what chance alone puts on top of the expected number
+            if accepted and accepted - expected <= fdr * accepted + 2 * expected**0.5:
+                limit = cell / CELLS
                 break
-            limit = cell / CELLS
         out[stratum] = limit
     return out
 

@@ -57,6 +57,31 @@ def _slots(df: DataFrame, key: str) -> DataFrame:
     return df.select(key, F.posexplode("_t").alias("place", "_v")).where(F.startswith("_v", F.lit("<"))).select(key, "place", F.col("_v").alias("value"))
 
 
+def _aligned(found: DataFrame, mine: DataFrame, items: DataFrame, iw: DataFrame) -> DataFrame:
+    """(row_key, item_id, ivalue, dvalue): what the document puts in each slot of an item it holds.
+
+    Windows that repeat fit in several ways: an item's window goes with the offset that most windows of
+    document and item share. Items without slots have no rows.
+    """
+    slots = _slots(items, "item_id")
+    open_items = stored(slots.select("item_id").distinct())
+    n = open_items.count()
+    asked = stored(sized_join(found.select("row_key", "item_id"), open_items, "item_id", "left_semi", n))
+    n_asked = asked.count()
+    keys = asked.select("row_key").distinct()
+    held = stored(sized_join(mine, keys, "row_key", "left_semi", n_asked).select("row_key", F.expr(tokens("_x")).alias("_t")).dropDuplicates(["row_key"]))
+    dw = held.select("row_key", F.explode(F.expr(windows("_t"))).alias("_w")).select("row_key", F.col("_w.pos").alias("dpos"), F.col("_w.h").alias("h"))
+    met = sized_join(dw, asked, "row_key", "inner", n_asked).join(iw, ["item_id", "h"]).withColumn("_diag", F.col("dpos") - F.col("ipos"))
+    strength = met.groupBy("row_key", "item_id", "_diag").agg(F.count(F.lit(1)).alias("_c"))
+    best = met.join(strength, ["row_key", "item_id", "_diag"]).groupBy("row_key", "item_id", "ipos").agg(F.max_by("dpos", F.struct("_c", -F.col("dpos"))).alias("dpos"))
+    # an item's slots seen from the windows around them: a document's slot lies as far into its window
+    inner = slots.select("item_id", F.col("value").alias("ivalue"), "place", F.explode(F.sequence(F.lit(0), F.lit(WINDOW - 1))).alias("_k"))
+    inner = inner.select("item_id", (F.col("place") - F.col("_k")).alias("ipos"), "_k", "ivalue")
+    seen = best.join(inner, ["item_id", "ipos"]).select("row_key", "item_id", "ivalue", (F.col("dpos") + F.col("_k")).alias("dplace")).distinct()
+    own = _slots(held, "row_key").select("row_key", F.col("place").alias("dplace"), F.col("value").alias("dvalue"))
+    return seen.join(own, ["row_key", "dplace"])
+
+
 def contaminated(docs: DataFrame, benchmark: DataFrame, *, share: float = 0.8, consistent: float = 0.8, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
     """Per document and item it holds: doc_id, item_id, n_windows, n_found, n_slots, n_consistent, kind
     ("verbatim" or "reparameterised") and row_key."""
@@ -65,21 +90,14 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, *, share: float = 0.8, c
     n_iw = iw.count()
     total = iw.groupBy("item_id").agg(F.count_distinct("h").alias("n_windows"))
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), row_key(id_col, text_col).alias("row_key"), F.col(text_col).cast("string").alias("_x"))
-    dw = rows.select("row_key", F.explode(F.expr(f"transform(array({tokens('_x')}), t -> {windows('t')})[0]")).alias("_w")).select("row_key", F.col("_w.pos").alias("dpos"), F.col("_w.h").alias("h"))
-    hits = stored(sized_join(dw, iw, "h", "inner", n_iw).select("row_key", "item_id", "h", "dpos", "ipos").distinct())
-    found = hits.groupBy("row_key", "item_id").agg(F.count_distinct("h").alias("n_found")).join(F.broadcast(total) if n_iw <= 400_000 else total, "item_id")
-    found = stored(found.where(F.col("n_found") >= share * F.col("n_windows")))
-    n_found = found.count()
+    dw = rows.select("row_key", F.explode(F.array_distinct(F.expr(f"transform(transform(array({tokens('_x')}), t -> {windows('t')})[0], w -> w.h)"))).alias("h"))
+    held = iw.select("item_id", "h").distinct()
+    hits = sized_join(dw, held, "h", "inner", n_iw).groupBy("row_key", "item_id").agg(F.count_distinct("h").alias("n_found"))
+    found = stored(sized_join(hits, total, "item_id", "inner", n_iw).where(F.col("n_found") >= share * F.col("n_windows")))
     wanted = stored(found.select("row_key").distinct())
     mine = sized_join(rows, wanted, "row_key", "left_semi", wanted.count())
     ids = stored(mine.select("doc_id", "row_key").distinct())
-    # an item's slots seen from the windows around them: a document's slot lies as far into its window
-    inner = _slots(items, "item_id").select("item_id", "place", F.col("value").alias("ivalue"), F.explode(F.sequence(F.lit(0), F.lit(WINDOW - 1))).alias("_k"))
-    inner = stored(inner.select("item_id", (F.col("place") - F.col("_k")).alias("ipos"), "_k", "ivalue"))
-    met = hits.join(found.select("row_key", "item_id"), ["row_key", "item_id"], "left_semi")
-    met = sized_join(met, inner, ["item_id", "ipos"], "inner", inner.count()).select("row_key", "item_id", "ivalue", (F.col("dpos") + F.col("_k")).alias("dplace")).distinct()
-    own = _slots(mine.select("row_key", F.expr(tokens("_x")).alias("_t")), "row_key").select("row_key", F.col("place").alias("dplace"), F.col("value").alias("dvalue"))
-    pair = met.join(own.distinct(), ["row_key", "dplace"])
+    pair = _aligned(found, mine, items, iw)
     per = pair.groupBy("row_key", "item_id", "ivalue").agg(F.count_distinct("dvalue").alias("_d"), F.min(F.col("ivalue") == F.col("dvalue")).alias("_same"))
     slots = per.groupBy("row_key", "item_id").agg(F.count(F.lit(1)).alias("n_slots"), F.sum((F.col("_d") == 1).cast("long")).alias("n_consistent"), F.min("_same").alias("_same"))
     out = found.join(slots, ["row_key", "item_id"], "left").fillna({"n_slots": 0, "n_consistent": 0})
