@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from ..errors import check_parameters
 from ..functions.draw import unit
 from ..operators.assign import nearest
-from ..operators.far import farthest, kept
+from ..operators.far import TOP_ROWS, farthest, kept
 from ..operators.points import CentreSet
 from ..operators.seeding import d2_seed
 
@@ -38,15 +38,20 @@ def start(points: DataFrame, k: int, init, seed: int) -> CentreSet:
 
 def averages(assigned: DataFrame, centres: CentreSet) -> CentreSet:
     """Weighted means of the cells, one row a centre; a cell without points keeps its centre."""
+    return round_of(assigned, centres)[0]
+
+
+def round_of(assigned: DataFrame, centres: CentreSet) -> tuple[CentreSet, float]:
+    """Means of the cells and the cost before they move, from one aggregate of k rows."""
     dim = centres.coords.shape[1]
     sums = [F.sum(F.col("weight") * F.get("features", F.lit(i))).alias(f"s{i}") for i in range(dim)]
-    rows = assigned.groupBy("centre_id").agg(F.sum("weight").alias("w"), *sums).collect()
+    rows = assigned.groupBy("centre_id").agg(F.sum("weight").alias("w"), F.sum(F.col("weight") * F.col("d2")).alias("c"), *sums).collect()
     coords = centres.coords.copy()
     at = {int(c): i for i, c in enumerate(centres.ids)}
     for r in rows:
         if r["w"]:
             coords[at[r["centre_id"]]] = [r[f"s{i}"] / r["w"] for i in range(dim)]
-    return CentreSet(centres.ids, coords)
+    return CentreSet(centres.ids, coords), float(sum(r["c"] or 0.0 for r in rows))
 
 
 def lloyd(points: DataFrame, k: int, *, init="d2", max_iter: int = 50, tol: float = 1e-4, seed: int = 0) -> Fit:
@@ -65,15 +70,12 @@ def trimmed_lloyd(points: DataFrame, k: int, z: float, *, init="d2", max_iter: i
         assigned = nearest(points, centres)
         if z:
             gone = farthest(assigned, z)
-            assigned = kept(assigned, gone)
-        cost = assigned.agg(F.sum(F.col("weight") * F.col("d2"))).first()[0] or 0.0
-        if trace and (cost >= trace[-1] * (1 - tol) or cost == 0):
-            trace.append(cost)
-            break
+            assigned = kept(assigned, gone, few=z <= TOP_ROWS)
+        moved, cost = round_of(assigned, centres)
         trace.append(cost)
-        if len(trace) > max_iter:
+        if len(trace) > max_iter or cost == 0 or (len(trace) > 1 and cost >= trace[-2] * (1 - tol)):
             break
-        centres = averages(assigned, centres)
+        centres = moved
     return Fit(centres, trace[-1], trace, gone)
 
 

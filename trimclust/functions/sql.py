@@ -6,6 +6,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions.distance import block
 from ..operators.search import Weighted, discarding_search
@@ -20,7 +21,7 @@ def register(spark: SparkSession) -> None:
     spark.udtf.register("trim_cluster", TrimCluster)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def trimmed_sum(d2: pd.Series, weight: pd.Series, z: pd.Series) -> float:
     """Sum of squares of a group without its z farthest copies."""
     order = np.argsort(-d2.to_numpy(), kind="stable")
@@ -31,14 +32,14 @@ def trimmed_sum(d2: pd.Series, weight: pd.Series, z: pd.Series) -> float:
 def block_assign(coords: np.ndarray):
     """A scalar pandas function: index of the nearest of fixed centres."""
 
-    @F.pandas_udf("int")
+    @F.pandas_udf(T.IntegerType())
     def assign(features: pd.Series) -> pd.Series:
         return pd.Series(block(np.array(features.tolist(), float), coords).argmin(axis=1).astype("int32"))
 
     return assign
 
 
-@F.udtf(returnType="point_id long, is_centre boolean, discarded double")
+@F.udtf(returnType=T.StructType([T.StructField("point_id", T.LongType()), T.StructField("is_centre", T.BooleanType()), T.StructField("discarded", T.DoubleType())]))
 class TrimCluster:
     """Table function for small tables: the search on all rows of one partition."""
 

@@ -56,7 +56,9 @@ def threshold(live: DataFrame, count: float, rounds: int = 6, cells: int = 512)
     return whole.union(part)
 
 
-def kept(points: DataFrame, discarded: DataFrame) -> DataFrame:
-    """Points with the weight that remains; those without any are gone."""
-    left = points.join(discarded.select("point_id", "discarded_w"), "point_id", "left").withColumn("weight", F.col("weight") - F.coalesce("discarded_w", F.lit(0.0)))
+def kept(points: DataFrame, discarded: DataFrame, few: bool = False) -> DataFrame:
+    """Points with the weight that remains; those without any are gone. ``few`` says that the discarded
+    rows are bounded by a parameter (a top-k of it), so they are broadcast."""
+    gone = discarded.select("point_id", "discarded_w")
+    left = points.join(F.broadcast(gone) if few else gone, "point_id", "left").withColumn("weight", F.col("weight") - F.coalesce("discarded_w", F.lit(0.0)))
     return left.where("weight > 0").drop("discarded_w")

@@ -86,7 +86,12 @@ def oversampled_seed(points: DataFrame, target: int, oversample: float = 2.0, ro
             break
         got = CentreSet.of(oversampled_round(points, found, oversample * target / rounds, phi, tried, seed).select("point_id", "features"))
         if len(got):
-            found = CentreSet(np.concatenate((found.ids, got.ids)), np.concatenate((found.coords, got.coords.reshape(len(got), -1))))
+            # equal points may be drawn in one round: the lowest id stands for them
+            got.coords = got.coords.reshape(len(got), -1)
+            _, at = np.unique(got.coords, axis=0, return_index=True)
+            at.sort()
+            got = CentreSet(got.ids[at], got.coords[at])
+            found = CentreSet(np.concatenate((found.ids, got.ids)), np.concatenate((found.coords, got.coords)))
         tried += 1
     if len(found) <= target:
         return found

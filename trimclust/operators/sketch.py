@@ -41,7 +41,7 @@ def sketch_size(k: int, z: int, size: str | int) -> int:
     raise ParameterError(f"sketch size {size!r}: 'guarantee', 'experiment' or a number from k on")
 
 
-def build_sketch(points: DataFrame, k: int, z: int, size: str | int = "guarantee", seed: int = 0, method: str = "auto", max_scans: int = 64) -> Sketch:
+def build_sketch(points: DataFrame, k: int, z: int, size: str | int = "guarantee", seed: int = 0, method: str = "auto", max_scans: int = 12) -> Sketch:
     """Seed and weigh. ``method``: "d2" scans once for each seed, "oversampled" about a dozen times;
     "auto" takes the first up to ``max_scans`` seeds."""
     m = sketch_size(k, z, size)

@@ -14,7 +14,7 @@ class Plan:
     partitions: int
 
 
-def choose(n: int, d: int, k: int, z: int, m: int, *, cores: int = 8, max_scans: int = 64, host_points: int = 4000, unroll: int = 512, top_rows: int = 100_000) -> Plan:
+def choose(n: int, d: int, k: int, z: int, m: int, *, cores: int = 8, max_scans: int = 12, host_points: int = 4000, unroll: int = 512, top_rows: int = 100_000) -> Plan:
     """``assign``: unrolled literals for few centres, else an Arrow kernel. ``seeding``: a scan for each
     draw only up to ``max_scans`` of them. ``search``: on one host while the sketch is small, else its
     candidates over tasks. ``far``: top-k, or a histogram first. ``partitions``: about 128 MB of points each."""

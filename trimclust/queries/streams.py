@@ -26,10 +26,10 @@ def _folder(spark) -> str:
 
 def _points(spark, sf_dir):
     """Events as a stream of files, with their points and times."""
-    where = f"{sf_dir}/events.parquet"
-    raw = spark.readStream.schema(spark.read.parquet(where).schema).parquet(where)
+    schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
+    raw = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(sf_dir)
     f = F.array(F.round("value").cast("double"), F.hour("ts").cast("double"), F.get_json_object("props", "$.k").cast("double"))
-    return raw.select(F.col("event_id").alias("point_id"), "ts", "user_id", f.alias("features"), F.lit(1.0).alias("weight"))
+    return raw.select(F.col("event_id").alias("point_id"), F.col("ts").cast("timestamp").alias("ts"), "user_id", f.alias("features"), F.lit(1.0).alias("weight"))
 
 
 def _scored(spark, sf_dir):
