@@ -23,6 +23,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import ship_code, stored
+from .textvec import lean
 
 SHARD_ROWS, LEAF_ROWS, BLOCK_QUERIES = 8192, 256, 8192
 _FOUND = "query_id long, vec_id long, score long"
@@ -168,7 +169,7 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = 5, *, scale: int = 25
     """query_id, rank, vec_id, score: the k highest scores of each query, ties to the smaller id."""
     spark = vectors.sparkSession
     ship_code(spark)
-    shards = stored(quantised(vectors, scale, id_col, vector_col).mapInArrow(_shards, "dim int, n long, shard binary"))
+    shards = stored(quantised(vectors, scale, id_col, vector_col).mapInArrow(lean(_shards), "dim int, n long, shard binary"))
     asked = stored(quantised(queries, scale, id_col, vector_col).dropDuplicates().withColumn("dim", F.size("items")))
     out = None
     for dim, n in sorted((r["dim"], r["count"]) for r in asked.groupBy("dim").count().collect()):
@@ -187,9 +188,9 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = 5, *, scale: int = 25
 
 def _block(shards: DataFrame, ids: np.ndarray, q: np.ndarray, k: int) -> DataFrame:
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    probe = shards.mapInArrow(_answer(ids, q, k, np.full(len(ids), -np.inf), 1), _FOUND)
+    probe = shards.mapInArrow(lean(_answer(ids, q, k, np.full(len(ids), -np.inf), 1)), _FOUND)
     ranked = probe.withColumn("rank", F.row_number().over(best)).where(F.col("rank") == k)
     known = {r["query_id"]: r["score"] for r in ranked.select("query_id", "score").collect()}
     floor = np.array([float(known.get(int(i), -np.inf)) for i in ids])
-    found = shards.mapInArrow(_answer(ids, q, k, floor, None), _FOUND)
+    found = shards.mapInArrow(lean(_answer(ids, q, k, floor, None)), _FOUND)
     return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")

@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 from .common import BROADCAST_ROWS, row_key, ship_code, sized_join, stored, text_rows
 from .components import components
-from .textvec import distinct_sorted, mix64, shingle_sets
+from .textvec import distinct_sorted, lean, mix64, shingle_sets
 
 #: Shingles that the order puts last, at most; local count from which a task reports one.
 COMMON, LOCAL_MIN = 1 << 16, 8
@@ -68,7 +68,7 @@ def _local_counts(w: int):
 
 def common_shingles(docs: DataFrame, w: int, most: int = COMMON) -> tuple[np.ndarray, np.ndarray]:
     """Hashes (sorted) and ranks of the shingles that most documents hold, ``most`` of them at most."""
-    got = docs.select("text").mapInArrow(_local_counts(w), "shingle long, n long").groupBy("shingle").agg(F.sum("n").alias("n"))
+    got = docs.select("text").mapInArrow(lean(_local_counts(w)), "shingle long, n long").groupBy("shingle").agg(F.sum("n").alias("n"))
     t = got.orderBy(F.desc("n"), "shingle").limit(most).toArrow()
     x, n = t["shingle"].to_numpy().view(np.uint64), t["n"].to_numpy()
     rank = np.empty(len(x), np.int64)
@@ -210,9 +210,9 @@ def _verify(docs: DataFrame, reps: DataFrame, pairs: DataFrame, w: int, percent:
     heads = spread.select(F.col("pivot").alias("key"), "pivot", F.explode(F.sequence(F.lit(0), F.col("_s") - 1)).alias("salt"), F.lit(False).alias("member"))
     route = stored(rows.union(heads).join(reps.select(F.col("class_key").alias("key"), "rep"), "key").select("rep", "key", "pivot", "salt", "member"))
     met = sized_join(docs, route.withColumnRenamed("rep", "row_key"), "row_key", "inner", min(route.count(), 2 * BROADCAST_ROWS))
-    sets = met.select("text", "key", "pivot", "salt", "member").mapInArrow(_sets(w), _SET_ROWS)
+    sets = met.select("text", "key", "pivot", "salt", "member").mapInArrow(lean(_sets(w)), _SET_ROWS)
     near = sets.repartition("pivot", "salt").sortWithinPartitions("pivot", "salt", "member", "key", "portion")
-    return stored(near.mapInArrow(_compare(percent), "a long, b long, n_common long, n_union long"))
+    return stored(near.mapInArrow(lean(_compare(percent)), "a long, b long, n_common long, n_union long"))
 
 
 BLOCK = 64
@@ -231,10 +231,10 @@ def _verify_blocks(docs: DataFrame, reps: DataFrame, pairs: DataFrame, w: int, p
     met = stored(met.select("member", "other", "pivot", (F.least("_x", "_y").cast("long") * 1_000_003 + F.greatest("_x", "_y")).alias("salt")))
     ends = met.select(F.col("member").alias("key"), "pivot", "salt").union(met.select(F.col("other").alias("key"), "pivot", "salt")).distinct()
     route = stored(ends.join(reps.select(F.col("class_key").alias("key"), "rep"), "key").select(F.col("rep").alias("row_key"), "key", "pivot", "salt", F.lit(False).alias("member")))
-    sets = sized_join(docs, route, "row_key", "inner", min(route.count(), 2 * BROADCAST_ROWS)).select("text", "key", "pivot", "salt", "member").mapInArrow(_sets(w), _SET_ROWS.replace("salt int", "salt long"))
+    sets = sized_join(docs, route, "row_key", "inner", min(route.count(), 2 * BROADCAST_ROWS)).select("text", "key", "pivot", "salt", "member").mapInArrow(lean(_sets(w)), _SET_ROWS.replace("salt int", "salt long"))
     asked = met.select(F.col("member").alias("key"), "pivot", "salt", F.lit(True).alias("member"), F.lit(0).alias("n"), F.lit(0).alias("portion"), F.array("other").alias("items"))
     order = ["pivot", "salt", "member", "key", "portion"]
-    return stored(sets.union(asked).repartition("pivot", "salt").sortWithinPartitions(*order).mapInArrow(_compare_blocks(percent), "a long, b long, n_common long, n_union long"))
+    return stored(sets.union(asked).repartition("pivot", "salt").sortWithinPartitions(*order).mapInArrow(lean(_compare_blocks(percent)), "a long, b long, n_common long, n_union long"))
 
 
 def _compare_blocks(percent: int):
@@ -294,7 +294,7 @@ def ngram_join(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: st
     ship_code(spark)
     rows = text_rows(docs, id_col, text_col).withColumn("row_key", row_key("doc_id", "text"))
     common, rank = common_shingles(rows, words)
-    found = stored(rows.select("doc_id", "row_key", "text").mapInArrow(_prefixes(words, percent, common, rank), _PREFIXES))
+    found = stored(rows.select("doc_id", "row_key", "text").mapInArrow(lean(_prefixes(words, percent, common, rank)), _PREFIXES))
     some = found.where("n > 0")
     reps = stored(some.groupBy("class_key").agg(F.min("row_key").alias("rep"), F.min("group_key").alias("group_key"), F.min("n").alias("n")))
     groups = reps.groupBy("group_key").agg(F.min("class_key").alias("head"), F.min("n").alias("n"), F.count(F.lit(1)).alias("classes"))

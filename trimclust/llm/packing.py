@@ -23,6 +23,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import ship_code, stored, text_rows
+from .textvec import lean
 from .tokens import encode_column
 
 LENGTHS = "part int, doc_id long, doc_tokens long, full_before long, full_crcs array<long>, rest int, rest_crc long, rest_rank long"
@@ -165,7 +166,7 @@ def pack(docs: DataFrame, tokenizer_path: str, *, window: int = 2048, end_id: in
     """
     spark = docs.sparkSession
     ship_code(spark)
-    rows = stored(text_rows(docs, id_col, text_col).mapInArrow(_measure(tokenizer_path, end_id, window), LENGTHS))
+    rows = stored(text_rows(docs, id_col, text_col).mapInArrow(lean(_measure(tokenizer_path, end_id, window)), LENGTHS))
     by_part = rows.where("rest > 0").groupBy("part", "rest").agg(F.count(F.lit(1)).alias("_n"))
     histogram = {r["rest"]: r["n"] for r in rows.where("rest > 0").groupBy("rest").agg(F.count(F.lit(1)).alias("n")).collect()}  # fewer rows than the window has ids
     plan = plan_windows(histogram, window)
@@ -174,7 +175,7 @@ def pack(docs: DataFrame, tokenizer_path: str, *, window: int = 2048, end_id: in
     full = rows.groupBy("part").agg(F.sum(F.size("full_crcs")).alias("_f"))
     full = full.select("part", (F.sum("_f").over(Window.orderBy("part")) - F.col("_f")).alias("full_base"))
     placed = rows.join(bases, ["part", "rest"], "left").join(F.broadcast(full), "part").fillna({"rest_base": 0})
-    return placed.mapInArrow(_place(plan_table(plan), sum(t for t, _ in plan), window), PIECES)
+    return placed.mapInArrow(lean(_place(plan_table(plan), sum(t for t, _ in plan), window)), PIECES)
 
 
 def padding(pieces: DataFrame, window: int = 2048) -> DataFrame:

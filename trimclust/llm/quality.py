@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import ship_code, stored, text_rows
-from .textvec import _VALUE, _VALUE_LOWER, mix64, slices, span_hashes
+from .textvec import _VALUE, _VALUE_LOWER, lean, mix64, slices, span_hashes
 
 ROWS, DIM, NONZERO, REACH = 1 << 15, 32, 4, 2
 BLOCK = 1024
@@ -119,8 +119,8 @@ def _added(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def word_vectors(rows: DataFrame) -> np.ndarray:
     """The table of word vectors over all of ``rows`` (column text): unit rows without their common part."""
-    parts = rows.select("text").mapInArrow(_contexts, "block int, body binary")
-    sums = parts.repartition(ROWS // BLOCK, "block").sortWithinPartitions("block").mapInArrow(_added, "block int, body binary")
+    parts = rows.select("text").mapInArrow(lean(_contexts), "block int, body binary")
+    sums = parts.repartition(ROWS // BLOCK, "block").sortWithinPartitions("block").mapInArrow(lean(_added), "block int, body binary")
     table = np.zeros((ROWS // BLOCK, BLOCK, DIM))
     for r in sums.collect():  # ROWS * DIM numbers at most
         table[r["block"]] = _unpacked(bytes(r["body"]))
@@ -237,7 +237,7 @@ def fit(docs: DataFrame, labels: DataFrame, *, label_col: str = "quality", max_t
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(a, 512), batch.column("y").slice(a, 512), pa.array(body, pa.binary())], ["doc_id", "y", "x"])
 
     # max_train rows of sixteen bytes: a bounded side; repeated documents give one row
-    got = rows.join(F.broadcast(sample), "doc_id").select("doc_id", "text", "y").mapInArrow(features, "doc_id long, y int, x binary").dropDuplicates(["doc_id"])
+    got = rows.join(F.broadcast(sample), "doc_id").select("doc_id", "text", "y").mapInArrow(lean(features), "doc_id long, y int, x binary").dropDuplicates(["doc_id"])
     t = got.orderBy(F.xxhash64("doc_id"), "doc_id").toArrow()
     x = np.frombuffer(b"".join(t["x"].to_pylist()), np.float32).reshape(-1, DIM + 2)
     return Classifier(vectors, train(x, t["y"].to_numpy().astype(float)))
@@ -251,7 +251,7 @@ def score(docs: DataFrame, model: Classifier, *, id_col: str = "doc_id", text_co
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(shared.value.score(batch.column("text")))], ["doc_id", "score"])
 
-    return text_rows(docs, id_col, text_col).mapInArrow(run, "doc_id long, score double")
+    return text_rows(docs, id_col, text_col).mapInArrow(lean(run), "doc_id long, score double")
 
 
 def keep_good(docs: DataFrame, model: Classifier, *, threshold: float = 0.5, text_col: str = "text") -> DataFrame:
@@ -262,4 +262,4 @@ def keep_good(docs: DataFrame, model: Classifier, *, threshold: float = 0.5, tex
         for batch in batches:
             yield batch.filter(pa.array(shared.value.score(batch.column(text_col)) >= threshold))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)

@@ -138,5 +138,40 @@ SELECT doc_id, CAST(min(s) AS BIGINT) AS start_word, CAST(max(s) + 50 AS BIGINT)
 """
 
 
+def _sql_tokens(x: str) -> str:
+    """The template words of templates.tokens in the other engine's dialect."""
+    out = f"coalesce({x}, '') || ' '"
+    for pattern, to in (templates.NUMBER, templates.UNIT, templates.NAME, templates.STRIP):
+        out = f"regexp_replace({out}, '{pattern}', '{to.replace('$', chr(92))}', 'g')"
+    return f"list_filter(string_split(lower({out}), ' '), lambda v: v <> '')"
+
+
+#: Windows as text; then slots along the offset that most windows of an item and a document share.
+OP7_SQL = f"""
+WITH it AS (SELECT item_id, {_sql_tokens('text')} AS t FROM benchmark),
+dt AS (SELECT DISTINCT doc_id, text, {_sql_tokens('text')} AS t FROM documents),
+ip AS (SELECT item_id, t, list_transform(t, lambda v: CASE WHEN v[1] = '<' THEN split_part(v, '=', 1) ELSE v END) AS p FROM it),
+dp AS (SELECT doc_id, text, t, list_transform(t, lambda v: CASE WHEN v[1] = '<' THEN split_part(v, '=', 1) ELSE v END) AS p FROM dt),
+iw AS (SELECT * FROM (SELECT item_id, i AS ipos, p[i + 1:i + 5] AS h FROM ip, LATERAL (SELECT unnest(range(0, len(p) - 4)) AS i)) WHERE len(list_filter(h, lambda v: v[1] = '<')) <= 3),
+dw AS (SELECT * FROM (SELECT doc_id, text, i AS dpos, p[i + 1:i + 5] AS h FROM dp, LATERAL (SELECT unnest(range(0, len(p) - 4)) AS i)) WHERE h IN (SELECT h FROM iw)),
+total AS (SELECT item_id, count(DISTINCT h) AS n_windows FROM iw GROUP BY item_id),
+found AS (
+  SELECT doc_id, text, item_id, n_windows, count(DISTINCT h) AS n_found FROM dw JOIN iw USING (h) JOIN total USING (item_id)
+  GROUP BY doc_id, text, item_id, n_windows HAVING count(DISTINCT h) >= 0.8 * n_windows
+), met AS (SELECT doc_id, text, item_id, ipos, dpos, count(*) OVER (PARTITION BY doc_id, text, item_id, dpos - ipos) AS c FROM found JOIN dw USING (doc_id, text) JOIN iw USING (item_id, h)),
+best AS (SELECT doc_id, text, item_id, ipos, dpos FROM met QUALIFY row_number() OVER (PARTITION BY doc_id, text, item_id, ipos ORDER BY c DESC, dpos) = 1),
+slot AS (SELECT item_id, i AS place, t[i + 1] AS ivalue FROM ip, LATERAL (SELECT unnest(range(0, len(t))) AS i) WHERE t[i + 1][1] = '<'),
+pair AS (
+  SELECT DISTINCT b.doc_id, b.text, b.item_id, ivalue, d.t[b.dpos + place - b.ipos + 1] AS dvalue
+  FROM best b JOIN slot s ON b.item_id = s.item_id AND place BETWEEN ipos AND ipos + 4 JOIN dt d ON b.doc_id IS NOT DISTINCT FROM d.doc_id AND b.text IS NOT DISTINCT FROM d.text
+), per AS (SELECT doc_id, text, item_id, ivalue, count(*) AS d, bool_and(ivalue = dvalue) AS same FROM pair GROUP BY ALL),
+sums AS (SELECT doc_id, text, item_id, count(*) AS n_slots, count(*) FILTER (d = 1) AS n_consistent, bool_and(same) AS same FROM per GROUP BY ALL)
+SELECT f.doc_id, f.item_id, n_windows, n_found, coalesce(n_slots, 0) AS n_slots, coalesce(n_consistent, 0) AS n_consistent,
+       CASE WHEN coalesce(same, true) THEN 'verbatim' ELSE 'reparameterised' END AS kind
+FROM found f LEFT JOIN sums s ON f.doc_id IS NOT DISTINCT FROM s.doc_id AND f.text IS NOT DISTINCT FROM s.text AND f.item_id = s.item_id
+WHERE coalesce(n_consistent, 0) >= 0.8 * coalesce(n_slots, 0)
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op1_sharding": OP1_SQL, "op9_repeated_passages": OP9_SQL, "op5_ball_tree": OP5_SQL, "op8_ngram_join": OP8_SQL}
+    return {"op1_sharding": OP1_SQL, "op9_repeated_passages": OP9_SQL, "op5_ball_tree": OP5_SQL, "op7_template_leaks": OP7_SQL, "op8_ngram_join": OP8_SQL}

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import row_key, ship_code, sized_join, stored, text_rows
-from .textvec import shingles, slices, words
+from .textvec import lean, shingles, slices, words
 
 PASSAGE, KGRAM = 50, 25
 _FLUSH = 1 << 18
@@ -111,7 +111,7 @@ def bitmap(grams: DataFrame, n: int) -> np.ndarray | None:
         yield pa.RecordBatch.from_arrays([pa.array([zstandard.ZstdCompressor(level=1).compress(bits.tobytes())], pa.binary())], ["bits"])
 
     out = np.zeros(size // 8, np.uint8)
-    for r in grams.coalesce(8).mapInArrow(mark, "bits binary").toLocalIterator():  # eight bitmaps, one at a time
+    for r in grams.coalesce(8).mapInArrow(lean(mark), "bits binary").toLocalIterator():  # eight bitmaps, one at a time
         out |= np.frombuffer(zstandard.ZstdDecompressor().decompress(bytes(r["bits"])), np.uint8)
     return out
 
@@ -165,15 +165,15 @@ def repeated_passages(docs: DataFrame, *, passage: int = PASSAGE, k: int = KGRAM
     width = passage - k + 1
     rows = text_rows(docs, id_col, text_col).withColumn("row_key", row_key("doc_id", "text"))
     unique = rows.select("row_key", "text")
-    kept = stored(unique.mapInArrow(_kept(k, width), "row_key long, gram long"))
+    kept = stored(unique.mapInArrow(lean(_kept(k, width)), "row_key long, gram long"))
     again = stored(kept.groupBy("gram").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1").select("gram"))
     n = again.count()
     bits = bitmap(again, n)
     if bits is not None:
-        made = unique.mapInArrow(_frames(k, width, passage, spark.sparkContext.broadcast(bits)), _FRAME)
+        made = unique.mapInArrow(lean(_frames(k, width, passage, spark.sparkContext.broadcast(bits))), _FRAME)
     else:
         by_doc = stored(sized_join(kept, again, "gram", "left_semi", n).groupBy("row_key").agg(F.collect_set("gram").alias("grams")))
-        made = unique.join(by_doc, "row_key").select("row_key", "text", "grams").mapInArrow(_frames(k, width, passage), _FRAME)
+        made = unique.join(by_doc, "row_key").select("row_key", "text", "grams").mapInArrow(lean(_frames(k, width, passage)), _FRAME)
     frames = stored(made)
     # least and greatest place instead of a count: a row that occurs twice is one place
     place = F.xxhash64("row_key", "start")

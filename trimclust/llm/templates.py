@@ -28,7 +28,7 @@ UNITS = ("km", "cm", "mm", "m", "kg", "mg", "g", "lb", "lbs", "oz", "l", "ml", "
 NUMBER = (r"([0-9]+([.,][0-9]+)*)", r" <num=$1> ")
 UNIT = (r"(<num=[^>]*>) *(" + "|".join(UNITS) + r")([^A-Za-z])", r"$1 <unit=$2> $3")
 NAME = (r"([a-z,;:] )([A-Z][a-z]+)", r"$1<name=$2> ")
-STRIP = (r"[^\p{L}\p{N}<>=.]+|[.]+( |$)", " ")
+STRIP = (r"[^\p{L}\p{N}<>=.]+|[.]+(\s|$)", " ")
 
 
 def _replaced(x: str, rule: tuple[str, str]) -> str:

@@ -7,6 +7,9 @@ process and on every machine.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 from collections.abc import Iterator
 
 import numpy as np
@@ -14,6 +17,22 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 SLICE_BYTES = 1 << 20
+
+
+def lean(run):
+    """A map over Arrow batches that gives the memory it used back to the system when a task ends: the
+    worker process stays for later tasks, which need it for themselves."""
+
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            gc.collect()
+            pa.default_memory_pool().release_unused()
+            with contextlib.suppress(OSError, AttributeError):
+                ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+    return wrapped
 _BASE = np.uint64(0x9E3779B97F4A7C55)  # odd, hence invertible modulo 2**64
 _INVERSE = np.uint64(pow(int(_BASE), -1, 1 << 64))
 

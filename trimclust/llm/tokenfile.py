@@ -25,6 +25,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import scratch_dir, ship_code, text_rows
+from .textvec import lean
 from .tokens import encode_column
 
 MAGIC = b"PLN1"
@@ -136,7 +137,7 @@ def write_tokens(docs: DataFrame, out: str, tokenizer_path: str, *, end_id: int
     rows = text_rows(docs, id_col, text_col).withColumn("_h", F.xxhash64("text"))
     n = partitions or max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
     ordered = rows.repartitionByRange(n, F.col("doc_id").asc_nulls_first(), "_h").sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "_h")
-    ordered.select("doc_id", "text").mapInArrow(_chunk_writer(tokenizer_path, end_id, bits), CHUNKS).write.mode("overwrite").option("compression", "none").parquet(out)
+    ordered.select("doc_id", "text").mapInArrow(lean(_chunk_writer(tokenizer_path, end_id, bits)), CHUNKS).write.mode("overwrite").option("compression", "none").parquet(out)
 
 
 def _chunk_reader(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -159,7 +160,7 @@ def read_tokens(spark: SparkSession, path: str) -> DataFrame:
     """Per document of a file table: doc_id, start, n_tokens, ids_crc32."""
     ship_code(spark)
     chunks = spark.read.parquet(path).select("part", "chunk_start", "doc_ids", "doc_lengths", "payload")
-    rows = chunks.mapInArrow(_chunk_reader, READ)
+    rows = chunks.mapInArrow(lean(_chunk_reader), READ)
     return rows.join(F.broadcast(part_bases(spark, path)), "part").select("doc_id", (F.col("_base") + F.col("local_start")).alias("start"), "n_tokens", "ids_crc32")
 
 
@@ -174,7 +175,7 @@ def read_ids(spark: SparkSession, path: str) -> DataFrame:
                 at = np.concatenate(([0], np.cumsum(lengths.as_py()))).astype(np.int32)
                 yield pa.RecordBatch.from_arrays([docs.values, pa.ListArray.from_arrays(pa.array(at), pa.array(ids.astype(np.int32)))], ["doc_id", "ids"])
 
-    return spark.read.parquet(path).select("doc_ids", "doc_lengths", "payload").mapInArrow(read, "doc_id long, ids array<int>")
+    return spark.read.parquet(path).select("doc_ids", "doc_lengths", "payload").mapInArrow(lean(read), "doc_id long, ids array<int>")
 
 
 def roundtrip(docs: DataFrame, tokenizer_path: str, *, out: str | None = None, **options) -> DataFrame:
