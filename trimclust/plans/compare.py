@@ -8,9 +8,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..baselines.facility import lagrangian_facilities
-from ..baselines.lloyd import trimmed_lloyd
+from ..baselines.lloyd import averages, trimmed_lloyd
 from ..baselines.lof import lof_then_cluster
 from ..operators.assign import nearest
+from ..operators.far import TOP_ROWS, farthest, kept
 from ..operators.quality import report
 from ..operators.seeding import d2_seed
 from .model import fit
@@ -23,9 +24,9 @@ def _row(workload, method, k, z, trial, gone, found, truth, cost, began):
     return workload, method, int(k), int(z), int(trial), float(gone), float(cost), r["precision"], r["recall"], time.time() - began
 
 
-def run(points: DataFrame, truth: DataFrame | None, k: int, z: int, *, workload: str, trials: int = 1, methods=("ours", "trimmed_lloyd"), **options) -> DataFrame:
+def run(points: DataFrame, truth: DataFrame | None, k: int, z: int, *, workload: str, trials: int = 1, methods=("ours_centroid", "trimmed_lloyd"), **options) -> DataFrame:
     """One row for each trial and method; the others discard as many copies as ours did in that trial.
-    Methods: ours, ours_centroid, trimmed_lloyd, trimmed_lloyd_uniform, lof."""
+    Ours is always run; methods beside it: ours_centroid, trimmed_lloyd, trimmed_lloyd_uniform, lof."""
     spark: SparkSession = points.sparkSession
     points = points.select("point_id", "features", "weight").persist()
     rows = []
@@ -37,8 +38,12 @@ def run(points: DataFrame, truth: DataFrame | None, k: int, z: int, *, workload:
         for m in methods:
             began = time.time()
             if m == "ours_centroid":
-                other = fit(points, k, z, seed=t, final_centres="centroid", **options)
-                rows.append(_row(workload, m, k, z, t, other.n_discarded, other.discarded, truth, other.cost(), began))
+                # the same result with means of what is kept as centres, and as many copies left out
+                centres = averages(kept(model.assignment, model.discarded, few=z_use <= TOP_ROWS), model.centres)
+                near = nearest(points, centres)
+                gone = farthest(near, z_use)
+                cost = kept(near, gone, few=z_use <= TOP_ROWS).agg(F.sum(F.col("weight") * F.col("d2"))).first()[0] or 0.0
+                rows.append(_row(workload, m, k, z, t, z_use, gone, truth, cost, began))
             elif m.startswith("trimmed_lloyd"):
                 got = trimmed_lloyd(points, k, z_use, init="uniform" if m.endswith("uniform") else "d2", seed=t)
                 rows.append(_row(workload, m, k, z, t, z_use, got.discarded, truth, got.cost, began))

@@ -461,25 +461,25 @@ def compare_mixture(spark, sf_dir):
 @query()
 def compare_noise(spark, sf_dir):
     x, truth = inject_noise(emb_q(spark, sf_dir).select("point_id", "features", "weight"), 25)
-    return _measures(compare.run(x, truth, 10, 25, workload="noise"))
+    return _measures(compare.run(x, truth, 10, 25, workload="noise", max_discards=25))
 
 
 @query()
 def compare_noise_orders(spark, sf_dir):
     x, truth = inject_noise(orders_points(spark, sf_dir), 25, seed=1)
-    return _measures(compare.run(x, truth, 10, 25, workload="noise_orders"))
+    return _measures(compare.run(x, truth, 10, 25, workload="noise_orders", max_discards=25))
 
 
 @query()
 def compare_noise_events(spark, sf_dir):
     x, truth = inject_noise(events_points(spark, sf_dir), 25, seed=2)
-    return _measures(compare.run(x, truth, 10, 25, workload="noise_events"))
+    return _measures(compare.run(x, truth, 10, 25, workload="noise_events", max_discards=25))
 
 
 @query()
 def compare_rare(spark, sf_dir):
     x, truth = rare_classes(emb_q(spark, sf_dir), [0, 1, 2, 3], {8: 9, 9: 8})
-    return _measures(compare.run(x, truth, 5, 17, workload="rare"))
+    return _measures(compare.run(x, truth, 5, 17, workload="rare", max_discards=17))
 
 
 @query()
