@@ -25,7 +25,6 @@ def scratch_dir(spark: SparkSession) -> str:
     base = spark.conf.get("spark.checkpoint.dir", "") or spark.sparkContext.getConf().get("spark.checkpoint.dir", "")
     if not base:
         base = os.path.join(tempfile.gettempdir(), "trimclust-scratch")
-        spark.conf.set("spark.checkpoint.dir", base)
     return f"{base.rstrip('/')}/trimclust-{uuid.uuid4().hex}"
 
 
