@@ -18,6 +18,8 @@ from pyspark.sql import functions as F
 
 #: Rows of eight to sixty bytes that a side may have to be broadcast; beyond it the join shuffles.
 BROADCAST_ROWS = 400_000
+#: Bytes of a batch of rows on its way to a Python worker.
+BATCH_BYTES = 4 << 20
 
 
 def scratch_dir(spark: SparkSession) -> str:
@@ -53,8 +55,13 @@ def text_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -
 
 
 def ship_code(spark: SparkSession) -> None:
-    """Make this package importable by executors that were not started with it on their path."""
+    """Make this package importable by executors that were not started with it on their path, and bound
+    the batches that go to their Python workers (a setting of the running session: ten thousand long
+    texts at once would not fit)."""
     sc = spark.sparkContext
+    limit = spark.conf.get("spark.sql.execution.arrow.maxBytesPerBatch").rstrip("bB")
+    if not limit.isdigit() or not 0 < int(limit) <= BATCH_BYTES:
+        spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
     if sc.master.startswith("local[") and os.environ.get("PYTHONPATH", "").find(_root()) >= 0:
         return
     name = "trimclust_code.zip"
