@@ -7,8 +7,8 @@ from pyspark.sql import Column
 from pyspark.sql import functions as F
 
 METRICS = ("euclidean", "sqeuclidean", "manhattan", "cosine")
-#: Products of centres and dimensions up to which expressions are unrolled into generated code.
-UNROLL = 512
+#: Products of centres and dimensions up to which expressions are unrolled: more would outgrow a generated method.
+UNROLL = 96
 
 
 def squared(a: Column, b: Column) -> Column:
