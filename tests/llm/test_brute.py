@@ -102,6 +102,27 @@ def test_fuzzy_lines(spark):
     assert sum(out[2 * i + 1] for i in range(30)) >= 29
 
 
+def jaccard(a, b, k=5):
+    a, b = ({x[i : i + k] for i in range(max(1, len(x) - k + 1))} for x in (a.lower(), b.lower()))
+    return len(a & b) / len(a | b)
+
+
+def test_lines_with_a_wrong_letter(spark):
+    """One wrong letter leaves more than four fifths of the character shingles: such copies are linked."""
+    r = random.Random(5)
+    rows, want = [], []
+    for i in range(0, 300, 2):
+        line = " ".join("".join(r.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(r.randint(4, 8))) for _ in range(10))
+        at = r.randrange(len(line))
+        copy = line[:at] + "#" + line[at + 1 :]
+        want.append(jaccard(line, copy))
+        rows += [(i, line), (i + 1, copy)]
+    assert min(want) >= 0.8
+    got = sorted(x["similarity"] for x in lines.line_dedup(spark.createDataFrame(rows, "doc_id long, text string")).links.collect())
+    # bands find a pair at 0.8 with probability 0.98
+    assert len(got) >= 0.96 * len(want) and all(min(abs(x - y) for y in want) < 1e-9 for x in got)
+
+
 def test_tokens_equal_the_library():
     r = random.Random(3)
     alphabet = [*"ab1 \n\t!'stredlmv-.", "'s", "'re", "  ", "é", " ", "漢", "<|endoftext|>", "’", "ſ"]

@@ -1,13 +1,12 @@
 """Fuzzy line deduplication by MinHash, with DataFrame and SQL functions alone.
 
-A line's character shingles begin at its word starts: a word and the first three characters behind the
-blank after it (texts that hardly have blanks take eight characters from every position). Every line gets
-six band keys: the three least shingle hashes under six orders, or, where there are many shingles, in six
-residue classes of one order. Lines that meet in a band are paired with the first line of the band and
+A line's shingles are the five characters from every position on, in lower case. Every line gets six band
+keys: the three least of its distinct shingle hashes in six ranges of one order or, where there are few
+shingles, under six orders. Lines that meet in a band are paired with the first line of the band and
 with their predecessor in it, which is linear in the band's size; pairs are verified by the exact Jaccard
 similarity of their shingle sets, union-find joins verified pairs, and the earliest occurrence of each
 component stays. Equal lines count as one line from the start, so a line that a third of all documents
-share is one row with a count.
+share is one row with a count. Shingles are made anew for the pairs: kept, they would take more room than the text.
 
 An occurrence is earlier by document id (null first), then text hash, then position. Blank lines and
 lines of fewer than ``min_chars`` characters always stay. Documents that are equal in id and text are one
@@ -24,11 +23,12 @@ from pyspark.sql import functions as F
 from .common import row_key, scratch_dir, sized_join, stored
 from .components import components
 
-BANDS, ROWS = 6, 3
-#: A line with this many shingles or fewer takes bands of six orders, one with more takes residue
-#: classes, and one with very many takes classes of a quarter of them. Ranges overlap, so lines that are
-#: similar but fall on both sides of a limit share a kind of band.
-FEW_TO, MANY_FROM, MANY_TO, MASSES_FROM = 26, 17, 140, 100
+SHINGLE, BANDS, ROWS = 5, 6, 3
+#: A line with this many shingles or fewer takes bands of six orders, one with more takes ranges of one.
+#: The two overlap, so lines that are similar but fall on both sides of a limit share a kind of band.
+FEW_TO, MANY_FROM = 32, 24
+#: Ends of the ranges.
+ENDS = [-(1 << 63) + (b << 64) // BANDS for b in range(BANDS)] + [(1 << 63) - 1]
 
 
 @dataclass
@@ -42,25 +42,33 @@ class LineDedup:
 
 
 def _shingles(line: str) -> str:
-    """SQL of the shingle hashes of a line."""
-    words = "transform(w, (x, i) -> xxhash64(x, substring(get(w, i + 1), 1, 3)))"
-    wide = f"transform(array(encode({line}, 'UTF-16BE')), b -> transform(sequence(1, greatest(1, cast(length(b) / 2 as int) - 7)), i -> xxhash64(substring(b, 2 * i - 1, 16))))[0]"
-    return f"transform(array(split(lower({line}), ' ')), w -> if(length({line}) > 16 * size(w), {wide}, {words}))[0]"
+    """SQL of the distinct shingle hashes of a line."""
+    every = f"transform(sequence(1, greatest(1, length(b) - {2 * SHINGLE - 1}), 2), i -> xxhash64(substring(b, i, {2 * SHINGLE})))"
+    return f"array_distinct(transform(array(encode(lower({line}), 'UTF-16BE')), b -> {every})[0])"
 
 
-def _bands(line: str) -> str:
-    """SQL of the band keys of a line: an array of longs, without bands that hold too little."""
-    orders = f"transform(sequence(1, {BANDS}), b -> xxhash64(slice(sort_array(transform(s, x -> xxhash64(x, b))), 1, {ROWS}), b))"
+def _ordered(s: str) -> str:
+    """SQL of the shingle hashes in order, between the ends of the ranges."""
+    ends = ", ".join(f"cast({x}BD as bigint)" for x in ENDS)
+    return f"sort_array(concat({s}, array({ends})))"
 
-    def classes(of: str, residue: str, salt: int) -> str:
-        key = f"transform(array(filter({of}, x -> {residue} = b)), f -> if(size(f) < 2, null, xxhash64(slice(f, 1, {ROWS}), {salt} - b)))[0]"
-        return f"filter(transform(sequence(0, {BANDS - 1}), b -> {key}), k -> k is not null)"
 
-    some = classes("s", f"pmod(x, {BANDS})", -1)
-    quarter = f"transform(array(filter(s, x -> x & 3 = 0)), q -> {classes('q', f'pmod(shiftright(x, 2), {BANDS})', -101)})[0]"
+def _bands(s: str, o: str) -> str:
+    """SQL of the band keys of a line, an array of longs, from its shingles and those in order."""
+    orders = f"transform(sequence(1, {BANDS}), b -> xxhash64(slice(sort_array(transform({s}, x -> xxhash64(x, b))), 1, {ROWS}), b))"
+    at = [f"cast(array_position({o}, cast({x}BD as bigint)) as int)" for x in ENDS]
+    # ranges that hold one shingle or none say too little
+    ranges = "array_compact(array(" + ", ".join(f"if({at[b + 1]} - {at[b]} < 3, null, xxhash64(slice({o}, {at[b]} + 1, {ROWS}), {-1 - b}))" for b in range(BANDS)) + "))"
     none = "cast(array() as array<bigint>)"
-    every = f"concat(if(size(s) <= {FEW_TO}, {orders}, {none}), if(size(s) >= {MANY_FROM} and size(s) <= {MANY_TO}, {some}, {none}), if(size(s) >= {MASSES_FROM}, {quarter}, {none}))"
-    return f"transform(array(sort_array({_shingles(line)})), s -> {every})[0]"
+    return f"concat(if(size({s}) <= {FEW_TO}, {orders}, {none}), if(size({s}) >= {MANY_FROM}, {ranges}, {none}))"
+
+
+def _verified(pairs: DataFrame, texts: DataFrame, threshold: float) -> DataFrame:
+    """(a, b, similarity): pairs of lines whose shingle sets are similar."""
+    both = pairs.join(texts.select(F.col("h").alias("a"), F.col("t").alias("_ta")), "a").join(texts.select(F.col("h").alias("b"), F.col("t").alias("_tb")), "b")
+    both = both.select("a", "b", F.expr(_shingles("_ta")).alias("_sa"), F.expr(_shingles("_tb")).alias("_sb"))
+    same = both.select("a", "b", F.size(F.array_intersect("_sa", "_sb")).alias("_i"), (F.size("_sa") + F.size("_sb")).alias("_n"))
+    return same.where(F.col("_i") >= threshold * (F.col("_n") - F.col("_i"))).select("a", "b", (F.col("_i") / (F.col("_n") - F.col("_i"))).alias("similarity"))
 
 
 def line_dedup(docs: DataFrame, *, threshold: float = 0.8, min_chars: int = 1, id_col: str = "doc_id", text_col: str = "text") -> LineDedup:
@@ -71,22 +79,20 @@ def line_dedup(docs: DataFrame, *, threshold: float = 0.8, min_chars: int = 1, i
     # regexp splitting on one plain character takes the fast path; the position is the index
     exploded = keyed.select("_rk", "_id", F.posexplode(F.split("_text", "\n")).alias("_pos", "_line"))
     real = exploded.where((F.length(F.trim("_line")) >= max(1, min_chars)))
-    lines = stored(real.select("_rk", "_id", "_pos", F.xxhash64("_line").alias("_lh"), F.expr(_bands("_line")).alias("_bands")), scratch_dir(spark))
+    cut = real.select("_rk", "_id", "_pos", F.xxhash64("_line").alias("_lh"), F.expr(_shingles("_line")).alias("_s"))
+    cut = cut.select("*", F.expr(_ordered("_s")).alias("_o"))
+    lines = stored(cut.select("_rk", "_id", "_pos", "_lh", F.expr(_bands("_s", "_o")).alias("_bands")), scratch_dir(spark))
     at = F.struct(F.col("_id").isNotNull().alias("n"), F.col("_id").alias("i"), F.col("_rk").alias("k"), F.col("_pos").alias("p"))
 
     in_band = lines.select(F.explode("_bands").alias("_b"), "_lh")
     order = Window.partitionBy("_b").orderBy("_lh")
     met = in_band.select("_lh", F.lag("_lh").over(order).alias("_prev"), F.first("_lh").over(order).alias("_first")).where("_prev <> _lh")
-    pairs = stored(met.select("_lh", F.explode(F.array_distinct(F.array("_prev", "_first"))).alias("_other")).distinct())
-    wanted = stored(pairs.select(F.col("_lh").alias("h")).union(pairs.select(F.col("_other").alias("h"))).distinct())
+    pairs = stored(met.select(F.col("_lh").alias("a"), F.explode(F.array_distinct(F.array("_prev", "_first"))).alias("b")).distinct())
+    wanted = stored(pairs.select(F.col("a").alias("h")).union(pairs.select(F.col("b").alias("h"))).distinct())
     n_wanted = wanted.count()
     again = real.select(F.xxhash64("_line").alias("h"), "_line")
-    texts = sized_join(again, wanted, "h", "left_semi", n_wanted).groupBy("h").agg(F.min("_line").alias("t"))
-    texts = stored(texts.select("h", F.expr(f"array_distinct({_shingles('t')})").alias("s")))
-    both = pairs.join(texts.select(F.col("h").alias("_lh"), F.col("s").alias("_sa")), "_lh").join(texts.select(F.col("h").alias("_other"), F.col("s").alias("_sb")), "_other")
-    may = F.least(F.size("_sa"), F.size("_sb")) >= threshold * F.greatest(F.size("_sa"), F.size("_sb"))
-    measured = both.where(may).select("_lh", "_other", F.size(F.array_intersect("_sa", "_sb")).alias("_i"), (F.size("_sa") + F.size("_sb")).alias("_n"))
-    links = stored(measured.where(F.col("_i") >= threshold * (F.col("_n") - F.col("_i"))).select(F.col("_lh").alias("a"), F.col("_other").alias("b"), (F.col("_i") / (F.col("_n") - F.col("_i"))).alias("similarity")))
+    texts = stored(sized_join(again, wanted, "h", "left_semi", n_wanted).groupBy("h").agg(F.min("_line").alias("t")))
+    links = stored(_verified(pairs, texts, threshold))
     comp = stored(components(links))
     n_comp = comp.count()
 
