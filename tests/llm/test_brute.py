@@ -119,10 +119,26 @@ def test_lines_with_a_wrong_letter(spark):
         rows += [(i, line), (i + 1, copy)]
     assert min(want) >= 0.8
     got = sorted(x["similarity"] for x in lines.line_dedup(spark.createDataFrame(rows, "doc_id long, text string")).links.collect())
-    # bands find a pair at 0.8 with probability 0.98
+    # bands find a pair at 0.8 with probability 0.99
     assert len(got) >= 0.96 * len(want) and all(min(abs(x - y) for y in want) < 1e-9 for x in got)
 
 
+def test_lines_among_strangers_with_the_same_wording(spark):
+    """Lines that share most of their words fill the same bands but are not similar; each one's copy is found."""
+    r = random.Random(8)
+    word = lambda: "".join(r.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(7))
+    common = [word() for _ in range(48)]
+    rows = []
+    for i in range(0, 1600, 2):
+        own = [word() for _ in range(12)]
+        line = " ".join(common + own)
+        rows += [(i, line), (i + 1, " ".join(common + own[:-1] + [word()]))]
+    assert jaccard(rows[0][1], rows[1][1]) >= 0.9 and jaccard(rows[0][1], rows[2][1]) < 0.8
+    out = {x["doc_id"]: x["_n_dropped"] for x in lines.line_dedup(spark.createDataFrame(rows, "doc_id long, text string")).documents.collect()}
+    assert sum(out[i] for i in range(0, 1600, 2)) == 0
+    assert sum(out[i] for i in range(1, 1600, 2)) == 800
+
+
 def test_tokens_equal_the_library():
     r = random.Random(3)
     alphabet = [*"ab1 \n\t!'stredlmv-.", "'s", "'re", "  ", "é", " ", "漢", "<|endoftext|>", "’", "ſ"]

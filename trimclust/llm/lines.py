@@ -1,12 +1,14 @@
 """Fuzzy line deduplication by MinHash, with DataFrame and SQL functions alone.
 
-A line's shingles are the five characters from every position on, in lower case. Every line gets six band
-keys: the three least of its distinct shingle hashes in six ranges of one order or, where there are few
-shingles, under six orders. Lines that meet in a band are paired with the first line of the band and
+A line's shingles are the five characters from every position on, in lower case. Every line gets twelve
+band keys: the five least of its distinct shingle hashes in twelve ranges of one order or, where there are
+few shingles, under twelve orders. Lines that meet in a band are paired with the first line of the band and
 with their predecessor in it, which is linear in the band's size; pairs are verified by the exact Jaccard
-similarity of their shingle sets, union-find joins verified pairs, and the earliest occurrence of each
-component stays. Equal lines count as one line from the start, so a line that a third of all documents
-share is one row with a count. Shingles are made anew for the pairs: kept, they would take more room than the text.
+similarity of their shingle sets, and union-find joins verified pairs. Then all pairs of a band that still
+lie in different components are compared, too, in parts of the band, so that no pair of a band is lost
+where many lines share wording. The earliest occurrence of each component stays. Equal lines count as one
+line from the start, so a line that a third of all documents share is one row with a count. Shingles are
+made anew for the pairs: kept, they would take more room than the text.
 
 An occurrence is earlier by document id (null first), then text hash, then position. Blank lines and
 lines of fewer than ``min_chars`` characters always stay. Documents that are equal in id and text are one
@@ -23,10 +25,12 @@ from pyspark.sql import functions as F
 from .common import row_key, scratch_dir, sized_join, stored
 from .components import components
 
-SHINGLE, BANDS, ROWS = 5, 6, 3
+SHINGLE, BANDS, ROWS = 5, 12, 5
 #: A line with this many shingles or fewer takes bands of six orders, one with more takes ranges of one.
 #: The two overlap, so lines that are similar but fall on both sides of a limit share a kind of band.
-FEW_TO, MANY_FROM = 32, 24
+FEW_TO, MANY_FROM = 40, 30
+#: Members of a band in a part, and longs of parity bits of a set.
+PART, PARITIES = 256, 8
 #: Ends of the ranges.
 ENDS = [-(1 << 63) + (b << 64) // BANDS for b in range(BANDS)] + [(1 << 63) - 1]
 
@@ -71,6 +75,31 @@ def _verified(pairs: DataFrame, texts: DataFrame, threshold: float) -> DataFrame
     return same.where(F.col("_i") >= threshold * (F.col("_n") - F.col("_i"))).select("a", "b", (F.col("_i") / (F.col("_n") - F.col("_i"))).alias("similarity"))
 
 
+def _between(met: DataFrame, comp: DataFrame, texts: DataFrame, threshold: float) -> DataFrame:
+    """(a, b): lines that share a band, lie in different components and may be similar.
+
+    Members of a band are dealt into parts, and each pair of parts is a task's work. The symmetric
+    difference of two sets is at least the number of bits in which their parities differ, so pairs whose
+    parities differ too much need not be verified.
+    """
+    group = F.coalesce("component", "_lh")
+    members = met.select("_b", "_lh").union(met.select("_b", F.col("_first").alias("_lh"))).distinct()
+    members = sized_join(members, comp.withColumnRenamed("node", "_lh"), "_lh", "left").select("_b", "_lh", group.alias("_c"))
+    bands = members.groupBy("_b").agg(F.count(F.lit(1)).alias("_n"), F.min("_c").alias("_lo"), F.max("_c").alias("_hi")).where("_lo <> _hi")
+    bands = stored(bands.select("_b", F.ceil(F.col("_n") / PART).cast("int").alias("_g")))
+    members = stored(sized_join(members, bands, "_b", "inner"))
+    lines = stored(members.select(F.col("_lh").alias("h")).distinct())
+    parity = [f"aggregate(filter(s, x -> (x & {PARITIES - 1}) = {i}), 0L, (a, x) -> a ^ shiftleft(1L, cast(shiftright(x, 8) & 63 as int)))" for i in range(PARITIES)]
+    sets = sized_join(texts, lines, "h", "left_semi").select(F.col("h").alias("_lh"), F.expr(_shingles("t")).alias("s"))
+    sets = stored(sets.select("_lh", F.size("s").alias("_m"), *(F.expr(x).alias(f"_p{i}") for i, x in enumerate(parity))))
+    own = members.withColumn("_i", F.expr("cast(pmod(_lh, _g) as int)")).select("*", F.explode(F.sequence(F.lit(0), F.col("_g") - 1)).alias("_j"))
+    own = own.select("_b", F.least("_i", "_j").alias("_u"), F.greatest("_i", "_j").alias("_v"), "_lh", "_c", "_i").join(sets, "_lh")
+    one, two = (own.select("_b", "_u", "_v", *(F.col(c).alias(c + x) for c in ("_lh", "_c", "_i", "_m", *(f"_p{i}" for i in range(PARITIES))))) for x in "ab")
+    apart = " + ".join(f"bit_count(_p{i}a ^ _p{i}b)" for i in range(PARITIES))
+    where = f"_lha < _lhb and _ca <> _cb and (_u = _v or _ia <> _ib) and least(_ma, _mb) >= {threshold!r}D * greatest(_ma, _mb) and {apart} <= {(1 - threshold) / (1 + threshold) + 1e-9!r}D * (_ma + _mb)"
+    return stored(one.hint("merge").join(two, ["_b", "_u", "_v"]).where(where).select(F.col("_lha").alias("a"), F.col("_lhb").alias("b")).distinct())
+
+
 def line_dedup(docs: DataFrame, *, threshold: float = 0.8, min_chars: int = 1, id_col: str = "doc_id", text_col: str = "text") -> LineDedup:
     """Keep one line of each component of lines with similarity of ``threshold`` or more."""
     spark = docs.sparkSession
@@ -86,7 +115,8 @@ def line_dedup(docs: DataFrame, *, threshold: float = 0.8, min_chars: int = 1, i
 
     in_band = lines.select(F.explode("_bands").alias("_b"), "_lh")
     order = Window.partitionBy("_b").orderBy("_lh")
-    met = in_band.select("_lh", F.lag("_lh").over(order).alias("_prev"), F.first("_lh").over(order).alias("_first")).where("_prev <> _lh")
+    met = in_band.select("_b", "_lh", F.lag("_lh").over(order).alias("_prev"), F.first("_lh").over(order).alias("_first"))
+    met = stored(met.where("_prev <> _lh"))
     pairs = stored(met.select(F.col("_lh").alias("a"), F.explode(F.array_distinct(F.array("_prev", "_first"))).alias("b")).distinct())
     wanted = stored(pairs.select(F.col("a").alias("h")).union(pairs.select(F.col("b").alias("h"))).distinct())
     n_wanted = wanted.count()
@@ -94,6 +124,10 @@ def line_dedup(docs: DataFrame, *, threshold: float = 0.8, min_chars: int = 1, i
     texts = stored(sized_join(again, wanted, "h", "left_semi", n_wanted).groupBy("h").agg(F.min("_line").alias("t")))
     links = stored(_verified(pairs, texts, threshold))
     comp = stored(components(links))
+    rest = stored(_verified(_between(met, comp, texts, threshold), texts, threshold))
+    if not rest.isEmpty():
+        links = links.union(rest)
+        comp = stored(components(links))
     n_comp = comp.count()
 
     seen = lines.groupBy("_lh").agg(F.min(at).alias("_at"), F.count(F.lit(1)).alias("_n"))
