@@ -135,6 +135,22 @@ def test_secrets(docs, empty):
     assert secrets.report(empty).count() == 0
 
 
+def test_secrets_behind_names_and_in_paths(spark):
+    rng = np.random.default_rng(11)
+    letters = np.array(list("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"))
+    upper = np.array(list("ABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789"))
+    rows, want = [], {}
+    for i in range(240):
+        # the digits at the end keep each token in its encoding
+        t = "".join(rng.choice(upper, 34)) + "089" if i % 3 == 2 else "".join(rng.choice(letters, 33)) + "aZ7"
+        x = ("AUTH_KEY=", "https://host.example/some/longer/path/of/folders/", "value ")[i % 3]
+        rows.append((i, f"see {x}{t} here"))
+        want[i] = f"random:{4 + len(x)}:{4 + len(x) + len(t)}"
+    got = {x["doc_id"]: x["spans"] for x in secrets.report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    for kind in (0, 1, 2):
+        assert sum(got[i] == want[i] for i in range(kind, 240, 3)) >= 60
+
+
 def test_secrets_find_random_tokens(spark):
     import random
 

@@ -1,7 +1,8 @@
 """Secret scans: fixed patterns, and a battery of randomness tests, with SQL functions alone.
 
 Base spans come from three patterns. Further candidates are runs of token characters whose encoding is
-inferred (decimal and hexadecimal digits, base32, lower-case alphanumeric, base64). Each candidate is put
+inferred (decimal and hexadecimal digits, base32, lower-case, upper-case and mixed alphanumeric, base64); a
+name and its equals sign are cut off, and segments between slashes are candidates, too. Each candidate is put
 to three tests against its alphabet: chi-squared uniformity, the number of runs above and below the
 alphabet's middle, and serial correlation of neighbouring characters. Under randomness each gives a normal
 score; the candidate's p-value comes from the sum of their squares.
@@ -32,7 +33,10 @@ HEX = r"[0-9a-f]{24,}"
 #: Fixed order of kinds at one start.
 KINDS = ("assign", "access", "hex", "random")
 
-CANDIDATE = r"[A-Za-z0-9+/_=-]{20,}"
+#: An equals sign only ends a token: what stands before one inside is a name. Segments are judged besides
+#: the whole, as a slash can be part of a token or part of a path.
+CANDIDATE = r"[A-Za-z0-9+/_-]{20,}=*"
+SEGMENT = r"[A-Za-z0-9+_-]{20,}=*"
 #: Encodings in the order they are tried: name, pattern, alphabet, least length.
 ENCODINGS = (
     ("decimal", "^[0-9]+$", "0123456789", 24),
@@ -40,6 +44,8 @@ ENCODINGS = (
     ("base32", "^[A-Z2-7]+=*$", "abcdefghijklmnopqrstuvwxyz234567", 32),
     ("alnum", "^[a-z0-9]*[0-9][a-z0-9]*$", "0123456789abcdefghijklmnopqrstuvwxyz", 28),
     ("base64", "^(?=.*[a-z])(?=.*[A-Z])(?=.*[0-9])[A-Za-z0-9+/_-]+=*$", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/", 20),
+    ("upper", "^[A-Z0-9]*[0-9][A-Z0-9]*$", "0123456789abcdefghijklmnopqrstuvwxyz", 28),
+    ("mixed", "^(?=.*[a-z])(?=.*[A-Z])[A-Za-z0-9]+$", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789", 28),
 )
 CELLS = 20
 
@@ -121,7 +127,8 @@ def scan(docs: DataFrame, *, fdr: float = 0.05, id_col: str = "doc_id", text_col
     rows = text_rows(docs, id_col, text_col)
     assign = _spans(ASSIGN, 0, f"length(regexp_extract(m[i], {_sql(ASSIGN)}, 2)) >= {ASSIGN_MIN}")
     base = f"array_sort(concat({assign}, {_spans(ACCESS, 1, 'true')}, {_spans(HEX, 2, 'true')}))"
-    found = _spans(CANDIDATE, 3, "true")
+    whole = _spans(CANDIDATE, 3, "true")
+    found = f"transform(array({whole}), w -> if(exists(w, c -> instr(substring(text, c.s + 1, c.e - c.s), '/') > 0), array_union(w, {_spans(SEGMENT, 3, 'true')}), w))[0]"
     judged = f"filter(transform({found}, c -> transform(array(substring(text, c.s + 1, c.e - c.s)), w -> transform(array({_judged()}), j -> struct(c.s as s, c.e as e, j.q as q, {_length_bin('j.n')} as l, j.p as p))[0])[0]), c -> c.q is not null)"
     seen = stored(rows.select("doc_id", F.expr(base).alias("base"), F.expr(judged).alias("judged")))
     cells = seen.select(F.explode("judged").alias("j")).groupBy(F.col("j.q").alias("q"), F.col("j.l").alias("l"), F.least(F.floor(F.col("j.p") * CELLS), F.lit(CELLS - 1)).cast("int").alias("c")).agg(F.count(F.lit(1)).alias("n"))
@@ -130,7 +137,9 @@ def scan(docs: DataFrame, *, fdr: float = 0.05, id_col: str = "doc_id", text_col
         histogram.setdefault((r["q"], r["l"]), [0] * CELLS)[max(0, r["c"])] += r["n"]
     limit = limits(histogram, fdr)
     passes = " or ".join(f"(c.q = {q} and c.l = {b} and c.p >= {t!r}D)" for (q, b), t in sorted(limit.items())) or "false"
-    extra = f"transform(filter(judged, c -> ({passes}) and not exists(base, b -> b.s < c.e and c.s < b.e)), c -> struct(c.s as s, c.e as e, 3 as k))"
+    passed = f"filter(judged, c -> ({passes}) and not exists(base, b -> b.s < c.e and c.s < b.e))"
+    # of a token and its segments the widest stays
+    extra = f"transform(array({passed}), l -> transform(filter(l, c -> not exists(l, d -> d.s <= c.s and c.e <= d.e and d.e - d.s > c.e - c.s)), c -> struct(c.s as s, c.e as e, 3 as k)))[0]"
     return seen.select("doc_id", "base", F.expr(f"array_sort(concat(base, {extra}))").alias("spans"))
 
 
