@@ -1,12 +1,13 @@
-"""Repeated passages by sparse suffix arrays.
+"""Repeated passages by minimisers of suffixes, counted by hash.
 
 Suffixes are kept only at minimisers: in each window of positions the word k-gram with the least hash.
 The content alone selects them, so two copies of a passage keep the same ones, and every frame of
-``passage`` words holds one. Kept suffixes are sorted by their first k words and neighbours that agree go
-on; from each of them the match is extended left and right, as the hashes of all frames that reach over
-the suffix, and frames equal to another's are repeats. Overlapping repeats of a document are joined into
-spans. Sorting, comparing and counting are joins and aggregates with partial sums: a passage that a third of
-all documents hold is counted before it is shuffled.
+``passage`` words holds one. Suffixes are not sorted and neighbours are not compared: a count by hash of
+their first k words takes the place of both, and shows which agree with another. Matches are not extended
+word by word either: instead every frame of ``passage`` words that reaches over such a suffix is hashed
+and counted, and frames equal to another's are repeats. Overlapping repeats of a document are joined into
+spans. Counts are aggregates with partial sums: a passage that a third of all documents hold is counted
+before it is shuffled.
 
 Words are runs between white space, letters A to Z count as lower case. Nulls: a null text is an empty
 text; a null id keeps its spans. Texts shorter than a passage have none. Rows that are equal in id and
