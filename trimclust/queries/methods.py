@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -22,7 +24,7 @@ from ..operators.seeding import d2_seed, oversampled_seed
 from ..operators.sketch import build_sketch
 from ..plans import compare, theory
 from ..plans.model import fit
-from ..sources.fixtures import emb_q, emb_small, events_points, orders_points, supp_open, table
+from ..sources.fixtures import emb_q, emb_small, events_points, line_q, orders_points, supp_open, table
 from ..sources.workloads import inject_noise, mixture, mixture_truth, rare_classes
 from .common import CENTRES, LARGE, SMALL, K, Z, nearest_sql, query, small_with_centres, sqd
 from .primitives import assigned, centres
@@ -452,40 +454,70 @@ def _measures(df):
     return df.select("workload", "method", "k", "z", "trial", "n_discarded", "cost", "precision", "recall")
 
 
+#: The printed grid.
+KS, ZS, TRIALS = (10, 20), (25, 50, 100), 10
+
+
+def _with_averages(parts):
+    """All trials of the runs, and their averages as rows without a trial."""
+    every = _measures(reduce(DataFrame.unionAll, parts))
+    means = every.groupBy("workload", "method", "k", "z").agg(*(F.avg(c).alias(c) for c in ("n_discarded", "cost", "precision", "recall")))
+    return every.unionByName(means.withColumn("trial", F.lit(None).cast("int")))
+
+
+def _noisy(points, workload, seed=0):
+    parts = []
+    for z in ZS:
+        x, truth = inject_noise(points, z, seed=seed)
+        parts += [compare.run(x, truth, k, z, workload=workload, trials=TRIALS, max_discards=z) for k in KS]
+    return _with_averages(parts)
+
+
 @query()
 def compare_mixture(spark, sf_dir):
-    x, c = mixture(table(spark, sf_dir, "events"), "event_id", 1000, 10, 15, 25)
-    return _measures(compare.run(x, mixture_truth(x, c, 25), 10, 25, workload="mixture"))
+    parts = []
+    # events have the 10,000 rows from sf0.01 on
+    for d in (2, 15):
+        for k in KS:
+            for z in ZS:
+                x, c = mixture(table(spark, sf_dir, "events"), "event_id", 10_000, k, d, z)
+                parts.append(compare.run(x, mixture_truth(x, c, z), k, z, workload=f"mixture_d{d}", trials=TRIALS))
+    return _with_averages(parts)
 
 
 @query()
 def compare_noise(spark, sf_dir):
-    x, truth = inject_noise(emb_q(spark, sf_dir).select("point_id", "features", "weight"), 25)
-    return _measures(compare.run(x, truth, 10, 25, workload="noise", max_discards=25))
+    return _noisy(emb_q(spark, sf_dir).select("point_id", "features", "weight"), "noise")
 
 
 @query()
 def compare_noise_orders(spark, sf_dir):
-    x, truth = inject_noise(orders_points(spark, sf_dir), 25, seed=1)
-    return _measures(compare.run(x, truth, 10, 25, workload="noise_orders", max_discards=25))
+    return _noisy(orders_points(spark, sf_dir), "noise_orders", seed=1)
 
 
 @query()
 def compare_noise_events(spark, sf_dir):
-    x, truth = inject_noise(events_points(spark, sf_dir), 25, seed=2)
-    return _measures(compare.run(x, truth, 10, 25, workload="noise_events", max_discards=25))
+    return _noisy(events_points(spark, sf_dir), "noise_events", seed=2)
+
+
+@query()
+def compare_noise_lineitem(spark, sf_dir):
+    return _noisy(line_q(spark, sf_dir), "noise_lineitem", seed=3)
 
 
 @query()
 def compare_rare(spark, sf_dir):
     x, truth = rare_classes(emb_q(spark, sf_dir), [0, 1, 2, 3], {8: 9, 9: 8})
-    return _measures(compare.run(x, truth, 5, 17, workload="rare", max_discards=17))
+    return _with_averages([compare.run(x, truth, k, 17, workload="rare", trials=TRIALS, max_discards=17) for k in (5, 10, 15)])
 
 
 @query()
 def compare_lof(spark, sf_dir):
-    x, c = mixture(table(spark, sf_dir, "events"), "event_id", 500, 10, 2, 25)
-    return _measures(compare.run(x, mixture_truth(x, c, 25), 10, 25, workload="lof", methods=("lof",)))
+    parts = []
+    for z in ZS:
+        x, c = mixture(table(spark, sf_dir, "events"), "event_id", 1000, 20, 2, z)
+        parts.append(compare.run(x, mixture_truth(x, c, z), 20, z, workload="lof", trials=TRIALS, methods=("lof",)))
+    return _with_averages(parts)
 
 
 @query()
