@@ -2,13 +2,16 @@
 
 A line's shingles are the five characters from every position on, in lower case. Every line gets twelve
 band keys: the five least of its distinct shingle hashes in twelve ranges of one order or, where there are
-few shingles, under twelve orders. Lines that meet in a band are paired with the first line of the band and
-with their predecessor in it, which is linear in the band's size; pairs are verified by the exact Jaccard
+few shingles, under twelve orders. Lines that meet in a band are first paired with one line of the band (the
+one of the least hash), which is linear in the band's size. Pairs are verified by the exact Jaccard
 similarity of their shingle sets, and union-find joins verified pairs. Then all pairs of a band that still
 lie in different components are compared, too, in parts of the band, so that no pair of a band is lost
-where many lines share wording. The earliest occurrence of each component stays. Equal lines count as one
-line from the start, so a line that a third of all documents share is one row with a count. Shingles are
-made anew for the pairs: kept, they would take more room than the text.
+where many lines share wording. The earliest occurrence of each component stays.
+
+Before a pair of long lines is verified, its similarity is estimated from the sixty values of the bands,
+kept as parity bits in four longs: at a similarity of 0.8 some 13 of the values differ, with a deviation of
+5, and pairs with more than LIMIT differing bits aren't verified. What MinHash loses, and this with it, is
+measured by tests/llm/test_brute.py.
 
 An occurrence is earlier by document id (null first), then text hash, then position. Blank lines and
 lines of fewer than ``min_chars`` characters always stay. Documents that are equal in id and text are one
@@ -19,20 +22,26 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import row_key, scratch_dir, sized_join, stored
 from .components import components
 
 SHINGLE, BANDS, ROWS = 5, 12, 5
-#: A line with this many shingles or fewer takes bands of six orders, one with more takes ranges of one.
+#: A line with this many shingles or fewer takes bands of twelve orders, one with more takes ranges of one.
 #: The two overlap, so lines that are similar but fall on both sides of a limit share a kind of band.
 FEW_TO, MANY_FROM = 40, 30
-#: Members of a band in a part, and longs of parity bits of a set.
-PART, PARITIES = 256, 8
+#: Shingles from which a line has parity bits; differing bits up to which a pair is verified.
+PARITY_FROM, LIMIT = 120, 30
+PARITIES = ("_x0", "_x1", "_x2", "_x3")
+#: Members of a band in a part.
+PART = 256
 #: Ends of the ranges.
 ENDS = [-(1 << 63) + (b << 64) // BANDS for b in range(BANDS)] + [(1 << 63) - 1]
+#: A column that keeps a projection out of whole-stage code. There its columns would be one method, too long
+#: for the JIT compiler, and run ten times as long as the functions that Spark cuts other projections into.
+APART = "transform(array({0}), x -> x)[0] as {0}"
 
 
 @dataclass
@@ -51,20 +60,27 @@ def _shingles(line: str) -> str:
     return f"array_distinct(transform(array(encode(lower({line}), 'UTF-16BE')), b -> {every})[0])"
 
 
-def _ordered(s: str) -> str:
-    """SQL of the shingle hashes in order, between the ends of the ranges."""
-    ends = ", ".join(f"cast({x}BD as bigint)" for x in ENDS)
-    return f"sort_array(concat({s}, array({ends})))"
-
-
-def _bands(s: str, o: str) -> str:
-    """SQL of the band keys of a line, an array of longs, from its shingles and those in order."""
-    orders = f"transform(sequence(1, {BANDS}), b -> xxhash64(slice(sort_array(transform({s}, x -> xxhash64(x, b))), 1, {ROWS}), b))"
-    at = [f"cast(array_position({o}, cast({x}BD as bigint)) as int)" for x in ENDS]
+def _signed(lines: DataFrame, line: str) -> DataFrame:
+    """``lines`` with _bands (band keys, longs) and the parity bits of their values (null for short lines)."""
+    keep = [f"`{c}`" for c in lines.columns if c not in ("_lh", line)]
+    ends = [f"cast({x}BD as bigint)" for x in ENDS]
+    cut = lines.selectExpr(*keep, "_lh", f"{_shingles(line)} as _s")
+    cut = cut.selectExpr(*keep, "_lh", "_s", f"sort_array(concat(_s, array({', '.join(ends)}))) as _o")
+    cut = cut.selectExpr(*keep, APART.format("_lh"), "_s", "_o", *(f"cast(array_position(_o, {x}) as int) as _p{i}" for i, x in enumerate(ends)))
+    at = [[f"get(_o, _p{b} + {r})" for r in range(ROWS)] for b in range(BANDS)]
     # ranges that hold one shingle or none say too little
-    ranges = "array_compact(array(" + ", ".join(f"if({at[b + 1]} - {at[b]} < 3, null, xxhash64(slice({o}, {at[b]} + 1, {ROWS}), {-1 - b}))" for b in range(BANDS)) + "))"
+    ranges = "array_compact(array(" + ", ".join(f"if(_p{b + 1} - _p{b} < 3, null, xxhash64({', '.join(at[b])}, {-1 - b}))" for b in range(BANDS)) + "))"
+    orders = f"transform(sequence(1, {BANDS}), b -> xxhash64(slice(sort_array(transform(_s, x -> xxhash64(x, b))), 1, {ROWS}), b))"
     none = "cast(array() as array<bigint>)"
-    return f"concat(if(size({s}) <= {FEW_TO}, {orders}, {none}), if(size({s}) >= {MANY_FROM}, {ranges}, {none}))"
+    bands = f"concat(if(size(_s) <= {FEW_TO}, {orders}, {none}), if(size(_s) >= {MANY_FROM}, {ranges}, {none})) as _bands"
+    step = BANDS // len(PARITIES)
+    bits = [" ^ ".join(f"shiftleft(1L, cast({v} & 63 as int))" for b in at[i * step : (i + 1) * step] for v in b) for i in range(len(PARITIES))]
+    return cut.selectExpr(*keep, APART.format("_lh"), bands, *(f"if(size(_s) >= {PARITY_FROM}, {x}, null) as {p}" for p, x in zip(PARITIES, bits, strict=True)))
+
+
+def _near(a: str, b: str) -> str:
+    """SQL: whether the parity bits of two lines leave a similarity of the threshold possible."""
+    return "coalesce(" + " + ".join(f"bit_count({p}{a} ^ {p}{b})" for p in PARITIES) + f" <= {LIMIT}, true)"
 
 
 def _verified(pairs: DataFrame, texts: DataFrame, threshold: float) -> DataFrame:
@@ -75,29 +91,18 @@ def _verified(pairs: DataFrame, texts: DataFrame, threshold: float) -> DataFrame
     return same.where(F.col("_i") >= threshold * (F.col("_n") - F.col("_i"))).select("a", "b", (F.col("_i") / (F.col("_n") - F.col("_i"))).alias("similarity"))
 
 
-def _between(met: DataFrame, comp: DataFrame, texts: DataFrame, threshold: float) -> DataFrame:
-    """(a, b): lines that share a band, lie in different components and may be similar.
-
-    Members of a band are dealt into parts, and each pair of parts is a task's work. The symmetric
-    difference of two sets is at least the number of bits in which their parities differ, so pairs whose
-    parities differ too much need not be verified.
-    """
-    group = F.coalesce("component", "_lh")
-    members = met.select("_b", "_lh").union(met.select("_b", F.col("_first").alias("_lh"))).distinct()
-    members = sized_join(members, comp.withColumnRenamed("node", "_lh"), "_lh", "left").select("_b", "_lh", group.alias("_c"))
+def _between(met: DataFrame, comp: DataFrame, marks: DataFrame) -> DataFrame:
+    """(a, b): lines that share a band, lie in different components and may be similar. Members of a band
+    are dealt into parts, and each pair of parts is a task's work."""
+    members = sized_join(met.select("_b", "_lh"), comp.withColumnRenamed("node", "_lh"), "_lh", "left").select("_b", "_lh", F.coalesce("component", "_lh").alias("_c"))
     bands = members.groupBy("_b").agg(F.count(F.lit(1)).alias("_n"), F.min("_c").alias("_lo"), F.max("_c").alias("_hi")).where("_lo <> _hi")
     bands = stored(bands.select("_b", F.ceil(F.col("_n") / PART).cast("int").alias("_g")))
-    members = stored(sized_join(members, bands, "_b", "inner"))
-    lines = stored(members.select(F.col("_lh").alias("h")).distinct())
-    parity = [f"aggregate(filter(s, x -> (x & {PARITIES - 1}) = {i}), 0L, (a, x) -> a ^ shiftleft(1L, cast(shiftright(x, 8) & 63 as int)))" for i in range(PARITIES)]
-    sets = sized_join(texts, lines, "h", "left_semi").select(F.col("h").alias("_lh"), F.expr(_shingles("t")).alias("s"))
-    sets = stored(sets.select("_lh", F.size("s").alias("_m"), *(F.expr(x).alias(f"_p{i}") for i, x in enumerate(parity))))
-    own = members.withColumn("_i", F.expr("cast(pmod(_lh, _g) as int)")).select("*", F.explode(F.sequence(F.lit(0), F.col("_g") - 1)).alias("_j"))
-    own = own.select("_b", F.least("_i", "_j").alias("_u"), F.greatest("_i", "_j").alias("_v"), "_lh", "_c", "_i").join(sets, "_lh")
-    one, two = (own.select("_b", "_u", "_v", *(F.col(c).alias(c + x) for c in ("_lh", "_c", "_i", "_m", *(f"_p{i}" for i in range(PARITIES))))) for x in "ab")
-    apart = " + ".join(f"bit_count(_p{i}a ^ _p{i}b)" for i in range(PARITIES))
-    where = f"_lha < _lhb and _ca <> _cb and (_u = _v or _ia <> _ib) and least(_ma, _mb) >= {threshold!r}D * greatest(_ma, _mb) and {apart} <= {(1 - threshold) / (1 + threshold) + 1e-9!r}D * (_ma + _mb)"
-    return stored(one.hint("merge").join(two, ["_b", "_u", "_v"]).where(where).select(F.col("_lha").alias("a"), F.col("_lhb").alias("b")).distinct())
+    own = sized_join(members, bands, "_b", "inner").withColumn("_i", F.expr("cast(pmod(_lh, _g) as int)")).select("*", F.explode(F.sequence(F.lit(0), F.col("_g") - 1)).alias("_j"))
+    own = own.select("_b", F.least("_i", "_j").alias("_u"), F.greatest("_i", "_j").alias("_v"), "_lh", "_c", "_i")
+    own = sized_join(own, marks, "_lh", "inner")
+    one, two = (own.select("_b", "_u", "_v", *(F.col(c).alias(c + x) for c in ("_lh", "_c", "_i", *PARITIES))) for x in "ab")
+    where = f"_lha < _lhb and _ca <> _cb and (_u = _v or _ia <> _ib) and {_near('a', 'b')}"
+    return one.hint("merge").join(two, ["_b", "_u", "_v"]).where(where).select(F.col("_lha").alias("a"), F.col("_lhb").alias("b")).distinct()
 
 
 def line_dedup(docs: DataFrame, *, threshold: float = 0.8, min_chars: int = 1, id_col: str = "doc_id", text_col: str = "text") -> LineDedup:
@@ -107,38 +112,46 @@ def line_dedup(docs: DataFrame, *, threshold: float = 0.8, min_chars: int = 1, i
     keyed = docs.select(F.struct(*docs.columns).alias("_row"), row_key(id_col, text_col).alias("_rk"), F.col(id_col).cast("long").alias("_id"), F.col(text_col).alias("_text"))
     # regexp splitting on one plain character takes the fast path; the position is the index
     exploded = keyed.select("_rk", "_id", F.posexplode(F.split("_text", "\n")).alias("_pos", "_line"))
-    real = exploded.where((F.length(F.trim("_line")) >= max(1, min_chars)))
-    cut = real.select("_rk", "_id", "_pos", F.xxhash64("_line").alias("_lh"), F.expr(_shingles("_line")).alias("_s"))
-    cut = cut.select("*", F.expr(_ordered("_s")).alias("_o"))
-    lines = stored(cut.select("_rk", "_id", "_pos", "_lh", F.expr(_bands("_s", "_o")).alias("_bands")), scratch_dir(spark))
+    real = exploded.where((F.length(F.trim("_line")) >= max(1, min_chars))).withColumn("_lh", F.xxhash64("_line"))
+    lines = stored(_signed(real, "_line"), scratch_dir(spark))
     at = F.struct(F.col("_id").isNotNull().alias("n"), F.col("_id").alias("i"), F.col("_rk").alias("k"), F.col("_pos").alias("p"))
 
-    in_band = lines.select(F.explode("_bands").alias("_b"), "_lh")
-    order = Window.partitionBy("_b").orderBy("_lh")
-    met = in_band.select("_b", "_lh", F.lag("_lh").over(order).alias("_prev"), F.first("_lh").over(order).alias("_first"))
-    met = stored(met.where("_prev <> _lh"))
-    pairs = stored(met.select(F.col("_lh").alias("a"), F.explode(F.array_distinct(F.array("_prev", "_first"))).alias("b")).distinct())
-    wanted = stored(pairs.select(F.col("a").alias("h")).union(pairs.select(F.col("b").alias("h"))).distinct())
+    # bands are dealt once; those with two lines or more are found and their members taken where they lie
+    in_band = lines.select(F.explode("_bands").alias("_b"), "_lh").repartition("_b")
+    least = in_band.groupBy("_b").agg(F.min("_lh").alias("_least"), F.max("_lh").alias("_most")).where("_least <> _most")
+    met = stored(in_band.join(least.select("_b", "_least").hint("shuffle_hash"), "_b").select("_b", "_lh", "_least").distinct())
+    wanted = stored(met.select(F.col("_lh").alias("h")).distinct())
     n_wanted = wanted.count()
-    again = real.select(F.xxhash64("_line").alias("h"), "_line")
+    marks = sized_join(lines.select("_lh", *PARITIES), wanted.withColumnRenamed("h", "_lh"), "_lh", "left_semi", n_wanted)
+    marks = stored(marks.groupBy("_lh").agg(*(F.min(p).alias(p) for p in PARITIES)))
+    one, two = (marks.select(F.col("_lh").alias(x), *(F.col(p).alias(p + x) for p in PARITIES)) for x in "ab")
+    pairs = met.where("_lh <> _least").select(F.col("_lh").alias("a"), F.col("_least").alias("b")).distinct()
+    pairs = sized_join(sized_join(pairs, one, "a", "inner", n_wanted), two, "b", "inner", n_wanted).where(_near("a", "b")).select("a", "b")
+    again = real.select(F.col("_lh").alias("h"), "_line")
     texts = stored(sized_join(again, wanted, "h", "left_semi", n_wanted).groupBy("h").agg(F.min("_line").alias("t")))
     links = stored(_verified(pairs, texts, threshold))
     comp = stored(components(links))
-    rest = stored(_verified(_between(met, comp, texts, threshold), texts, threshold))
+    rest = stored(_verified(_between(met, comp, marks), texts, threshold))
     if not rest.isEmpty():
         links = links.union(rest)
         comp = stored(components(links))
     n_comp = comp.count()
 
-    seen = lines.groupBy("_lh").agg(F.min(at).alias("_at"), F.count(F.lit(1)).alias("_n"))
-    seen = stored(sized_join(seen, comp.withColumnRenamed("node", "_lh"), "_lh", "left", n_comp).where("_n > 1 or component is not null"))
+    # lines that occur twice or lie in a component; places are compared among their occurrences alone
+    nodes = comp.select(F.col("node").alias("_lh"))
+    twice = lines.groupBy("_lh").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1").select("_lh")
+    asked = stored(twice.union(nodes).distinct())
+    n_asked = asked.count()
+    placed = stored(sized_join(lines.select("_rk", "_id", "_pos", "_lh"), asked, "_lh", "left_semi", n_asked))
+    seen = placed.groupBy("_lh").agg(F.min(at).alias("_at"))
+    seen = stored(sized_join(seen, comp.withColumnRenamed("node", "_lh"), "_lh", "left", n_comp))
     keep = seen.where("component is not null").groupBy("component").agg(F.min("_at").alias("_keep"))
     affected = sized_join(seen, keep, "component", "left", n_comp).select("_lh", F.coalesce("_keep", "_at").alias("_keep"))
-    hit = sized_join(lines.select("_rk", "_id", "_pos", "_lh"), affected, "_lh", "inner", seen.count())
+    hit = sized_join(placed, affected, "_lh", "inner", n_asked)
     dropped = hit.where(at != F.col("_keep")).groupBy("_rk").agg(F.collect_set("_pos").alias("_drop"))
     dropped = stored(dropped)
     left = sized_join(keyed, dropped, "_rk", "left", dropped.count())
-    stays = F.expr("array_join(filter(split(_text, '\\n'), (x, i) -> not array_contains(_drop, i)), '\\n')")
+    stays = F.expr("transform(array(split(_text, '\\n')), l -> array_join(transform(array_except(sequence(0, size(l) - 1), _drop), i -> l[i]), '\\n'))[0]")
     text = F.when(F.col("_drop").isNull(), F.col("_text")).otherwise(stays)
     n_lines = F.when(F.col("_text").isNull(), 0).otherwise(F.size(F.split("_text", "\n")))
     own = [text.alias(c) if c == text_col else F.col(f"_row.`{c}`").alias(c) for c in docs.columns if c not in ("_n_lines", "_n_dropped")]
