@@ -35,8 +35,8 @@ FEW_TO, MANY_FROM = 40, 30
 #: Shingles from which a line has parity bits; differing bits up to which a pair is verified.
 PARITY_FROM, LIMIT = 120, 30
 PARITIES = ("_x0", "_x1", "_x2", "_x3")
-#: Members of a band in a part.
-PART = 256
+#: Members of a band in a part; occurrences beyond which a line is made one row before bands are dealt.
+PART, OFTEN = 256, 64
 #: Ends of the ranges.
 ENDS = [-(1 << 63) + (b << 64) // BANDS for b in range(BANDS)] + [(1 << 63) - 1]
 #: A column that keeps a projection out of whole-stage code. There its columns would be one method, too long
@@ -116,8 +116,16 @@ def line_dedup(docs: DataFrame, *, threshold: float = 0.8, min_chars: int = 1, i
     lines = stored(_signed(real, "_line"), scratch_dir(spark))
     at = F.struct(F.col("_id").isNotNull().alias("n"), F.col("_id").alias("i"), F.col("_rk").alias("k"), F.col("_pos").alias("p"))
 
+    # a line that occurs very often is one row from here on, the others are few in each band
+    twice = stored(lines.groupBy("_lh").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1"))
+    often = stored(twice.where(F.col("_n") > OFTEN).select("_lh"))
+    n_often = often.count()
+    banded = lines.select("_lh", "_bands")
+    if n_often:
+        hot = sized_join(banded, often, "_lh", "left_semi", n_often).groupBy("_lh").agg(F.first("_bands").alias("_bands"))
+        banded = sized_join(banded, often, "_lh", "left_anti", n_often).union(hot)
     # bands are dealt once; those with two lines or more are found and their members taken where they lie
-    in_band = lines.select(F.explode("_bands").alias("_b"), "_lh").repartition("_b")
+    in_band = banded.select(F.explode("_bands").alias("_b"), "_lh").repartition("_b")
     least = in_band.groupBy("_b").agg(F.min("_lh").alias("_least"), F.max("_lh").alias("_most")).where("_least <> _most")
     met = stored(in_band.join(least.select("_b", "_least").hint("shuffle_hash"), "_b").select("_b", "_lh", "_least").distinct())
     wanted = stored(met.select(F.col("_lh").alias("h")).distinct())
@@ -139,8 +147,7 @@ def line_dedup(docs: DataFrame, *, threshold: float = 0.8, min_chars: int = 1, i
 
     # lines that occur twice or lie in a component; places are compared among their occurrences alone
     nodes = comp.select(F.col("node").alias("_lh"))
-    twice = lines.groupBy("_lh").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1").select("_lh")
-    asked = stored(twice.union(nodes).distinct())
+    asked = stored(twice.select("_lh").union(nodes).distinct())
     n_asked = asked.count()
     placed = stored(sized_join(lines.select("_rk", "_id", "_pos", "_lh"), asked, "_lh", "left_semi", n_asked))
     seen = placed.groupBy("_lh").agg(F.min(at).alias("_at"))
