@@ -10,7 +10,7 @@ from trimclust import _tokenizer_assets
 import pytest
 from tokenizers import Tokenizer
 
-from trimclust.llm import lines, ngram_join, queries, quality, suffixes
+from trimclust.llm import balltree, lines, ngram_join, queries, quality, suffixes
 from trimclust.llm.components import components
 from trimclust.llm.tokens import encode_column
 
@@ -142,9 +142,8 @@ def test_lines_among_strangers_with_the_same_wording(spark):
 def test_tokens_equal_the_library():
     r = random.Random(3)
     alphabet = [*"ab1 \n\t!'stredlmv-.", "'s", "'re", "  ", "é", " ", "漢", "<|endoftext|>", "’", "ſ"]
-    texts = ["".join(r.choice(alphabet) for _ in range(r.randrange(0, 20))) for _ in range(4000)] + ["", "x" * 5000, " " * 300, "'s" * 40]
+    texts = ["".join(r.choice(alphabet) for _ in range(r.randrange(0, 20))) for _ in range(4000)] + ["", "x" * 5000, " " * 300, "'s" * 40, "hello <|endoftext|> world", "<|endoftext", "|>", "<|endoftext|><|endoftext|>"]
     tk = Tokenizer.from_file(PATH)
-    tk.encode_special_tokens = True
     import pyarrow as pa
 
     got = [ids[a:b].tolist() for _, _, ids, at in encode_column(pa.array(texts), PATH) for a, b in zip(at[:-1], at[1:], strict=True)]
@@ -190,6 +189,51 @@ def test_quality_on_held_out_labels(spark, sf):
     assert quality.MAX_TRAIN == 20_000
 
 
+def test_pooling_and_network_by_hand():
+    """Pooled features are means of word vectors; the forward pass is the two layers written out."""
+    import pyarrow as pa
+
+    r = np.random.default_rng(4)
+    vectors = r.normal(size=(quality.ROWS, quality.DIM)).astype(np.float32)
+    texts = ["one two, Two three", "", None, "four"]
+    x = quality.pooled(pa.array(texts), vectors)
+    for i, t in enumerate(texts):
+        parts = re.findall(r"[A-Za-z0-9]+|[^A-Za-z0-9\s]+", t or "")
+        rows = [int(quality.word_rows(np.frombuffer(p.encode(), np.uint8), np.array([0, len(p)]))[0][0]) for p in parts]
+        mean = vectors[rows].mean(axis=0) if rows else np.zeros(quality.DIM)
+        assert np.allclose(x[i], [*mean, np.sqrt((mean**2).sum()), float(bool(rows))], atol=1e-5)
+    net = quality.train(x.repeat(20, 0).astype(float), np.tile([0.0, 1.0, 1.0, 0.0], 20), epochs=3)
+    z = (x - net.shift) * net.scale
+    logit = [sum(net.w2[h] * np.tanh(sum(v[d] * net.w1[d, h] for d in range(len(v))) + net.b1[h]) for h in range(len(net.w2))) + net.b2 for v in z]
+    assert np.allclose(net.probability(x), 1 / (1 + np.exp(-np.array(logit) / net.temperature)))
+
+
+def test_recall_of_lines_at_the_threshold(spark):
+    """Pairs of long lines around a similarity of 0.8, one letter changed here and there: of those at 0.8 or
+    more 95 in 100 at least are linked, of the others none."""
+    r = random.Random(11)
+    word = lambda: "".join(r.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(r.randint(2, 9)))
+    rows, want = [], {}
+    for i in range(0, 600, 2):
+        line = " ".join(word() for _ in range(r.choice((8, 15, 40, 90))))
+        copy = list(line)
+        for at in r.sample(range(len(line)), max(1, len(line) // r.randint(40, 60))):
+            copy[at] = "#"
+        rows += [(i, line), (i + 1, "".join(copy))]
+        want[i] = jaccard(line, rows[-1][1])
+    out = {x["doc_id"]: x["_n_dropped"] for x in lines.line_dedup(spark.createDataFrame(rows, "doc_id long, text string")).documents.collect()}
+    near = [i for i, j in want.items() if j >= 0.8]
+    assert len(near) > 80 and sum(out[i + 1] for i in near) >= 0.95 * len(near)
+    assert not any(out[i + 1] for i, j in want.items() if j < 0.8)
+
+
+def test_equal_ids_are_queries_each(spark):
+    rows = [(0, [1.0, 0.0]), (0, [0.0, 1.0]), (0, [0.0, 1.0]), (1, [1.0, 0.5]), (2, [0.2, 1.0]), (3, None), (3, [0.5, 0.5])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = sorted(tuple(r) for r in balltree.top_k(df, df.where("vec_id = 0"), k=2).collect())
+    assert got == sorted([(0, 1, 1, 65536), (0, 2, 3, 32768), (0, 1, 2, 65536), (0, 2, 1, 32768)])
+
+
 @pytest.mark.parametrize("name", sorted(queries.oracle_sql()))
 def test_sql(spark, sf, name):
     con = duckdb.connect()
@@ -204,7 +248,6 @@ def test_sql(spark, sf, name):
 def test_token_file_and_packing(spark, sf):
     texts = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
     tk = Tokenizer.from_file(PATH)
-    tk.encode_special_tokens = True
     ids = {i: np.array(e.ids, "<u4") for i, e in zip(texts, tk.encode_batch_fast(list(texts.values()), add_special_tokens=False), strict=True)}
     start, want = 0, {}
     for i in sorted(ids):

@@ -9,7 +9,8 @@ score so far. Bounds at the k-th score itself are still opened, since ties go to
 
 Scores are integers: components become floor(scale * x) first. Vectors that are null or hold a null or
 non-finite component take no part; vectors of different lengths don't meet. A query doesn't meet rows of
-its own id. Rows repeated with equal ids are candidates each. An empty table gives no rows.
+its own id. Rows repeated with equal ids are candidates each; query rows equal in id and vector are one
+query, those of one id with different vectors are answered each. An empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -26,7 +27,7 @@ from .common import ship_code, stored
 from .textvec import lean
 
 SHARD_ROWS, LEAF_ROWS, BLOCK_QUERIES = 8192, 256, 8192
-_FOUND = "query_id long, vec_id long, score long"
+_FOUND = "query_key long, query_id long, vec_id long, score long"
 
 
 def build_tree(x: np.ndarray, leaf: int = LEAF_ROWS) -> dict[str, np.ndarray]:
@@ -150,7 +151,7 @@ def _floor(v):
     return F.when(F.abs(v) < 2.0**53, F.floor(F.when(F.abs(v) < 2.0**53, v).otherwise(0.0)).cast("double")).otherwise(v)
 
 
-def _answer(ids: np.ndarray, q: np.ndarray, k: int, floor: np.ndarray, leaves: int | None):
+def _answer(keys: np.ndarray, ids: np.ndarray, q: np.ndarray, k: int, floor: np.ndarray, leaves: int | None):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         best = Best(ids, k, floor)
         for batch in batches:
@@ -158,9 +159,9 @@ def _answer(ids: np.ndarray, q: np.ndarray, k: int, floor: np.ndarray, leaves: i
                 if dim == q.shape[1]:
                     got = pickle.loads(shard.as_buffer())
                     search_tree(got["tree"], got["ids"], got["x"], best, q, leaves)
-        rows = [(int(i), v, s) for i, r in zip(ids, best.rows, strict=True) for s, v in r]
-        cols = list(zip(*rows, strict=True)) if rows else [(), (), ()]
-        yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], ["query_id", "vec_id", "score"])
+        rows = [(int(key), int(i), v, s) for key, i, r in zip(keys, ids, best.rows, strict=True) for s, v in r]
+        cols = list(zip(*rows, strict=True)) if rows else [()] * 4
+        yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], ["query_key", "query_id", "vec_id", "score"])
 
     return run
 
@@ -170,27 +171,27 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = 5, *, scale: int = 25
     spark = vectors.sparkSession
     ship_code(spark)
     shards = stored(quantised(vectors, scale, id_col, vector_col).mapInArrow(lean(_shards), "dim int, n long, shard binary"))
-    asked = stored(quantised(queries, scale, id_col, vector_col).dropDuplicates().withColumn("dim", F.size("items")))
+    asked = stored(quantised(queries, scale, id_col, vector_col).dropDuplicates().select("*", F.size("items").alias("dim"), F.xxhash64("vec_id", "items").alias("query_key")))
     out = None
     for dim, n in sorted((r["dim"], r["count"]) for r in asked.groupBy("dim").count().collect()):
         parts = -(-n // block)
         for p in range(parts):
-            mine = asked.where((F.col("dim") == dim) & (F.pmod(F.xxhash64("vec_id", "items"), F.lit(parts)) == p)).toArrow()
+            mine = asked.where((F.col("dim") == dim) & (F.pmod("query_key", F.lit(parts)) == p)).toArrow()
             if mine.num_rows:
                 ids = mine["vec_id"].to_numpy()
                 q = np.array(mine["items"].to_pylist(), float).reshape(len(ids), dim)
-                found = _block(shards.where(F.col("dim") == dim), ids, q, k)
+                found = _block(shards.where(F.col("dim") == dim), mine["query_key"].to_numpy(), ids, q, k)
                 out = found if out is None else out.union(found)
     if out is None:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")
     return out
 
 
-def _block(shards: DataFrame, ids: np.ndarray, q: np.ndarray, k: int) -> DataFrame:
-    best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    probe = shards.mapInArrow(lean(_answer(ids, q, k, np.full(len(ids), -np.inf), 1)), _FOUND)
+def _block(shards: DataFrame, keys: np.ndarray, ids: np.ndarray, q: np.ndarray, k: int) -> DataFrame:
+    best = Window.partitionBy("query_key").orderBy(F.desc("score"), "vec_id")
+    probe = shards.mapInArrow(lean(_answer(keys, ids, q, k, np.full(len(ids), -np.inf), 1)), _FOUND)
     ranked = probe.withColumn("rank", F.row_number().over(best)).where(F.col("rank") == k)
-    known = {r["query_id"]: r["score"] for r in ranked.select("query_id", "score").collect()}
-    floor = np.array([float(known.get(int(i), -np.inf)) for i in ids])
-    found = shards.mapInArrow(lean(_answer(ids, q, k, floor, None)), _FOUND)
+    known = {r["query_key"]: r["score"] for r in ranked.select("query_key", "score").collect()}  # a block's queries at most
+    floor = np.array([float(known.get(int(i), -np.inf)) for i in keys])
+    found = shards.mapInArrow(lean(_answer(keys, ids, q, k, floor, None)), _FOUND)
     return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")

@@ -11,7 +11,8 @@ the head of their group. Links found there join classes into components; what re
 pairs of a list that still lie in different components, and all of those are compared: no link between
 components is lost.
 
-The list of common shingles only decides the order, hence speed; any list gives the same result. Nulls:
+The list of common shingles only decides the order, hence speed; any list gives the same result. It is
+counted over all documents, in portions: a shingle counts where a portion holds it LOCAL_MIN times. Nulls:
 null text is an empty text. Texts without words have an empty set and link with nothing; a null id keeps
 its row. Rows equal in all columns give equal rows.
 """
@@ -23,15 +24,15 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import BROADCAST_ROWS, row_key, ship_code, sized_join, stored, text_rows
 from .components import components
 from .textvec import distinct_sorted, lean, mix64, shingle_sets
 
-#: Shingles that the order puts last, at most; local count from which a task reports one.
-COMMON, LOCAL_MIN = 1 << 16, 8
+#: Shingles that the order puts last, at most; count in a portion of a task from which it reports one.
+COMMON, LOCAL_MIN = 1 << 18, 3
 MEMBERS_A_TASK = 4096
 _CHUNK = 1 << 21
 
@@ -108,10 +109,11 @@ def _fold(x: np.ndarray, salt: int) -> int:
 _PREFIXES = "doc_id long, row_key long, n int, class_key long, group_key long, last long, prefix array<long>"
 
 
-def _prefixes(w: int, percent: int, common: np.ndarray, rank: np.ndarray):
+def _prefixes(w: int, percent: int, order):
     names = ["doc_id", "row_key", "n", "class_key", "group_key", "last", "prefix"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        common, rank = order.value
         for batch in batches:
             sizes, keys, groups, last, prefix = [], [], [], [], []
             for s in shingle_sets(batch.column("text"), w):
@@ -293,17 +295,19 @@ def ngram_join(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: st
     spark = docs.sparkSession
     ship_code(spark)
     rows = text_rows(docs, id_col, text_col).withColumn("row_key", row_key("doc_id", "text"))
-    common, rank = common_shingles(rows, words)
-    found = stored(rows.select("doc_id", "row_key", "text").mapInArrow(lean(_prefixes(words, percent, common, rank)), _PREFIXES))
+    order = spark.sparkContext.broadcast(common_shingles(rows, words))  # COMMON pairs of numbers at most
+    found = stored(rows.select("doc_id", "row_key", "text").mapInArrow(lean(_prefixes(words, percent, order)), _PREFIXES))
     some = found.where("n > 0")
     reps = stored(some.groupBy("class_key").agg(F.min("row_key").alias("rep"), F.min("group_key").alias("group_key"), F.min("n").alias("n")))
     groups = reps.groupBy("group_key").agg(F.min("class_key").alias("head"), F.min("n").alias("n"), F.count(F.lit(1)).alias("classes"))
     prefix = some.join(reps.select(F.col("rep").alias("row_key"), "class_key"), ["row_key", "class_key"], "left_semi")
     prefix = prefix.join(groups.select(F.col("head").alias("class_key")), "class_key", "left_semi").select("class_key", "n", "last", "prefix")
     lists = prefix.select("class_key", "n", "last", F.posexplode("prefix").alias("pos", "shingle"))
-    shared = Window.partitionBy("shingle")
-    hits = lists.withColumn("_m", F.count(F.lit(1)).over(shared)).withColumn("_h", F.min(F.struct(F.col("pos"), F.col("class_key"))).over(shared)).where("_m > 1")
-    hits = stored(hits.select("shingle", "class_key", "n", "last", "pos", F.col("_h.class_key").alias("head")))
+    # lists are dealt once; those of two classes or more are found and their members taken where they lie
+    lists = lists.repartition("shingle")
+    place = F.shiftleft(F.col("pos").cast("long"), 40).bitwiseOR(F.col("class_key").bitwiseAND((1 << 40) - 1))
+    heads = lists.groupBy("shingle").agg(F.count(F.lit(1)).alias("_m"), F.min_by("class_key", place).alias("head")).where("_m > 1")
+    hits = stored(lists.join(heads.select("shingle", "head").hint("shuffle_hash"), "shingle").select("shingle", "class_key", "n", "last", "pos", "head"))
     tell = hits.where("class_key <> head").groupBy("class_key", "head").agg(F.count(F.lit(1)).alias("_c"))
     star = tell.groupBy("class_key").agg(F.max_by("head", F.struct("_c", "head")).alias("pivot")).select(F.col("class_key").alias("member"), "pivot")
     inside = reps.join(groups.where("classes > 1").select("group_key", F.col("head").alias("pivot")), "group_key").where("class_key <> pivot").select(F.col("class_key").alias("member"), "pivot")
@@ -349,8 +353,9 @@ def ngram_join(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: st
             comp = stored(components(links))
             n_comp = comp.count()
     out = sized_join(found.select("doc_id", "row_key", "n", "class_key"), comp.withColumnRenamed("node", "class_key"), "class_key", "left", n_comp).withColumn("_c", F.coalesce("component", "class_key"))
-    least = out.where("n > 0").groupBy("_c").agg(F.min("doc_id").alias("component_id"))
-    done = out.join(least, "_c", "left").select("doc_id", "row_key", F.col("n").cast("long").alias("n_shingles"), "class_key", F.col("_c").alias("component_key"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    # a component of one row is its own least id; the others' are few, or their join splits a large one
+    least = stored(out.where("n > 0").groupBy("_c").agg(F.min("doc_id").alias("component_id"), F.count(F.lit(1)).alias("_n")).where("_n > 1").drop("_n"))
+    done = sized_join(out, least, "_c", "left", least.count()).select("doc_id", "row_key", F.col("n").cast("long").alias("n_shingles"), "class_key", F.col("_c").alias("component_key"), F.coalesce(F.when(F.col("n") > 0, F.col("component_id")), "doc_id").alias("component_id"))
     return NgramJoin(done, links)
 
 

@@ -166,7 +166,7 @@ def pack(docs: DataFrame, tokenizer_path: str, *, window: int = 2048, end_id: in
     """
     spark = docs.sparkSession
     ship_code(spark)
-    rows = stored(text_rows(docs, id_col, text_col).mapInArrow(lean(_measure(tokenizer_path, end_id, window)), LENGTHS))
+    rows = stored(text_rows(docs, id_col, text_col).mapInArrow(lean(_measure(tokenizer_path, end_id, window), "tokens"), LENGTHS))
     by_part = rows.where("rest > 0").groupBy("part", "rest").agg(F.count(F.lit(1)).alias("_n"))
     histogram = {r["rest"]: r["n"] for r in rows.where("rest > 0").groupBy("rest").agg(F.count(F.lit(1)).alias("n")).collect()}  # fewer rows than the window has ids
     plan = plan_windows(histogram, window)

@@ -10,7 +10,8 @@ probabilities.
 
 Words are runs of letters and digits or runs of other signs; a capital first letter counts as a small one.
 Labels, language, source and id are never inputs of a score. Nulls: null text is an empty text, which has
-a score, too; labels that are null or contradict one another are passed over. Without any label of one
+a score, too; labels that are null or contradict one another are passed over. Where rows share an id and
+have different texts, the text of the least hash is learned from and each row has its own score. Without any label of one
 of the two kinds every score is the share of the other kind (0.5 without labels).
 """
 
@@ -69,16 +70,12 @@ def _contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for _, _, data, offsets in slices(batch.column(0)):
             row, at = word_rows(data, offsets)
             text = np.repeat(np.arange(len(at) - 1), np.diff(at))
-            cells, weights = [], []
             for reach in range(1, REACH + 1):
                 a, b = row[:-reach], row[reach:]
                 same = text[:-reach] == text[reach:]
                 a, b = a[same], b[same]
                 for x, y in ((a, b), (b, a)):
-                    cells.append((x[:, None] * DIM + column[y]).reshape(-1))
-                    weights.append(sign[y].reshape(-1))
-            if cells:
-                total += np.bincount(np.concatenate(cells), np.concatenate(weights), ROWS * DIM)
+                    np.add.at(total, (x[:, None] * DIM + column[y]).reshape(-1), sign[y].reshape(-1))
     yield from _blocks(total)
 
 
@@ -234,10 +231,11 @@ def fit(docs: DataFrame, labels: DataFrame, *, label_col: str = "quality", max_t
             for a in range(0, batch.num_rows, 512):
                 x = pooled(batch.column("text").slice(a, 512), shared.value)
                 body = [r.tobytes() for r in x]
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(a, 512), batch.column("y").slice(a, 512), pa.array(body, pa.binary())], ["doc_id", "y", "x"])
+                yield pa.RecordBatch.from_arrays([*(batch.column(c).slice(a, 512) for c in ("doc_id", "y", "h")), pa.array(body, pa.binary())], ["doc_id", "y", "h", "x"])
 
-    # max_train rows of sixteen bytes: a bounded side; repeated documents give one row
-    got = rows.join(F.broadcast(sample), "doc_id").select("doc_id", "text", "y").mapInArrow(lean(features), "doc_id long, y int, x binary").dropDuplicates(["doc_id"])
+    # max_train rows of sixteen bytes: a bounded side; of rows with one id that of the least text hash counts
+    got = rows.join(F.broadcast(sample), "doc_id").select("doc_id", "text", "y", F.xxhash64("text").alias("h")).mapInArrow(lean(features), "doc_id long, y int, h long, x binary")
+    got = got.groupBy("doc_id").agg(F.min(F.struct("h", "y", "x")).alias("_r")).select("doc_id", "_r.y", "_r.x")
     t = got.orderBy(F.xxhash64("doc_id"), "doc_id").toArrow()
     x = np.frombuffer(b"".join(t["x"].to_pylist()), np.float32).reshape(-1, DIM + 2)
     return Classifier(vectors, train(x, t["y"].to_numpy().astype(float)))

@@ -16,14 +16,20 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-SLICE_BYTES = 1 << 20
+SLICE_BYTES = 1 << 18
+#: What a worker keeps between tasks, by the name of the kernels that need it.
+KEPT: dict[str, dict] = {}
 
 
-def lean(run):
+def lean(run, needs: str = ""):
     """A map over Arrow batches that gives the memory it used back to the system when a task ends: the
-    worker process stays for later tasks, which need it for themselves."""
+    worker process stays for later tasks, which need it for themselves. What other kernels keep in the
+    process goes before the first batch, too."""
 
     def wrapped(batches):
+        for name, held in KEPT.items():
+            if name != needs:
+                held.clear()
         try:
             yield from run(batches)
         finally:
@@ -33,6 +39,8 @@ def lean(run):
                 ctypes.CDLL("libc.so.6").malloc_trim(0)
 
     return wrapped
+
+
 _BASE = np.uint64(0x9E3779B97F4A7C55)  # odd, hence invertible modulo 2**64
 _INVERSE = np.uint64(pow(int(_BASE), -1, 1 << 64))
 

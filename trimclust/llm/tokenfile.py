@@ -137,7 +137,7 @@ def write_tokens(docs: DataFrame, out: str, tokenizer_path: str, *, end_id: int
     rows = text_rows(docs, id_col, text_col).withColumn("_h", F.xxhash64("text"))
     n = partitions or max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
     ordered = rows.repartitionByRange(n, F.col("doc_id").asc_nulls_first(), "_h").sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "_h")
-    ordered.select("doc_id", "text").mapInArrow(lean(_chunk_writer(tokenizer_path, end_id, bits)), CHUNKS).write.mode("overwrite").option("compression", "none").parquet(out)
+    ordered.select("doc_id", "text").mapInArrow(lean(_chunk_writer(tokenizer_path, end_id, bits), "tokens"), CHUNKS).write.mode("overwrite").option("compression", "none").parquet(out)
 
 
 def _chunk_reader(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

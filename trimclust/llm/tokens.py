@@ -2,7 +2,8 @@
 
 The byte-level pre-tokeniser's cuts are found with numpy on code points, each distinct piece goes to
 the library once, and a bounded table keeps its ids. Texts that hold a character beyond U+024F, where
-character classes may differ between Unicode versions, go to the library whole.
+character classes may differ between Unicode versions, or one of the vocabulary's added tokens go to the
+library whole.
 """
 
 from __future__ import annotations
@@ -14,7 +15,7 @@ from itertools import chain
 import numpy as np
 from tokenizers import Tokenizer
 
-from .textvec import mix64, slices, span_hashes
+from .textvec import KEPT, mix64, slices, span_hashes
 
 _PLAIN = 0x250
 _SPACE, _LETTER, _NUMBER, _OTHER = 0, 1, 2, 3
@@ -26,7 +27,7 @@ _CLASS[[9, 10, 11, 12, 13, 0x20, 0x85, 0xA0]] = _SPACE
 _CHAR = mix64(np.arange(_PLAIN, dtype=np.uint64) + np.uint64(7919))
 #: Endings that the pre-tokeniser cuts off behind an apostrophe.
 ENDINGS = ("s", "t", "re", "ve", "m", "ll", "d")
-_TABLE_PIECES = 500_000
+_TABLE_PIECES = 150_000
 _LONG_PIECE = 48
 
 
@@ -35,7 +36,7 @@ class PieceTable:
 
     def __init__(self, path: str):
         self.tk = Tokenizer.from_file(path)
-        self.tk.encode_special_tokens = True
+        self.added = [t.content.encode() for t in self.tk.get_added_tokens_decoder().values() if t.content]
         self.line_end = self.plain(["\n"])[0][0]
         self.clear()
 
@@ -139,7 +140,7 @@ def pieces(cps: np.ndarray, at: np.ndarray) -> np.ndarray:
     return np.flatnonzero(start)
 
 
-_tables: dict[str, PieceTable] = {}
+_tables: dict[str, PieceTable] = KEPT.setdefault("tokens", {})
 
 
 def table(path: str) -> PieceTable:
@@ -148,6 +149,18 @@ def table(path: str) -> PieceTable:
     return _tables[path]
 
 
+def _holding(data: np.ndarray, offsets: np.ndarray, added: list[bytes]) -> np.ndarray:
+    """Rows whose bytes hold one of the added tokens."""
+    raw, rows = data.tobytes(), set()
+    for token in added:
+        i = raw.find(token)
+        while i >= 0:
+            r = int(np.searchsorted(offsets, i, "right")) - 1
+            rows.add(r)
+            i = raw.find(token, int(offsets[r + 1]))  # one that crosses into the next row costs that row a plain pass
+    return np.array(sorted(rows), np.int64)
+
+
 def encode_column(col, path: str) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """(first row, row after the last, ids, where each row's ids begin), slice by slice."""
     t = table(path)
@@ -159,10 +172,10 @@ def encode_column(col, path: str) -> Iterator[tuple[int, int, np.ndarray, np.nda
         lead = np.concatenate(([0], np.cumsum((data & 0xC0) != 0x80)))
         at = lead[offsets]
         rare = np.flatnonzero(cps >= _PLAIN)
-        if not len(rare):
+        odd = np.union1d(np.searchsorted(at, rare, "right") - 1, _holding(data, offsets, t.added))
+        if not len(odd):
             yield lo, hi, *t.encode(cps, at)
             continue
-        odd = np.unique(np.searchsorted(at, rare, "right") - 1)
         keep = np.ones(len(cps), bool)
         for r in odd.tolist():
             keep[at[r] : at[r + 1]] = False
