@@ -62,6 +62,28 @@ def test_ngram_join(corpus, words, percent):
     assert got == {i: (len(sets[i]), want[i]) for i in texts}
 
 
+def test_join_of_a_family_that_stars_and_blocks_serve(spark, monkeypatch):
+    """Near copies around the threshold: further stars, blocks of two and merge joins give the same classes."""
+    from trimclust.llm import common
+
+    r = random.Random(3)
+    base = [f"w{r.randrange(5000)}" for _ in range(60)]
+    texts = {}
+    for i in range(60):
+        w = list(base)
+        for at in r.sample(range(60), r.randrange(1, 4)):
+            w[at] = f"x{r.randrange(10**6)}"
+        texts[i] = " ".join(w)
+    sets = {i: {tuple(t.split()[j : j + 3]) for j in range(len(t.split()) - 2)} for i, t in texts.items()}
+    links = [(a, b) for a in texts for b in texts if a < b and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b])]
+    want = groups(links, texts)
+    monkeypatch.setattr(ngram_join, "PAIRS_A_ROW", 0)
+    monkeypatch.setattr(ngram_join, "BLOCK", 2)
+    monkeypatch.setattr(common, "BROADCAST_ROWS", 0)
+    got = ngram_join.ngram_join(spark.createDataFrame(list(texts.items()), "doc_id long, text string"), words=3, percent=80)
+    assert {x["doc_id"]: x["component_id"] for x in got.documents.collect()} == want
+
+
 def test_passages(corpus):
     df, texts = corpus
     size = 20

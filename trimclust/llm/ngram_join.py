@@ -7,9 +7,11 @@ pairs are filtered by size and position, expanded to member classes and verified
 
 What is wanted is which documents hang together, so a list of m groups does not give m*m pairs. First
 every group is paired with the most telling group among the heads of its lists (a star) and members with
-the head of their group. Links found there join classes into components; what remains to be compared are
-pairs of a list that still lie in different components, and all of those are compared: no link between
-components is lost.
+the head of their group. Links found there join classes into components. While lists still hold many pairs
+of different components, further stars with other heads follow: a large family of near copies grows
+together in a few of them. What remains are pairs of a list that still lie in different components, and
+all of those are compared, unless the parity bits of their sets prove that they differ in too many
+shingles: no link between components is lost.
 
 The list of common shingles only decides the order, hence speed; any list gives the same result. It is
 counted over all documents, in portions: a shingle counts where a portion holds it LOCAL_MIN times. Nulls:
@@ -21,6 +23,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -34,6 +37,8 @@ from .textvec import distinct_sorted, lean, mix64, shingle_sets
 #: Shingles that the order puts last, at most; count in a portion of a task from which it reports one.
 COMMON, LOCAL_MIN = 1 << 18, 3
 MEMBERS_A_TASK = 4096
+#: Further stars at most, and pairs for each row of the lists up to which none is needed.
+STARS, PAIRS_A_ROW = 4, 8
 _CHUNK = 1 << 21
 
 
@@ -106,17 +111,28 @@ def _fold(x: np.ndarray, salt: int) -> int:
         return int(mix64(np.array([mix64(x + np.uint64(salt)).sum() + np.uint64(len(x))], np.uint64)).view(np.int64)[0])
 
 
-_PREFIXES = "doc_id long, row_key long, n int, class_key long, group_key long, last long, prefix array<long>"
+#: Longs of parity bits of a set.
+PARITIES = 8
+_PREFIXES = "doc_id long, row_key long, n int, class_key long, group_key long, last long, prefix array<long>, " + ", ".join(f"x{i} long" for i in range(PARITIES))
+
+
+def parities(s: np.ndarray) -> np.ndarray:
+    """For each of 64 * PARITIES cells whether a set has an odd number of shingles there. Two sets differ in
+    at least as many shingles as their bits differ."""
+    odd = np.bincount((s % np.uint64(64 * PARITIES)).astype(np.int64), minlength=64 * PARITIES) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").view(np.int64)
 
 
 def _prefixes(w: int, percent: int, order):
-    names = ["doc_id", "row_key", "n", "class_key", "group_key", "last", "prefix"]
+    names = ["doc_id", "row_key", "n", "class_key", "group_key", "last", "prefix", *(f"x{i}" for i in range(PARITIES))]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         common, rank = order.value
         for batch in batches:
             sizes, keys, groups, last, prefix = [], [], [], [], []
-            for s in shingle_sets(batch.column("text"), w):
+            bits = np.zeros((batch.num_rows, PARITIES), np.int64)
+            for row, s in enumerate(shingle_sets(batch.column("text"), w)):
+                bits[row] = parities(s)
                 sizes.append(len(s))
                 keys.append(_fold(s, 11))
                 p = ordered_prefix(s, prefix_size(len(s), percent), common, rank) if len(s) else s
@@ -125,7 +141,7 @@ def _prefixes(w: int, percent: int, order):
                 prefix.append(p)
             flat = np.concatenate(prefix).view(np.int64) if prefix else np.empty(0, np.int64)
             at = np.concatenate(([0], np.cumsum([len(p) for p in prefix]))).astype(np.int32)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("row_key"), pa.array(sizes, pa.int32()), pa.array(keys, pa.int64()), pa.array(groups, pa.int64()), pa.array(last, pa.int64()), pa.ListArray.from_arrays(pa.array(at), pa.array(flat))], names)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("row_key"), pa.array(sizes, pa.int32()), pa.array(keys, pa.int64()), pa.array(groups, pa.int64()), pa.array(last, pa.int64()), pa.ListArray.from_arrays(pa.array(at), pa.array(flat)), *(pa.array(b) for b in bits.T)], names)
 
     return run
 
@@ -290,6 +306,29 @@ def _within_bound(met: DataFrame, percent: int) -> DataFrame:
     return pair.where((100 + percent) * F.least(room, ends) >= percent * (F.col("_na") + F.col("_nb"))).select("member", "pivot")
 
 
+def _named(hits: DataFrame, comp: DataFrame) -> DataFrame:
+    """The lists with the component of each class."""
+    return sized_join(hits, comp.withColumnRenamed("node", "class_key"), "class_key", "left", comp.count()).withColumn("component", F.coalesce("component", "class_key"))
+
+
+def _star(hits: DataFrame, comp: DataFrame, turn: int, percent: int) -> DataFrame | None:
+    """Pairs (member, pivot) of different components, one for each class, with heads drawn anew by a hash;
+    None where lists hold few pairs of different components."""
+    named = _named(hits.drop("head"), comp)
+    # (squares of counts of each component, so no list is gathered)
+    sizes = named.groupBy("shingle", "component").agg(F.count(F.lit(1)).alias("_c")).groupBy("shingle").agg(F.sum("_c").alias("_m"), F.sum(F.col("_c") * F.col("_c")).alias("_s"), F.count(F.lit(1)).alias("_k")).where("_k > 1")
+    sizes = stored(sizes.select("shingle", "_m", ((F.col("_m") * F.col("_m") - F.col("_s")) / 2).alias("_p")))
+    rows, pairs, lists = sizes.agg(F.sum("_m"), F.sum("_p"), F.count(F.lit(1))).first()
+    if not lists or pairs <= PAIRS_A_ROW * rows:
+        return None
+    mine = stored(sized_join(named, sizes.select("shingle"), "shingle", "inner", lists))
+    draw = F.xxhash64("class_key", F.lit(turn))
+    heads = mine.groupBy("shingle").agg(*(F.min_by(c, draw).alias(to) for c, to in (("class_key", "pivot"), ("component", "_pc"), ("n", "nb"))))
+    met = mine.withColumnsRenamed({"class_key": "member", "n": "na"}).join(heads, "shingle").where((F.col("component") != F.col("_pc")) & _sizes_fit("na", "nb", percent))
+    tell = met.groupBy("member", "pivot").agg(F.count(F.lit(1)).alias("_c"))
+    return tell.groupBy("member").agg(F.max_by("pivot", F.struct("_c", "pivot")).alias("pivot"))
+
+
 def ngram_join(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> NgramJoin:
     """Join documents whose shingle sets have 100 * intersection >= percent * union."""
     spark = docs.sparkSession
@@ -318,18 +357,38 @@ def ngram_join(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: st
     docs_by_key = rows.select("row_key", "text")
     links = _verify(docs_by_key, reps, first, words, percent)
     comp = stored(components(links))
+    tried = first.select(F.least("member", "pivot").alias("member"), F.greatest("member", "pivot").alias("pivot"))
+    for turn in range(STARS):
+        star = _star(hits, comp, turn, percent)
+        if star is None:
+            break
+        star = stored(star.select(F.least("member", "pivot").alias("member"), F.greatest("member", "pivot").alias("pivot")).distinct().join(tried, ["member", "pivot"], "left_anti"))
+        more = _verify(docs_by_key, reps, star, words, percent)
+        tried = stored(tried.union(star))
+        if more.isEmpty():
+            break
+        links = links.union(more)
+        comp = stored(components(links))
 
     n_comp = comp.count()
-    named = sized_join(hits.drop("head"), comp.withColumnRenamed("node", "class_key"), "class_key", "left", n_comp).withColumn("component", F.coalesce("component", "class_key"))
+    named = _named(hits.drop("head"), comp)
     split = named.groupBy("shingle").agg(F.min("component").alias("_lo"), F.max("component").alias("_hi")).where("_lo < _hi").select("shingle")
     open_lists = stored(named.join(split, "shingle", "left_semi"))
     # shingles of a prefix that classes of other components may hold: those in open lists
     may_meet = stored(open_lists.groupBy("class_key").agg(F.count(F.lit(1)).alias("met")))
-    open_lists = sized_join(open_lists, may_meet, "class_key", "inner", may_meet.count())
+    n_open = may_meet.count()
+    open_lists = sized_join(open_lists, may_meet, "class_key", "inner", n_open)
+    marks = sized_join(some, may_meet.select("class_key"), "class_key", "left_semi", n_open)
+    marks = stored(marks.groupBy("class_key").agg(*(F.min(f"x{i}").alias(f"x{i}") for i in range(PARITIES))))
+    # the bits of a head say nothing about the other classes of its group, so such heads have none
+    marks = marks.join(groups.where("classes > 1").select(F.col("head").alias("class_key")), "class_key", "left_anti")
+    open_lists = sized_join(open_lists, marks, "class_key", "left", n_open)
     x, y = open_lists.alias("x"), open_lists.alias("y")
     most = lambda s: F.col(f"{s}.met") + F.col(f"{s}.n") - (F.col(f"{s}.n") + F.floor(-percent * F.col(f"{s}.n") / 100) + 1)
     room = F.when(F.col("x.last") < F.col("y.last"), most("x")).when(F.col("x.last") > F.col("y.last"), most("y")).otherwise(F.greatest(most("x"), most("y")))
     near = (F.col("x.shingle") == F.col("y.shingle")) & (F.col("x.component") < F.col("y.component")) & _sizes_fit("x.n", "y.n", percent) & ((100 + percent) * room >= percent * (F.col("x.n") + F.col("y.n")))
+    apart = reduce(lambda a, b: a + b, (F.bit_count(F.col(f"x.x{i}").bitwiseXOR(F.col(f"y.x{i}"))) for i in range(PARITIES)))
+    near &= F.coalesce((100 + percent) * apart <= (100 - percent) * (F.col("x.n") + F.col("y.n")), F.lit(True))
     rest = x.join(y, near).select(F.col("x.class_key").alias("member"), F.col("y.class_key").alias("pivot"), F.col("x.n").alias("na"), F.col("y.n").alias("nb"), F.col("x.pos").alias("ia"), F.col("y.pos").alias("ib"), F.col("x.last").alias("la"), F.col("y.last").alias("lb"))
     rest = _within_bound(rest, percent)
     # heads stand for their groups: expand to all classes of either
@@ -344,7 +403,7 @@ def ngram_join(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: st
     heads = stored(heads.select("class_key", "pivot", "group_key"))
     if heads.head(1):
         rest = rest.union(_loose_pairs(heads, reps, hits, percent))
-    rest = rest.distinct().join(first.select(F.least("member", "pivot").alias("member"), F.greatest("member", "pivot").alias("pivot")), ["member", "pivot"], "left_anti")
+    rest = rest.distinct().join(tried, ["member", "pivot"], "left_anti")
     rest = stored(rest)
     if rest.head(1):
         more = _verify_blocks(docs_by_key, reps, rest, words, percent)
