@@ -8,10 +8,11 @@ similarity of their shingle sets, and union-find joins verified pairs. Then all
 lie in different components are compared, too, in parts of the band, so that no pair of a band is lost
 where many lines share wording. The earliest occurrence of each component stays.
 
-Before a pair of long lines is verified, its similarity is estimated from the sixty values of the bands,
-kept as parity bits in four longs: at a similarity of 0.8 some 13 of the values differ, with a deviation of
-5, and pairs with more than LIMIT differing bits aren't verified. What MinHash loses, and this with it, is
-measured by tests/llm/test_brute.py.
+Before a pair is verified, four longs of parity bits tell whether it can be similar. For short lines they
+are those of the whole set: two sets differ in at least as many shingles as their bits differ. For long
+lines they are those of the sixty values of the bands: at a similarity of 0.8 some 13 of them differ, with a
+deviation of 5, and pairs with more than LIMIT differing bits aren't verified. What MinHash loses, and this
+with it, is measured by tests/llm/test_brute.py.
 
 An occurrence is earlier by document id (null first), then text hash, then position. Blank lines and
 lines of fewer than ``min_chars`` characters always stay. Documents that are equal in id and text are one
@@ -32,9 +33,12 @@ SHINGLE, BANDS, ROWS = 5, 12, 5
 #: A line with this many shingles or fewer takes bands of twelve orders, one with more takes ranges of one.
 #: The two overlap, so lines that are similar but fall on both sides of a limit share a kind of band.
 FEW_TO, MANY_FROM = 40, 30
-#: Shingles from which a line has parity bits; differing bits up to which a pair is verified.
-PARITY_FROM, LIMIT = 120, 30
-PARITIES = ("_x0", "_x1", "_x2", "_x3")
+#: Shingles from which a line is long; differing bits up to which a pair of long lines is verified.
+LONG_FROM, LIMIT = 120, 30
+#: The parity bits, and the shingles of a short line (-1 of a long one).
+PARITIES, MARKS = ("_x0", "_x1", "_x2", "_x3"), ("_x0", "_x1", "_x2", "_x3", "_m")
+#: The parity bits of whole sets in the last comparison.
+WIDE = tuple(f"_w{i}" for i in range(16))
 #: Members of a band in a part; occurrences beyond which a line is made one row before bands are dealt.
 PART, OFTEN = 256, 64
 #: Ends of the ranges.
@@ -60,8 +64,18 @@ def _shingles(line: str) -> str:
     return f"array_distinct(transform(array(encode(lower({line}), 'UTF-16BE')), b -> {every})[0])"
 
 
+def _parities(n: int) -> list[str]:
+    """SQL of ``n`` longs of parity bits of a set."""
+    return [f"aggregate(filter(_s, x -> (x & {n - 1}) = {i}), 0L, (a, x) -> a ^ shiftleft(1L, cast(shiftright(x, 8) & 63 as int)))" for i in range(n)]
+
+
+def _share(threshold: float) -> str:
+    """SQL of the part of the sizes' sum that may differ."""
+    return f"{(1 - threshold) / (1 + threshold) + 1e-9!r}D"
+
+
 def _signed(lines: DataFrame, line: str) -> DataFrame:
-    """``lines`` with _bands (band keys, longs) and the parity bits of their values (null for short lines)."""
+    """``lines`` with _bands (band keys, longs) and MARKS."""
     keep = [f"`{c}`" for c in lines.columns if c not in ("_lh", line)]
     ends = [f"cast({x}BD as bigint)" for x in ENDS]
     cut = lines.selectExpr(*keep, "_lh", f"{_shingles(line)} as _s")
@@ -75,12 +89,14 @@ def _signed(lines: DataFrame, line: str) -> DataFrame:
     bands = f"concat(if(size(_s) <= {FEW_TO}, {orders}, {none}), if(size(_s) >= {MANY_FROM}, {ranges}, {none})) as _bands"
     step = BANDS // len(PARITIES)
     bits = [" ^ ".join(f"shiftleft(1L, cast({v} & 63 as int))" for b in at[i * step : (i + 1) * step] for v in b) for i in range(len(PARITIES))]
-    return cut.selectExpr(*keep, APART.format("_lh"), bands, *(f"if(size(_s) >= {PARITY_FROM}, {x}, null) as {p}" for p, x in zip(PARITIES, bits, strict=True)))
+    marks = (f"if(size(_s) >= {LONG_FROM}, {x}, {y}) as {p}" for p, x, y in zip(PARITIES, bits, _parities(len(PARITIES)), strict=True))
+    return cut.selectExpr(*keep, APART.format("_lh"), bands, *marks, f"if(size(_s) >= {LONG_FROM}, -1, size(_s)) as _m")
 
 
-def _near(a: str, b: str) -> str:
-    """SQL: whether the parity bits of two lines leave a similarity of the threshold possible."""
-    return "coalesce(" + " + ".join(f"bit_count({p}{a} ^ {p}{b})" for p in PARITIES) + f" <= {LIMIT}, true)"
+def _near(a: str, b: str, threshold: float) -> str:
+    """SQL: whether the marks of two lines leave a similarity of the threshold possible."""
+    apart = " + ".join(f"bit_count({p}{a} ^ {p}{b})" for p in PARITIES)
+    return f"case when _m{a} < 0 and _m{b} < 0 then {apart} <= {LIMIT} when _m{a} < 0 or _m{b} < 0 then true else {apart} <= {_share(threshold)} * (_m{a} + _m{b}) end"
 
 
 def _verified(pairs: DataFrame, texts: DataFrame, threshold: float) -> DataFrame:
@@ -91,18 +107,30 @@ def _verified(pairs: DataFrame, texts: DataFrame, threshold: float) -> DataFrame
     return same.where(F.col("_i") >= threshold * (F.col("_n") - F.col("_i"))).select("a", "b", (F.col("_i") / (F.col("_n") - F.col("_i"))).alias("similarity"))
 
 
-def _between(met: DataFrame, comp: DataFrame, marks: DataFrame) -> DataFrame:
-    """(a, b): lines that share a band, lie in different components and may be similar. Members of a band
-    are dealt into parts, and each pair of parts is a task's work."""
+def _open(met: DataFrame, comp: DataFrame) -> DataFrame:
+    """(_b, _lh, _c, _n): members of bands that hold lines of different components, and the band's size."""
     members = sized_join(met.select("_b", "_lh"), comp.withColumnRenamed("node", "_lh"), "_lh", "left").select("_b", "_lh", F.coalesce("component", "_lh").alias("_c"))
     bands = members.groupBy("_b").agg(F.count(F.lit(1)).alias("_n"), F.min("_c").alias("_lo"), F.max("_c").alias("_hi")).where("_lo <> _hi")
-    bands = stored(bands.select("_b", F.ceil(F.col("_n") / PART).cast("int").alias("_g")))
-    own = sized_join(members, bands, "_b", "inner").withColumn("_i", F.expr("cast(pmod(_lh, _g) as int)")).select("*", F.explode(F.sequence(F.lit(0), F.col("_g") - 1)).alias("_j"))
+    return stored(sized_join(members, stored(bands.select("_b", "_n")), "_b", "inner"))
+
+
+def _between(members: DataFrame, texts: DataFrame, threshold: float) -> DataFrame:
+    """(a, b): lines that share a band, lie in different components and may be similar.
+
+    Members of a band are dealt into parts, and each pair of parts is a task's work. The symmetric
+    difference of two sets is at least the number of bits in which their parities differ, so pairs whose
+    parities differ too much need not be verified.
+    """
+    lines = stored(members.select(F.col("_lh").alias("h")).distinct())
+    sets = sized_join(texts, lines, "h", "left_semi").select(F.col("h").alias("_lh"), F.expr(_shingles("t")).alias("_s"))
+    sets = stored(sets.select("_lh", F.size("_s").alias("_m"), *(F.expr(x).alias(c) for c, x in zip(WIDE, _parities(len(WIDE)), strict=True))))
+    own = members.withColumn("_g", F.ceil(F.col("_n") / PART).cast("int")).withColumn("_i", F.expr("cast(pmod(_lh, _g) as int)")).select("*", F.explode(F.sequence(F.lit(0), F.col("_g") - 1)).alias("_j"))
     own = own.select("_b", F.least("_i", "_j").alias("_u"), F.greatest("_i", "_j").alias("_v"), "_lh", "_c", "_i")
-    own = sized_join(own, marks, "_lh", "inner")
-    one, two = (own.select("_b", "_u", "_v", *(F.col(c).alias(c + x) for c in ("_lh", "_c", "_i", *PARITIES))) for x in "ab")
-    where = f"_lha < _lhb and _ca <> _cb and (_u = _v or _ia <> _ib) and {_near('a', 'b')}"
-    return one.hint("merge").join(two, ["_b", "_u", "_v"]).where(where).select(F.col("_lha").alias("a"), F.col("_lhb").alias("b")).distinct()
+    own = sized_join(own, sets, "_lh", "inner")
+    one, two = (own.select("_b", "_u", "_v", *(F.col(c).alias(c + x) for c in ("_lh", "_c", "_i", "_m", *WIDE))) for x in "ab")
+    apart = " + ".join(f"bit_count({c}a ^ {c}b)" for c in WIDE)
+    where = f"_lha < _lhb and _ca <> _cb and (_u = _v or _ia <> _ib) and least(_ma, _mb) >= {threshold!r}D * greatest(_ma, _mb) and {apart} <= {_share(threshold)} * (_ma + _mb)"
+    return one.hint("merge").join(two, ["_b", "_u", "_v"]).where(where).select(F.col("_lhb").alias("a"), F.col("_lha").alias("b")).distinct()
 
 
 def line_dedup(docs: DataFrame, *, threshold: float = 0.8, min_chars: int = 1, id_col: str = "doc_id", text_col: str = "text") -> LineDedup:
@@ -130,16 +158,18 @@ def line_dedup(docs: DataFrame, *, threshold: float = 0.8, min_chars: int = 1, i
     met = stored(in_band.join(least.select("_b", "_least").hint("shuffle_hash"), "_b").select("_b", "_lh", "_least").distinct())
     wanted = stored(met.select(F.col("_lh").alias("h")).distinct())
     n_wanted = wanted.count()
-    marks = sized_join(lines.select("_lh", *PARITIES), wanted.withColumnRenamed("h", "_lh"), "_lh", "left_semi", n_wanted)
-    marks = stored(marks.groupBy("_lh").agg(*(F.min(p).alias(p) for p in PARITIES)))
-    one, two = (marks.select(F.col("_lh").alias(x), *(F.col(p).alias(p + x) for p in PARITIES)) for x in "ab")
+    marks = sized_join(lines.select("_lh", *MARKS), wanted.withColumnRenamed("h", "_lh"), "_lh", "left_semi", n_wanted)
+    marks = stored(marks.groupBy("_lh").agg(*(F.min(p).alias(p) for p in MARKS)))
+    one, two = (marks.select(F.col("_lh").alias(x), *(F.col(p).alias(p + x) for p in MARKS)) for x in "ab")
     pairs = met.where("_lh <> _least").select(F.col("_lh").alias("a"), F.col("_least").alias("b")).distinct()
-    pairs = sized_join(sized_join(pairs, one, "a", "inner", n_wanted), two, "b", "inner", n_wanted).where(_near("a", "b")).select("a", "b")
     again = real.select(F.col("_lh").alias("h"), "_line")
     texts = stored(sized_join(again, wanted, "h", "left_semi", n_wanted).groupBy("h").agg(F.min("_line").alias("t")))
+
+    pairs = sized_join(sized_join(pairs, one, "a", "inner", n_wanted), two, "b", "inner", n_wanted).where(_near("a", "b", threshold)).select("a", "b")
     links = stored(_verified(pairs, texts, threshold))
     comp = stored(components(links))
-    rest = stored(_verified(_between(met, comp, marks), texts, threshold))
+    members = _open(met, comp)
+    rest = stored(_verified(_between(members, texts, threshold), texts, threshold))
     if not rest.isEmpty():
         links = links.union(rest)
         comp = stored(components(links))
