@@ -12,10 +12,11 @@ SLOW = {"plain_search", "double_swap_best", "stream_score", "stream_tumbling"}
 
 @pytest.fixture(scope="module")
 def con(sf):
-    c = duckdb.connect()
+    c = duckdb.connect(config={"threads": 2, "memory_limit": "2GB"})
     for t in TABLES:
         c.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{sf}/{t}.parquet')")
-    return c
+    yield c
+    c.close()
 
 
 @pytest.mark.parametrize("name", sorted(set(all_oracles()) - SLOW))

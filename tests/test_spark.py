@@ -50,6 +50,15 @@ def test_seeds_do_not_depend_on_partitions(points):
     assert ids[d2_seed_local(ids, x.astype(float), w.astype(float), 8)].tolist() == want
 
 
+def test_draws_of_one_scan_are_those_of_single_scans(points, monkeypatch):
+    from trimclust.operators import seeding
+
+    want = d2_seed(points, 40, 3, trace=[]).ids.tolist()
+    assert d2_seed(points, 40, 3).ids.tolist() == want
+    monkeypatch.setattr(seeding, "TOP", 2)
+    assert d2_seed(points, 40, 3).ids.tolist() == want
+
+
 def test_draws(spark):
     got = spark.range(50).select(unit(F.col("id"), 3, 7)).collect()
     assert [r[0] for r in got] == [unit_value(i, 3, 7) for i in range(50)]
@@ -164,7 +173,7 @@ def test_profiles(points):
 def test_planner():
     assert choose(10**12, 8, 10, 25, 35) .search == "local"
     big = choose(10**12, 64, 100, 10**6, 2 * 10**6)
-    assert (big.assign, big.seeding, big.search, big.far) == ("arrow", "oversampled", "candidates", "histogram")
+    assert (big.assign, big.search, big.far) == ("arrow", "candidates", "histogram")
 
 
 def test_plans(points, capsys, spark, sf):

@@ -10,6 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.distance import UNROLL, block, squared_to
+from ..shipping import ship
 from .points import CentreSet
 
 
@@ -17,7 +18,8 @@ def _literal(features: Column, centres: CentreSet) -> list[Column]:
     return [F.struct(squared_to(features, x).alias("d2"), F.lit(int(i)).cast("long").alias("centre_id")) for i, x in zip(centres.ids, centres.coords, strict=True)]
 
 
-def _matrix(column: pa.Array, dim: int) -> np.ndarray:
+def matrix(column: pa.Array, dim: int) -> np.ndarray:
+    """Rows of an Arrow list column as a matrix."""
     at = column.offsets.to_numpy()
     return column.values.to_numpy(zero_copy_only=False)[at[0] : at[-1]].reshape(-1, dim)
 
@@ -31,7 +33,7 @@ def _kernel(centres: CentreSet, two: bool, carried: list[str]):
         for batch in batches:
             if not batch.num_rows:
                 continue
-            x = _matrix(batch.column("features"), coords.shape[1])
+            x = matrix(batch.column("features"), coords.shape[1])
             out = []
             for a in range(0, len(x), 4096):
                 d = block(x[a : a + 4096], coords)
@@ -57,6 +59,7 @@ def nearest(points: DataFrame, centres: CentreSet, engine: str = "auto") -> Data
     if engine == "literal":
         best = F.array_min(F.array(*_literal(F.col("features"), centres)))
         return points.withColumn("_b", best).select(*points.columns, F.col("_b.centre_id").alias("centre_id"), F.col("_b.d2").alias("d2"))
+    ship(points.sparkSession)
     schema = ", ".join(f"`{c}` {t}" for c, t in points.dtypes) + ", centre_id long, d2 double"
     return points.mapInArrow(_kernel(centres, False, points.columns), schema)
 
@@ -70,6 +73,7 @@ def nearest_two(points: DataFrame, centres: CentreSet, engine: str = "auto") ->
         none = F.struct(F.lit(float("inf")).alias("d2"), F.lit(-1).cast("long").alias("centre_id"))
         two = points.withColumn("_b", every).select(*points.columns, F.get("_b", F.lit(0)).alias("_x"), F.coalesce(F.get("_b", F.lit(1)), none).alias("_y"))
         return two.select(*points.columns, F.col("_x.centre_id").alias("centre_id"), F.col("_x.d2").alias("d2"), F.col("_y.centre_id").alias("second_id"), F.col("_y.d2").alias("second_d2"))
+    ship(points.sparkSession)
     schema = ", ".join(f"`{c}` {t}" for c, t in points.dtypes) + ", centre_id long, d2 double, second_id long, second_d2 double"
     return points.mapInArrow(_kernel(centres, True, points.columns), schema)
 

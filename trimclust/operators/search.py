@@ -21,6 +21,7 @@ from pyspark.sql import SparkSession
 from ..errors import ParameterError, check_parameters
 from ..functions.distance import block
 from ..functions.draw import unit_value
+from ..shipping import ship
 from .seeding import d2_seed_local
 
 SCOPES = ("fresh", "printed", "overall")
@@ -138,6 +139,7 @@ class Tasks(Host):
 
     def __init__(self, spark: SparkSession, tasks: int | None = None):
         self.spark, self.tasks = spark, tasks or spark.sparkContext.defaultParallelism
+        ship(spark)
 
     def _blocks(self, f, p, candidates, centres):
         if not len(candidates):

@@ -6,13 +6,17 @@ wins. Row i wins with probability proportional to weight * d2, from one aggregat
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
-from pyspark.sql import DataFrame
+import pyarrow as pa
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.distance import block, squared_to
+from ..functions.distance import block
 from ..functions.draw import unit, unit_value
-from .assign import cell_weights, nearest
+from ..shipping import ship
+from .assign import cell_weights, matrix, nearest
 from .points import CentreSet
 
 
@@ -27,26 +31,91 @@ def first_seed(points: DataFrame, start: str | int = "lowest", seed: int = 0) ->
     return r["point_id"], list(r["features"])
 
 
+#: Draws that one scan prepares, and rows it keeps for each.
+DRAWS, TOP = 24, 96
+_RACE = "step int, key double, point_id long, features array<double>, weight double"
+
+
+def _race(centres: CentreSet, steps: list[int], seed: int):
+    """Arrow kernel: for each draw the rows of the least keys under the distances known so far, and as step
+    -1 the potential."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[int, list[tuple]] = {t: [] for t in steps}
+        phi = 0.0
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            ids, w = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("point_id", "weight"))
+            x = matrix(batch.column("features"), centres.coords.shape[1])
+            d2 = block(x, centres.coords).min(axis=1)
+            live = np.flatnonzero((d2 > 0) & (w > 0))
+            mass = w[live] * d2[live]
+            phi += float(mass.sum())
+            for t in steps:
+                key = -np.log(np.array([unit_value(i, t, seed) for i in ids[live].tolist()])) / mass
+                best = np.lexsort((ids[live], key))[:TOP]
+                held[t] = sorted(held[t] + [(float(key[j]), int(ids[live[j]]), x[live[j]].tolist(), float(w[live[j]])) for j in best], key=lambda r: r[:2])[:TOP]
+        rows = [(t, *r) for t in steps for r in held[t]] + [(-1, phi, -1, [], 0.0)]
+        cols = list(zip(*rows, strict=True))
+        kinds = (pa.int32(), pa.float64(), pa.int64(), pa.list_(pa.float64()), pa.float64())
+        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], ["step", "key", "point_id", "features", "weight"])
+
+    return run
+
+
+def _prepared(points: DataFrame, centres: CentreSet, steps: list[int], seed: int) -> tuple[dict[int, list], float]:
+    """The TOP rows of the least keys of each draw (DRAWS * TOP rows at most), and the potential."""
+    ship(points.sparkSession)
+    made = points.select("point_id", F.col("features").cast("array<double>").alias("features"), F.col("weight").cast("double").alias("weight")).mapInArrow(_race(centres, steps, seed), _RACE)
+    place = F.row_number().over(Window.partitionBy("step").orderBy("key", "point_id"))
+    rows = made.where("step >= 0").withColumn("_r", place).where(F.col("_r") <= TOP).drop("_r")
+    phi = made.where("step < 0").groupBy("step").agg(F.sum("key").alias("key")).select("step", "key", F.lit(-1).cast("long").alias("point_id"), F.array().cast("array<double>").alias("features"), F.lit(0.0).alias("weight"))
+    got: dict[int, list] = {t: [] for t in steps}
+    total = 0.0
+    for r in rows.union(phi).collect():
+        if r["step"] < 0:
+            total = r["key"]
+        else:
+            got[r["step"]].append((r["key"], r["point_id"], list(r["features"]), r["weight"]))
+    return {t: sorted(v, key=lambda r: r[:2]) for t, v in got.items()}, total
+
+
 def d2_seed(points: DataFrame, count: int, seed: int = 0, start: str | int = "lowest", trace: list | None = None) -> CentreSet:
-    """``count`` seeds in order; fewer when there are fewer distinct points. Every draw is one scan with
-    one aggregate: the state is the distance to what is chosen, recomputed from at most ``count`` seeds
-    by an Arrow kernel once they are many. ``trace`` gets the potential before each draw."""
+    """``count`` seeds in order; fewer when there are fewer distinct points.
+
+    One scan prepares DRAWS draws: for each it keeps the TOP rows whose keys are least under the distances
+    so far. Distances only fall with further seeds, so keys only rise: where the least of the kept rows'
+    present keys is no greater than the last kept one's old key, no other row can win, and the draw is the
+    one that a scan of its own would give. Otherwise a new scan starts there. ``trace`` gets the potential
+    before each draw, which takes a scan for each.
+    """
     ids, coords = [], []
     i, x = first_seed(points, start, seed)
     ids.append(i)
-    coords.append(x)
-    state = points
+    coords.append([float(v) for v in x])
     while len(ids) < count:
-        near = nearest(state, CentreSet(np.array(ids), np.array(coords))) if len(ids) > 1 else state.withColumn("d2", squared_to(F.col("features"), coords[0]))
-        live = near.where((F.col("d2") > 0) & (F.col("weight") > 0))
-        key = -F.log(unit(F.col("point_id"), len(ids), seed)) / (F.col("weight") * F.col("d2"))
-        r = live.agg(F.min_by(F.struct("point_id", "features"), F.struct(key, "point_id")).alias("m"), F.sum(F.col("weight") * F.col("d2")).alias("phi")).first()
-        if r["m"] is None:
+        steps = list(range(len(ids), min(count, len(ids) + (1 if trace is not None else DRAWS))))
+        ready, phi = _prepared(points, CentreSet(np.array(ids), np.array(coords)), steps, seed)
+        if not ready[steps[0]]:
             break
         if trace is not None:
-            trace.append((len(ids), r["phi"]))
-        ids.append(r["m"]["point_id"])
-        coords.append(list(r["m"]["features"]))
+            trace.append((len(ids), phi))
+        known = len(ids)
+        for t in steps:
+            rows = ready[t]
+            x, old, w = np.array([r[2] for r in rows], float), np.array([r[0] for r in rows]), np.array([r[3] for r in rows])
+            d2 = block(x, np.array(coords)).min(axis=1)
+            live = np.flatnonzero(d2 > 0)
+            if not len(live):
+                break
+            # as in the scan, where nothing was added since
+            key = old if len(ids) == known else np.array([-np.log(unit_value(int(rows[j][1]), t, seed)) / (w[j] * d2[j]) if d2[j] > 0 else np.inf for j in range(len(rows))])
+            best = min(live.tolist(), key=lambda j: (key[j], rows[j][1]))
+            if len(rows) == TOP and key[best] > old[-1]:
+                break
+            ids.append(rows[best][1])
+            coords.append(rows[best][2])
     return CentreSet(np.array(ids, np.int64), np.array(coords, float))
 
 

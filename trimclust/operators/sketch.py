@@ -41,12 +41,12 @@ def sketch_size(k: int, z: int, size: str | int) -> int:
     raise ParameterError(f"sketch size {size!r}: 'guarantee', 'experiment' or a number from k on")
 
 
-def build_sketch(points: DataFrame, k: int, z: int, size: str | int = "guarantee", seed: int = 0, method: str = "auto", max_scans: int = 12) -> Sketch:
-    """Seed and weigh. ``method``: "d2" scans once for each seed, "oversampled" about a dozen times;
-    "auto" takes the first up to ``max_scans`` seeds."""
+def build_sketch(points: DataFrame, k: int, z: int, size: str | int = "guarantee", seed: int = 0, method: str = "d2") -> Sketch:
+    """Seed and weigh. ``method``: "d2" draws seed after seed (some of them from one scan each), "oversampled"
+    takes about a dozen scans whatever the number of seeds, and is another algorithm."""
     m = sketch_size(k, z, size)
-    if method == "auto":
-        method = "d2" if m <= max_scans else "oversampled"
+    if method not in ("d2", "oversampled"):
+        raise ParameterError(f"seeding {method!r}: 'd2' or 'oversampled'")
     reps = d2_seed(points, m, seed) if method == "d2" else oversampled_seed(points, m, seed=seed)
     sizes = {r["centre_id"]: r["weight"] for r in cell_weights(nearest(points, reps)).collect()}
     return Sketch(reps, np.array([sizes.get(int(i), 0.0) for i in reps.ids]), points)

@@ -21,6 +21,9 @@ from .planner import choose
 #: Sketch size and scope of the discard tests: as experiments are run, and as quality is proven.
 PROFILES = {"experiment": ("experiment", "overall"), "proof": ("guarantee", "fresh")}
 
+#: Points up to which a search on all of them is allowed.
+MOST_FULL = 200_000
+
 
 @dataclass
 class ClusteringModel:
@@ -56,7 +59,7 @@ def load(path: str, spark: SparkSession) -> ClusteringModel:
 
 def fit(
     points: DataFrame, k: int, z: int, *, profile: str = "experiment", sketch: str | int | None = None, scope: str | None = None, eps: float = 1e-4, seed: int = 0,
-    seeding: str = "auto", engine: str = "auto", expand: str = "farthest", final_centres: str = "input", discard_eps: float | None = None, max_discards: float | None = None, swap_width: int = 1, init="d2",
+    seeding: str = "d2", engine: str = "auto", expand: str = "farthest", final_centres: str = "input", discard_eps: float | None = None, max_discards: float | None = None, swap_width: int = 1, init="d2",
 ) -> ClusteringModel:
     """Cluster ``points`` (point_id, features, weight) into ``k`` cells, leaving about ``z`` copies out.
 
@@ -73,6 +76,8 @@ def fit(
     check_parameters(facts.n, k, z, eps)
     small = None
     if size == "full":
+        if facts.n > MOST_FULL:
+            raise ParameterError(f"a search on all {facts.n} points would gather them on one host; {MOST_FULL} are the most")
         c = CentreSet.of(points)
         weights = {r[0]: r[1] for r in points.select("point_id", "weight").collect()}
         p = Weighted(c.ids, c.coords, np.array([weights[int(i)] for i in c.ids]))

@@ -42,6 +42,6 @@ def nearest_sql(points: str = "x", centres: str = "c") -> str:
     return f"SELECT p, f, w, label, c.id AS centre, d2 FROM (SELECT x.*, c.id, {sqd('x.f', 'c.f')} AS d2, row_number() OVER (PARTITION BY x.p ORDER BY {sqd('x.f', 'c.f')}, c.id) AS r FROM {points} x, {centres} c) c WHERE r = 1"
 
 
-def small_with_centres(ids=CENTRES) -> str:
+def with_centres(ids=CENTRES) -> str:
     """CTEs x (points), c (centres) and a (assignment)."""
-    return f"x AS ({SMALL}), c AS (SELECT p AS id, f FROM x WHERE p IN {tuple(ids)}), a AS ({nearest_sql()})"
+    return f"x AS ({LARGE}), c AS (SELECT p AS id, f FROM x WHERE p IN {tuple(ids)}), a AS ({nearest_sql()})"

@@ -21,12 +21,13 @@ from ..operators.far import farthest, kept
 from ..operators.points import CentreSet
 from ..operators.search import Weighted, certify, discarding_search, plain_search
 from ..operators.seeding import d2_seed, oversampled_seed
-from ..operators.sketch import build_sketch
+from ..operators.sketch import build_sketch, ratio
 from ..plans import compare, theory
 from ..plans.model import fit
 from ..sources.fixtures import emb_q, emb_small, events_points, line_q, orders_points, supp_open, table
 from ..sources.workloads import inject_noise, mixture, mixture_truth, rare_classes
-from .common import CENTRES, LARGE, SMALL, K, Z, nearest_sql, query, small_with_centres, sqd
+from .common import CENTRES, LARGE, SMALL, K, Z, nearest_sql, query, sqd, with_centres
+from .oracles import chosen, farthest_sql, search_sql, seeds_sql, slack_sql
 from .primitives import assigned, centres
 
 
@@ -35,40 +36,39 @@ def weighted(points: DataFrame) -> Weighted:
     return Weighted(np.array([r[0] for r in rows]), np.array([r[1] for r in rows], float), np.array([r[2] for r in rows]))
 
 
-def seed_sql(count: int, seed: int = 0, points: str = SMALL) -> str:
-    """CTE chain: seeds s0, s1, ... by the race of draws."""
-    out = [f"x AS MATERIALIZED ({points})", "s0 AS MATERIALIZED (SELECT 0 AS pos, p, f FROM x ORDER BY p LIMIT 1)"]
-    for t in range(1, count):
-        so_far = " UNION ALL ".join(f"SELECT * FROM s{i}" for i in range(t))
-        out.append(f"d{t} AS MATERIALIZED (SELECT x.p, any_value(x.f) AS f, any_value(x.w) AS w, min({sqd('x.f', 's.f')}) AS d2 FROM x, ({so_far}) s GROUP BY x.p)")
-        out.append(f"s{t} AS MATERIALIZED (SELECT {t} AS pos, p, f FROM d{t} WHERE d2 > 0 ORDER BY -ln({unit_sql('p', str(t), str(seed))}) / (w * d2), p LIMIT 1)")
-    return ", ".join(out)
-
-
-@query(f"WITH {seed_sql(12)} " + " UNION ALL ".join(f"SELECT CAST(pos AS INTEGER) AS pos, p AS point_id FROM s{i}" for i in range(12)))
+@query(f"WITH {seeds_sql(12)} {chosen(12)}")
 def d2_seed_12(spark, sf_dir):
-    c = d2_seed(emb_small(spark, sf_dir), 12)
+    c = d2_seed(emb_q(spark, sf_dir), 12)
     return spark.createDataFrame([(i, int(p)) for i, p in enumerate(c.ids)], "pos int, point_id long")
 
 
-@query(f"WITH {seed_sql(8)} " + " UNION ALL ".join(f"SELECT {i} AS pos, sum(w * d2) AS phi FROM d{i}" for i in range(1, 8)))
+@query(f"WITH {seeds_sql(8)} SELECT CAST(pos AS INTEGER) AS pos, phi FROM s WHERE pos > 0")
 def d2_potential_trace(spark, sf_dir):
     trace: list = []
-    d2_seed(emb_small(spark, sf_dir), 8, trace=trace)
+    d2_seed(emb_q(spark, sf_dir), 8, trace=trace)
     return spark.createDataFrame([(i, float(v)) for i, v in trace], "pos int, phi double")
 
 
-_SKETCH = f"WITH {seed_sql(10)}, c AS (" + " UNION ALL ".join(f"SELECT p AS id, f FROM s{i}" for i in range(10)) + f"), a AS ({nearest_sql()})"
+_SKETCH = f"WITH {seeds_sql(10)}, chosen AS ({chosen(10)}), c AS (SELECT point_id AS id, f FROM chosen JOIN x ON p = point_id), a AS ({nearest_sql()})"
 
 
 @query(f"{_SKETCH} SELECT centre AS point_id, sum(w) AS weight FROM a GROUP BY centre")
 def sketch_weights(spark, sf_dir):
-    return build_sketch(emb_small(spark, sf_dir), 3, 7, "experiment").to_df().select("point_id", "weight")
+    return build_sketch(emb_q(spark, sf_dir), 3, 7, "experiment").to_df().select("point_id", "weight")
 
 
-@query("SELECT 80.0::DOUBLE AS weight, 10::BIGINT AS n")
+@query(f"{_SKETCH} SELECT sum(w) AS weight, count(DISTINCT centre) AS n FROM a")
 def sketch_total(spark, sf_dir):
-    return build_sketch(emb_small(spark, sf_dir), 3, 7, "experiment").to_df().agg(F.sum("weight").alias("weight"), F.count(F.lit(1)).alias("n"))
+    return build_sketch(emb_q(spark, sf_dir), 3, 7, "experiment").to_df().agg(F.sum("weight").alias("weight"), F.count(F.lit(1)).alias("n"))
+
+
+@query(f"""{_SKETCH}, o AS (SELECT p AS id, f FROM x WHERE p IN {CENTRES}), full_a AS ({nearest_sql('x', 'o')}),
+y AS (SELECT c.id AS p, c.f, n.w, 0 AS label FROM c JOIN (SELECT centre, sum(w) AS w FROM a GROUP BY centre) n ON n.centre = c.id), part_a AS ({nearest_sql('y', 'o')})
+SELECT (SELECT sum(w * d2) FROM full_a) AS full_cost, (SELECT sum(w * d2) FROM part_a) AS sketch_cost""")
+def sketch_ratio(spark, sf_dir):
+    x = emb_q(spark, sf_dir)
+    full, part, _, _ = ratio(x, build_sketch(x, 3, 7, "experiment"), [CentreSet.of(x.where(F.col("point_id").isin(*CENTRES)))])[0]
+    return spark.createDataFrame([(full, part)], "full_cost double, sketch_cost double")
 
 
 @query()
@@ -84,6 +84,10 @@ t AS MATERIALIZED (SELECT u.p AS u, v.id AS v, x.p, least({sqd('x.f', 'u.f')}, m
   FROM x u, c v, c o, x WHERE u.p NOT IN {CENTRES} AND o.id <> v.id GROUP BY u.p, v.id, x.p, x.f, u.f)"""
 
 
+def small_centres(spark, sf_dir) -> CentreSet:
+    return CentreSet.of(emb_small(spark, sf_dir).where(F.col("point_id").isin(*CENTRES)))
+
+
 def swap_rows(points: DataFrame, c: CentreSet) -> DataFrame:
     """(u, v, point, distance after the swap) from nearest and second-nearest centres."""
     from ..operators.assign import nearest_two
@@ -112,12 +116,12 @@ def swap_table_relational(points: DataFrame, c: CentreSet) -> DataFrame:
 
 @query(f"{_SWAPS} SELECT u, v, sum(d2) AS cost FROM t GROUP BY u, v")
 def swap_table(spark, sf_dir):
-    return swap_table_relational(emb_small(spark, sf_dir), centres(spark, sf_dir))
+    return swap_table_relational(emb_small(spark, sf_dir), small_centres(spark, sf_dir))
 
 
 @query(f"{_SWAPS} SELECT u, v, sum(d2) AS cost FROM t GROUP BY u, v ORDER BY cost, u, v LIMIT 1")
 def best_swap(spark, sf_dir):
-    return swap_table_relational(emb_small(spark, sf_dir), centres(spark, sf_dir)).orderBy("cost", "u", "v").limit(1)
+    return swap_table_relational(emb_small(spark, sf_dir), small_centres(spark, sf_dir)).orderBy("cost", "u", "v").limit(1)
 
 
 def plain_sql(steps: int) -> str:
@@ -138,17 +142,19 @@ def plain_search_query(spark, sf_dir):
     return spark.createDataFrame([(int(i), r.cost) for i in r.centre_ids], "centre_id long, cost double")
 
 
-@query("WITH t AS (SELECT 0 AS x) SELECT true AS same_centres, true AS same_cost FROM t")
+_COPIES = f"SELECT row_number() OVER (ORDER BY p, i) - 1 AS p, f, w, label FROM (SELECT *, unnest(range(0, 1 + p % 3)) AS i FROM ({SMALL.replace('< 80', '< 24')}))"
+
+
+@query(f"SELECT cost AS weighted_cost, cost AS copies_cost, discarded AS n_discarded FROM ({search_sql('overall', (0, 1, 3), 40, points=_COPIES)}) ORDER BY step DESC LIMIT 1")
 def weights_are_copies(spark, sf_dir):
-    """A weighted search equals that on physical copies."""
+    """A weighted search ends as that on physical copies does."""
     p = weighted(emb_small(spark, sf_dir, 24))
     p.w = 1.0 + p.ids % 3
     ids = np.repeat(np.arange(len(p.ids)), p.w.astype(int))
     copies = Weighted(np.arange(len(ids)), p.x[ids], np.ones(len(ids)))
-    a = discarding_search(p, 3, 4, init="first", scope="overall")
-    b = discarding_search(copies, 3, 4, init=[int(np.flatnonzero(ids == i)[0]) for i in range(3)], scope="overall")
-    same = sorted(map(tuple, p.x[np.isin(p.ids, a.centre_ids)])) == sorted(map(tuple, copies.x[np.isin(copies.ids, b.centre_ids)]))
-    return spark.createDataFrame([(same, a.cost == b.cost)], "same_centres boolean, same_cost boolean")
+    a = discarding_search(p, 3, 4, init="first", scope="overall", max_rounds=40)
+    b = discarding_search(copies, 3, 4, init=[int(np.flatnonzero(ids == i)[0]) for i in range(3)], scope="overall", max_rounds=40)
+    return spark.createDataFrame([(a.cost, b.cost, float(sum(a.discarded.values())))], "weighted_cost double, copies_cost double, n_discarded double")
 
 
 @query(f"""WITH x AS MATERIALIZED ({SMALL.replace('< 80', '< 30')}), q AS MATERIALIZED (SELECT a.p AS a, b.p AS b, {sqd('a.f', 'b.f')} AS d FROM x a, x b),
@@ -169,23 +175,23 @@ def double_swap_best(spark, sf_dir):
 _GONE = f"z AS (SELECT p FROM a ORDER BY d2 DESC, p LIMIT {Z})"
 
 
-@query(f"WITH {small_with_centres()}, {_GONE} SELECT sum(d2) AS cost FROM (SELECT d2, row_number() OVER (ORDER BY d2 DESC, p) AS r FROM a WHERE p NOT IN (SELECT p FROM z)) WHERE r > {Z}")
+@query(f"WITH {with_centres()}, {_GONE} SELECT sum(d2) AS cost FROM (SELECT d2, row_number() OVER (ORDER BY d2 DESC, p) AS r FROM a WHERE p NOT IN (SELECT p FROM z)) WHERE r > {Z}")
 def discard_gain_fresh(spark, sf_dir):
     near = assigned(spark, sf_dir)
     rest = kept(near, farthest(near, Z))
     return kept(rest, farthest(rest, Z)).agg(F.sum("d2").alias("cost"))
 
 
-@query(f"WITH {small_with_centres()}, {_GONE} SELECT sum(d2) AS cost FROM a WHERE p NOT IN (SELECT p FROM z)")
+@query(f"WITH {with_centres()}, {_GONE} SELECT sum(d2) AS cost FROM a WHERE p NOT IN (SELECT p FROM z)")
 def discard_gain_overall(spark, sf_dir):
     near = assigned(spark, sf_dir)
     return kept(near, farthest(near, Z)).agg(F.sum("d2").alias("cost"))
 
 
 def _swap_discard(spark, sf_dir, scope: str) -> DataFrame:
-    near = assigned(spark, sf_dir)
+    near = nearest(emb_small(spark, sf_dir), small_centres(spark, sf_dir))
     gone = farthest(near, Z).select("point_id", F.lit(True).alias("_gone"))
-    rows = swap_rows(emb_small(spark, sf_dir), centres(spark, sf_dir)).join(F.broadcast(gone), "point_id", "left")
+    rows = swap_rows(emb_small(spark, sf_dir), small_centres(spark, sf_dir)).join(F.broadcast(gone), "point_id", "left")
     rows = rows.where("_gone is null") if scope == "fresh" else rows
     rank = F.row_number().over(Window.partitionBy("u", "v").orderBy(F.desc("d2"), "point_id"))
     left = rows.withColumn("_r", rank).where(F.col("_r") > Z)
@@ -198,33 +204,34 @@ query(f"{_SWAP_GONE} SELECT u, v, sum(d2) AS cost FROM (SELECT *, row_number() O
 query(f"{_SWAP_GONE} SELECT u, v, sum(d2) AS cost FROM (SELECT *, row_number() OVER (PARTITION BY u, v ORDER BY d2 DESC, p) AS r FROM t) WHERE r > {Z} AND p NOT IN (SELECT p FROM z) GROUP BY u, v", "swap_discard_overall")(lambda s, d: _swap_discard(s, d, "overall"))
 
 
-def _search(scope: str):
-    def run(spark, sf_dir):
-        r = discarding_search(weighted(emb_small(spark, sf_dir)), K, Z, init=CENTRES, scope=scope, max_rounds=40)
-        rows = [(i, t["phase"], int(t["u"]), int(t["v"]), float(t["cost"]), float(t["discarded"])) for i, t in enumerate(r.trace)]
-        return spark.createDataFrame(rows, "step int, phase string, u long, v long, cost double, discarded double")
+def _trace(spark, r) -> DataFrame:
+    rows = [(i, t["phase"], int(t["u"]), int(t["v"]), float(t["cost"]), float(t["discarded"])) for i, t in enumerate(r.trace)]
+    return spark.createDataFrame(rows, "step int, phase string, u long, v long, cost double, discarded double")
 
-    return run
+
+def _search(scope: str):
+    return lambda spark, sf_dir: _trace(spark, discarding_search(weighted(emb_small(spark, sf_dir)), K, Z, init=CENTRES, scope=scope, max_rounds=40))
 
 
 for _scope in ("fresh", "overall", "printed"):
-    query(None, f"discarding_search_{_scope}")(_search(_scope))
+    query(search_sql(_scope, CENTRES, 40), f"discarding_search_{_scope}")(_search(_scope))
 
 
-@query("SELECT true AS optimal")
+@query(slack_sql("overall", CENTRES, 40))
 def local_optimality(spark, sf_dir):
+    """Neither a discard nor a swap with a discard gains enough where the search ends: both slacks are positive."""
     p = weighted(emb_small(spark, sf_dir))
-    r = discarding_search(p, K, Z, init=CENTRES, scope="overall")
-    return spark.createDataFrame([(bool(certify(p, r.centre_ids, r.discarded, Z, 1e-4, "overall")["optimal"]),)], "optimal boolean")
+    r = discarding_search(p, K, Z, init=CENTRES, scope="overall", max_rounds=40)
+    c = certify(p, r.centre_ids, r.discarded, Z, 1e-4, "overall")
+    return spark.createDataFrame([(c["cost"], c["discard_slack"], c["swap_slack"])], "cost double, discard_slack double, swap_slack double")
 
 
-@query("SELECT true AS same")
+@query(search_sql("overall", CENTRES, 40))
 def engines_agree(spark, sf_dir):
+    """The search with its candidates dealt over tasks."""
     from ..operators.search import Tasks
 
-    p = weighted(emb_small(spark, sf_dir))
-    a, b = (discarding_search(p, K, Z, init=CENTRES, scope="overall", host=h) for h in (None, Tasks(spark, 3)))
-    return spark.createDataFrame([(a.trace == b.trace and a.discarded == b.discarded,)], "same boolean")
+    return _trace(spark, discarding_search(weighted(emb_small(spark, sf_dir)), K, Z, init=CENTRES, scope="overall", max_rounds=40, host=Tasks(spark, 3)))
 
 
 def _fit_rows(spark, model):
@@ -247,31 +254,31 @@ def expand_members(spark, sf_dir):
     return fit(emb_q(spark, sf_dir).drop("label"), 5, 10, expand="members").discarded
 
 
-@query(f"""WITH {small_with_centres()}, {_GONE}, m AS (SELECT centre, list_transform(range(1, 9), lambda i: list_sum(list_transform(l, lambda f: f[i])) / len(l)) AS f FROM (SELECT centre, list(f) AS l FROM a WHERE p NOT IN (SELECT p FROM z) GROUP BY centre))
-SELECT centre AS centre_id, round(f[1], 6) AS x, round(f[8], 6) AS y FROM m""")
+@query(f"""WITH {with_centres()}, {_GONE}, m AS (SELECT centre, list_transform(range(1, 65), lambda i: list_sum(list_transform(l, lambda f: f[i])) / len(l)) AS f FROM (SELECT centre, list(f) AS l FROM a WHERE p NOT IN (SELECT p FROM z) GROUP BY centre))
+SELECT centre AS centre_id, round(f[1], 6) AS x, round(f[64], 6) AS y FROM m""")
 def recentre(spark, sf_dir):
     near = assigned(spark, sf_dir)
     c = averages(kept(near, farthest(near, Z)), centres(spark, sf_dir))
-    return spark.createDataFrame([(int(i), round(float(x[0]), 6), round(float(x[7]), 6)) for i, x in zip(c.ids, c.coords, strict=True)], "centre_id long, x double, y double")
+    return spark.createDataFrame([(int(i), round(float(x[0]), 6), round(float(x[63]), 6)) for i, x in zip(c.ids, c.coords, strict=True)], "centre_id long, x double, y double")
 
 
 # alternation: rounds unrolled; coordinates of means are compared after rounding
 
 
 def lloyd_sql(rounds: int, z: int) -> str:
-    out = [f"x AS MATERIALIZED ({SMALL})", f"c0 AS MATERIALIZED (SELECT row_number() OVER (ORDER BY p) - 1 AS id, f FROM x WHERE p IN {CENTRES})"]
+    out = [f"x AS MATERIALIZED ({LARGE})", f"c0 AS MATERIALIZED (SELECT row_number() OVER (ORDER BY p) - 1 AS id, f FROM x WHERE p IN {CENTRES})"]
     for t in range(rounds + 1):
-        d = "list_sum(list_transform(range(1, 9), lambda i: (x.f[i] - c.f[i]) * (x.f[i] - c.f[i])))"
+        d = "list_sum(list_transform(range(1, 65), lambda i: (x.f[i] - c.f[i]) * (x.f[i] - c.f[i])))"
         out.append(f"a{t} AS MATERIALIZED (SELECT p, f, id, d2 FROM (SELECT x.p, x.f, c.id, {d} AS d2, row_number() OVER (PARTITION BY x.p ORDER BY {d}, c.id) AS r FROM x, c{t} c) WHERE r = 1)")
         out.append(f"b{t} AS MATERIALIZED (SELECT * FROM (SELECT *, row_number() OVER (ORDER BY d2 DESC, p) AS far FROM a{t}) WHERE far > {z})")
-        out.append(f"c{t + 1} AS MATERIALIZED (SELECT id, list_transform(range(1, 9), lambda i: list_sum(list_transform(l, lambda f: f[i])) / len(l)) AS f FROM (SELECT id, list(f) AS l FROM b{t} GROUP BY id))")
+        out.append(f"c{t + 1} AS MATERIALIZED (SELECT id, list_transform(range(1, 65), lambda i: list_sum(list_transform(l, lambda f: f[i])) / len(l)) AS f FROM (SELECT id, list(f) AS l FROM b{t} GROUP BY id))")
     return ", ".join(out)
 
 
 def _lloyd(z: int, rounds: int):
     def run(spark, sf_dir):
         c = centres(spark, sf_dir)
-        f = trimmed_lloyd(emb_small(spark, sf_dir), K, z, init=CentreSet(np.arange(len(c)), c.coords), max_iter=rounds, tol=-1.0)
+        f = trimmed_lloyd(emb_q(spark, sf_dir), K, z, init=CentreSet(np.arange(len(c)), c.coords), max_iter=rounds, tol=-1.0)
         return spark.createDataFrame([(i, round(v, 4)) for i, v in enumerate(f.trace)], "round int, cost double")
 
     return run
@@ -285,9 +292,9 @@ for _name, _z, _rounds in (("lloyd_round", 0, 1), ("lloyd_5", 0, 5), ("trimmed_l
     query(_trace_sql(_rounds, _z), _name)(_lloyd(_z, _rounds))
 
 
-@query(f"SELECT vec_id AS point_id FROM embeddings WHERE vec_id < 80 ORDER BY {unit_sql('vec_id', chr(39) + 'uniform' + chr(39), '0')} , vec_id LIMIT {K}".replace("md5(CAST(vec_id AS VARCHAR) || '|' || CAST('uniform' AS VARCHAR)", "md5(CAST(vec_id AS VARCHAR) || '|' || 'uniform'"))
+@query(f"SELECT vec_id AS point_id FROM embeddings ORDER BY {unit_sql('vec_id', chr(39) + 'uniform' + chr(39), '0')} , vec_id LIMIT {K}".replace("md5(CAST(vec_id AS VARCHAR) || '|' || CAST('uniform' AS VARCHAR)", "md5(CAST(vec_id AS VARCHAR) || '|' || 'uniform'"))
 def uniform_start(spark, sf_dir):
-    x = emb_small(spark, sf_dir)
+    x = emb_q(spark, sf_dir)
     c = start(x, K, "uniform", 0)
     rows = spark.createDataFrame([([float(v) for v in r],) for r in c.coords], "features array<double>")
     return x.join(rows, "features").select("point_id")
@@ -333,10 +340,10 @@ def facility_round(spark, sf_dir):
     return reduced_values(pairs(x), price_table(spark, ids, _PRICE + ids), costs)
 
 
-@query("SELECT true AS bound_holds, true AS has_facilities")
+@query()
 def facility_solution(spark, sf_dir):
     r = lagrangian_facilities(emb_small(spark, sf_dir), 3000.0, Z)
-    return spark.createDataFrame([(bool(r.bound <= r.cost + 1e-6), r.k > 0)], "bound_holds boolean, has_facilities boolean")
+    return spark.createDataFrame([(float(r.bound), float(r.cost), int(r.k), len(r.outliers))], "bound double, cost double, k int, n_outliers int")
 
 
 @query("SELECT s_suppkey AS point_id, round(s_acctbal / 100) AS x, greatest(1.0, round(abs(s_acctbal) / 100)) AS open_cost FROM supplier")
@@ -361,17 +368,9 @@ def dbscan_labels(spark, sf_dir):
     return dbscan(emb_small(spark, sf_dir), _R, 4)
 
 
-def kcenter_sql(k: int) -> str:
-    out = [f"x AS MATERIALIZED ({SMALL})", "s0 AS MATERIALIZED (SELECT 0 AS pos, p, f FROM x ORDER BY p LIMIT 1)"]
-    for t in range(1, k):
-        so_far = " UNION ALL ".join(f"SELECT * FROM s{i}" for i in range(t))
-        out.append(f"s{t} AS MATERIALIZED (SELECT {t} AS pos, x.p, any_value(x.f) AS f FROM x, ({so_far}) s GROUP BY x.p ORDER BY min({sqd('x.f', 's.f')}) DESC, x.p LIMIT 1)")
-    return ", ".join(out)
-
-
-@query(f"WITH {kcenter_sql(6)} " + " UNION ALL ".join(f"SELECT CAST(pos AS INTEGER) AS pos, p AS point_id FROM s{i}" for i in range(6)), "kcenter_greedy")
+@query(f"WITH {farthest_sql(6)} {chosen(6)}", "kcenter_greedy")
 def kcenter_query(spark, sf_dir):
-    c, _ = kcenter_greedy(emb_small(spark, sf_dir), 6)
+    c, _ = kcenter_greedy(emb_q(spark, sf_dir), 6)
     return spark.createDataFrame([(i, int(p)) for i, p in enumerate(c.ids)], "pos int, point_id long")
 
 
@@ -381,14 +380,28 @@ def exact_query(spark, sf_dir):
     return exact_table(emb_small(spark, sf_dir, 14), 2)
 
 
-@query("SELECT true AS within_bound, true AS relaxation_holds")
+_TINY = SMALL.replace("< 80", "< 12")
+
+
+def _exact_sql(k: int, z: int) -> str:
+    """The least trimmed cost over all sets of k centres, by enumeration."""
+    sets = ", ".join(f"x c{i}" for i in range(k))
+    order = " AND ".join(f"c{i}.p < c{i + 1}.p" for i in range(k - 1))
+    least = "least(" + ", ".join(sqd("x.f", f"c{i}.f") for i in range(k)) + ")"
+    ids = ", ".join(f"c{i}.p AS p{i}" for i in range(k))
+    by = ", ".join(f"p{i}" for i in range(k))
+    return f"(SELECT min(cost) FROM (SELECT sum(d2) AS cost FROM (SELECT *, row_number() OVER (PARTITION BY {by} ORDER BY d2 DESC, p) AS r FROM (SELECT {ids}, x.p, {least} AS d2 FROM {sets}, x WHERE {order})) WHERE r > {z} GROUP BY {by}))"
+
+
+@query(f"WITH x AS ({_TINY}) SELECT {_exact_sql(2, 2)} AS best, (SELECT cost FROM ({search_sql('overall', (0, 1), 40, z=2, points=_TINY)}) ORDER BY step DESC LIMIT 1) AS ours, {_exact_sql(3, 0)} AS more_centres, {_exact_sql(2, 1)} AS left_out")
 def opt_ratio(spark, sf_dir):
+    """The optimum and ours for k = z = 2; the optima of three centres and of two with one point left out."""
     from ..baselines.exact import exact_trimmed
 
     p = weighted(emb_small(spark, sf_dir, 12))
-    best = exact_trimmed(p, 2, 2)[0]
-    ours = discarding_search(p, 2, 2, init="first", scope="overall").cost
-    return spark.createDataFrame([(ours <= 274 * best, theory.relaxed_cost_check(p, 2, 1)[2])], "within_bound boolean, relaxation_holds boolean")
+    ours = discarding_search(p, 2, 2, init="first", scope="overall", max_rounds=40).cost
+    more, less, _ = theory.relaxed_cost_check(p, 2, 1)
+    return spark.createDataFrame([(float(exact_trimmed(p, 2, 2)[0]), float(ours), float(more), float(less))], "best double, ours double, more_centres double, left_out double")
 
 
 @query(f"WITH x AS ({SMALL.replace('< 80', '< 30')}), q AS (SELECT a.p AS a, b.p AS b, {sqd('a.f', 'b.f')} AS d FROM x a, x b) SELECT count(*) AS n_violations FROM q ab, q ac, q cb WHERE ab.a = ac.a AND ab.b = cb.b AND ac.b = cb.a AND ab.d > 2 * (ac.d + cb.d)")
@@ -409,15 +422,15 @@ def captures_query(spark, sf_dir):
     return spark.createDataFrame([(int(p.ids[CENTRES[i]]), int(p.ids[_OTHERS[j]])) for i, j in got], "ours long, other long")
 
 
-@query("SELECT true AS each_once, true AS partners, true AS same_sums")
+@query(f"{_CAP} SELECT (SELECT count(*) FROM m WHERE 2 * n > total) AS n_captured, (SELECT count(DISTINCT other) FROM m) AS n_partners, (SELECT sum(d2) FROM a) AS own_sum, (SELECT sum(d2) FROM a) AS image_sum")
 def proof_objects(spark, sf_dir):
+    """Captures, partners of the optimal centres, and sums of squares over points and over their images."""
     p = weighted(emb_small(spark, sf_dir))
     none = np.zeros(len(p.ids), bool)
     cap = theory.captures(p, list(CENTRES), list(_OTHERS), none)
     swaps = theory.swap_pairs(K, cap)
-    mapping = theory.opposite(p, list(CENTRES), list(_OTHERS), none)
-    a, b = theory.own_square_sums(p, list(CENTRES), mapping)
-    return spark.createDataFrame([(len({j for _, j in cap}) == len(cap), sorted(j for _, j in swaps) == [0, 1, 2], a == b)], "each_once boolean, partners boolean, same_sums boolean")
+    a, b = theory.own_square_sums(p, list(CENTRES), theory.opposite(p, list(CENTRES), list(_OTHERS), none))
+    return spark.createDataFrame([(len({j for _, j in cap}), len({j for _, j in swaps}), a, b)], "n_captured long, n_partners long, own_sum double, image_sum double")
 
 
 @query("SELECT round((2 * sqrt(73.0::DOUBLE) - 16) / 9, 9) AS delta, 273.70406 AS ratio, 25.0 AS plain, round(power(4.0, 2), 1) AS plain_two".replace("273.70406", "273.70406::DOUBLE").replace("25.0", "25.0::DOUBLE").replace("round(power(4.0, 2), 1)", "16.0::DOUBLE"))

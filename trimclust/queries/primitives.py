@@ -11,32 +11,32 @@ from ..operators import cost, far, metric, quality
 from ..operators.assign import cell_weights, nearest, nearest_joined, nearest_two
 from ..operators.points import CentreSet, collapse, minmax, standardise
 from ..sources.fixtures import emb_q, emb_small, events_points, orders_points, part_q, table
-from .common import CENTRES, LARGE, SMALL, Z, nearest_sql, query, small_with_centres, sqd
+from .common import CENTRES, LARGE, Z, nearest_sql, query, sqd, with_centres
 
 
 def centres(spark, sf_dir, ids=CENTRES) -> CentreSet:
-    return CentreSet.of(emb_small(spark, sf_dir).where(F.col("point_id").isin(*ids)))
+    return CentreSet.of(emb_q(spark, sf_dir).where(F.col("point_id").isin(*ids)))
 
 
 def assigned(spark, sf_dir):
-    return nearest(emb_small(spark, sf_dir), centres(spark, sf_dir))
+    return nearest(emb_q(spark, sf_dir), centres(spark, sf_dir))
 
 
-@query(f"WITH x AS ({SMALL}) SELECT a.p AS a, b.p AS b, {sqd('a.f', 'b.f')} AS d2 FROM x a JOIN x b ON a.p < b.p")
+@query(f"WITH x AS ({LARGE}) SELECT a.p AS a, b.p AS b, {sqd('a.f', 'b.f')} AS d2 FROM x a JOIN x b ON a.p < b.p")
 def dist_pairs(spark, sf_dir):
-    x = emb_small(spark, sf_dir)
+    x = emb_q(spark, sf_dir)
     a, b = (x.select(F.col("point_id").alias(i), F.col("features").alias(f"f{i}")) for i in "ab")
     return a.join(b, F.col("a") < F.col("b")).select("a", "b", squared(F.col("fa"), F.col("fb")).alias("d2"))
 
 
-@query(f"WITH x AS ({SMALL}) SELECT a.p AS a, b.p AS b, CAST(list_sum(list_transform(range(1, 9), lambda i: abs(a.f[i] - b.f[i]))) AS DOUBLE) AS d FROM x a JOIN x b ON a.p < b.p")
+@query(f"WITH x AS ({LARGE}) SELECT a.p AS a, b.p AS b, CAST(list_sum(list_transform(range(1, 65), lambda i: abs(a.f[i] - b.f[i]))) AS DOUBLE) AS d FROM x a JOIN x b ON a.p < b.p")
 def dist_manhattan(spark, sf_dir):
-    x = emb_small(spark, sf_dir)
+    x = emb_q(spark, sf_dir)
     a, b = (x.select(F.col("point_id").alias(i), F.col("features").alias(f"f{i}")) for i in "ab")
     return a.join(b, F.col("a") < F.col("b")).select("a", "b", expr(F.col("fa"), F.col("fb"), "manhattan").alias("d"))
 
 
-@query(f"WITH {small_with_centres()} SELECT p AS point_id, centre AS centre_id, d2 FROM a")
+@query(f"WITH {with_centres()} SELECT p AS point_id, centre AS centre_id, d2 FROM a")
 def nearest_centre(spark, sf_dir):
     return assigned(spark, sf_dir).select("point_id", "centre_id", "d2")
 
@@ -53,19 +53,19 @@ def nearest_centre_join(spark, sf_dir):
     return nearest_joined(x, x.where("point_id < 12").select(F.col("point_id").alias("centre_id"), "features"))
 
 
-@query(f"""WITH x AS ({SMALL}), c AS (SELECT p AS id, f FROM x WHERE p IN {CENTRES}),
+@query(f"""WITH x AS ({LARGE}), c AS (SELECT p AS id, f FROM x WHERE p IN {CENTRES}),
 r AS (SELECT x.p, c.id, {sqd('x.f', 'c.f')} AS d2, row_number() OVER (PARTITION BY x.p ORDER BY {sqd('x.f', 'c.f')}, c.id) AS r FROM x, c)
 SELECT a.p AS point_id, a.id AS centre_id, a.d2, b.id AS second_id, b.d2 AS second_d2 FROM r a JOIN r b ON a.p = b.p AND a.r = 1 AND b.r = 2""")
 def two_nearest(spark, sf_dir):
-    return nearest_two(emb_small(spark, sf_dir), centres(spark, sf_dir)).select("point_id", "centre_id", "d2", "second_id", "second_d2")
+    return nearest_two(emb_q(spark, sf_dir), centres(spark, sf_dir)).select("point_id", "centre_id", "d2", "second_id", "second_d2")
 
 
-@query(f"WITH {small_with_centres()} SELECT centre AS centre_id, count(*) AS n_points, sum(w) AS weight FROM a GROUP BY centre")
+@query(f"WITH {with_centres()} SELECT centre AS centre_id, count(*) AS n_points, sum(w) AS weight FROM a GROUP BY centre")
 def cell_sizes(spark, sf_dir):
     return cell_weights(assigned(spark, sf_dir))
 
 
-@query(f"WITH {small_with_centres()} SELECT p AS point_id, d2 FROM a ORDER BY d2 DESC, p LIMIT {Z}")
+@query(f"WITH {with_centres()} SELECT p AS point_id, d2 FROM a ORDER BY d2 DESC, p LIMIT {Z}")
 def far_set(spark, sf_dir):
     return far.farthest(assigned(spark, sf_dir), Z).select("point_id", "d2")
 
@@ -95,9 +95,9 @@ def kept_points(spark, sf_dir):
     return far.kept(near, far.farthest(near, 25)).select("point_id", "weight")
 
 
-@query(f"WITH x AS ({SMALL}), d AS (SELECT sqrt({sqd('a.f', 'b.f')}) AS d FROM x a JOIN x b ON a.p < b.p) SELECT round(min(d), 6) AS dmin, round(max(d), 6) AS dmax, round(max(d) / min(d), 6) AS delta FROM d WHERE d > 0")
+@query(f"WITH x AS ({LARGE}), d AS (SELECT sqrt({sqd('a.f', 'b.f')}) AS d FROM x a JOIN x b ON a.p < b.p) SELECT round(min(d), 6) AS dmin, round(max(d), 6) AS dmax, round(max(d) / min(d), 6) AS delta FROM d WHERE d > 0")
 def spread(spark, sf_dir):
-    lo, hi, q = metric.spread(emb_small(spark, sf_dir))
+    lo, hi, q = metric.spread(emb_q(spark, sf_dir))
     return spark.createDataFrame([(round(lo, 6), round(hi, 6), round(q, 6))], "dmin double, dmax double, delta double")
 
 
@@ -118,7 +118,7 @@ def md5_draws(spark, sf_dir):
 
 def _cost(sql_value: str, column):
     def make(name):
-        return query(f"WITH {small_with_centres()} SELECT {sql_value} AS cost FROM a", name)(lambda spark, sf_dir: assigned(spark, sf_dir).agg(column().alias("cost")))
+        return query(f"WITH {with_centres()} SELECT {sql_value} AS cost FROM a", name)(lambda spark, sf_dir: assigned(spark, sf_dir).agg(column().alias("cost")))
 
     return make
 
@@ -129,7 +129,7 @@ _cost("round(sqrt(max(d2)), 6)", lambda: F.round(cost.kcenter(), 6))("cost_kcent
 _cost("round(sqrt(sum(w * d2)), 6)", lambda: F.round(cost.l2norm(), 6))("cost_l2norm")
 
 
-@query(f"WITH {small_with_centres()} SELECT sum(d2) AS cost FROM (SELECT d2, row_number() OVER (ORDER BY d2 DESC, p) AS r FROM a) WHERE r > {Z}")
+@query(f"WITH {with_centres()} SELECT sum(d2) AS cost FROM (SELECT d2, row_number() OVER (ORDER BY d2 DESC, p) AS r FROM a) WHERE r > {Z}")
 def cost_trimmed(spark, sf_dir):
     near = assigned(spark, sf_dir)
     return far.kept(near, far.farthest(near, Z)).agg(cost.kmeans().alias("cost"))
@@ -140,32 +140,32 @@ def cost_weighted(spark, sf_dir):
     return _part(spark, sf_dir).agg(cost.kmeans().alias("cost"))
 
 
-@query(f"WITH {small_with_centres()} SELECT centre AS centre_id, sum(w * d2) AS cost, round(sqrt(max(d2)), 6) AS radius FROM a GROUP BY centre")
+@query(f"WITH {with_centres()} SELECT centre AS centre_id, sum(w * d2) AS cost, round(sqrt(max(d2)), 6) AS radius FROM a GROUP BY centre")
 def cost_by_centre(spark, sf_dir):
     return assigned(spark, sf_dir).groupBy("centre_id").agg(cost.kmeans().alias("cost"), F.round(cost.kcenter(), 6).alias("radius"))
 
 
 for _kind in ("cube", "rollup"):
-    query(f"WITH {small_with_centres()} SELECT label, centre AS centre_id, sum(w * d2) AS cost, count(*) AS n FROM a GROUP BY {_kind} (label, centre)", f"cost_{_kind}")(
+    query(f"WITH {with_centres()} SELECT label, centre AS centre_id, sum(w * d2) AS cost, count(*) AS n FROM a GROUP BY {_kind} (label, centre)", f"cost_{_kind}")(
         lambda spark, sf_dir, kind=_kind: getattr(assigned(spark, sf_dir), kind)("label", "centre_id").agg(cost.kmeans().alias("cost"), F.count(F.lit(1)).alias("n"))
     )
 
 
-@query(f"WITH {small_with_centres()} SELECT label, centre AS centre_id, sum(w * d2) AS cost FROM a GROUP BY GROUPING SETS ((label), (centre), ())")
+@query(f"WITH {with_centres()} SELECT label, centre AS centre_id, sum(w * d2) AS cost FROM a GROUP BY GROUPING SETS ((label), (centre), ())")
 def cost_grouping_sets(spark, sf_dir):
     near = assigned(spark, sf_dir)
     return near.groupingSets([[F.col("label")], [F.col("centre_id")], []], "label", "centre_id").agg(cost.kmeans().alias("cost"))
 
 
-@query(f"""WITH {small_with_centres()}, f AS (SELECT p FROM a ORDER BY d2 DESC, p LIMIT {Z}), t AS (SELECT p FROM x WHERE label = 9),
+@query(f"""WITH {with_centres()}, f AS (SELECT p FROM a ORDER BY d2 DESC, p LIMIT {Z}), t AS (SELECT p FROM x WHERE label = 9),
 n AS (SELECT (SELECT count(*) FROM f) AS n_found, (SELECT count(*) FROM t) AS n_true, (SELECT count(*) FROM f WHERE p IN (SELECT p FROM t)) AS n_hit)
 SELECT n_found, n_true, n_hit, n_hit::DOUBLE / n_found AS precision, n_hit::DOUBLE / n_true AS recall FROM n""")
 def precision_recall(spark, sf_dir):
-    truth = emb_small(spark, sf_dir).where("label = 9").select("point_id")
+    truth = emb_q(spark, sf_dir).where("label = 9").select("point_id")
     return quality.report(far.farthest(assigned(spark, sf_dir), Z), truth).select("n_found", "n_true", "n_hit", "precision", "recall")
 
 
-@query(f"WITH {small_with_centres()}, f AS (SELECT p FROM a ORDER BY d2 DESC, p LIMIT 20) SELECT label, CAST(count(*) FILTER (p NOT IN (SELECT p FROM f)) AS BIGINT) AS n_kept, CAST(count(*) FILTER (p IN (SELECT p FROM f)) AS BIGINT) AS n_left_out FROM a GROUP BY label")
+@query(f"WITH {with_centres()}, f AS (SELECT p FROM a ORDER BY d2 DESC, p LIMIT 20) SELECT label, CAST(count(*) FILTER (p NOT IN (SELECT p FROM f)) AS BIGINT) AS n_kept, CAST(count(*) FILTER (p IN (SELECT p FROM f)) AS BIGINT) AS n_left_out FROM a GROUP BY label")
 def confusion_by_label(spark, sf_dir):
     near = assigned(spark, sf_dir)
     return quality.confusion(far.farthest(near, 20), near.select("point_id", "label"))
@@ -236,7 +236,7 @@ query(f"WITH t AS ({_SCALE_IN}), s AS (SELECT avg(a) AS ma, stddev_pop(a) AS sa,
 query(f"WITH t AS ({_SCALE_IN}), s AS (SELECT min(a) AS ma, max(a) - min(a) AS sa, min(b) AS mb, max(b) - min(b) AS sb FROM t) SELECT p AS point_id, round((a - ma) / sa, 6) AS x, round((b - mb) / sb, 6) AS y FROM t, s", "minmax")(lambda spark, sf_dir: _xy(minmax(_two(spark, sf_dir))))
 
 
-@query(f"WITH {small_with_centres()} SELECT p AS point_id, d2, row_number() OVER (PARTITION BY centre ORDER BY d2 DESC, p) AS r FROM a QUALIFY r <= 3", "topk_per_cell")
+@query(f"WITH {with_centres()} SELECT p AS point_id, d2, row_number() OVER (PARTITION BY centre ORDER BY d2 DESC, p) AS r FROM a QUALIFY r <= 3", "topk_per_cell")
 def topk_per_cell(spark, sf_dir):
     near = assigned(spark, sf_dir)
     r = F.row_number().over(Window.partitionBy("centre_id").orderBy(F.desc("d2"), "point_id"))

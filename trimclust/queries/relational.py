@@ -11,7 +11,7 @@ from ..operators.assign import nearest
 from ..operators.points import CentreSet
 from ..sources import planted
 from ..sources.fixtures import emb_q, emb_small, table
-from .common import CENTRES, LARGE, SMALL, Z, nearest_sql, query, small_with_centres, sqd
+from .common import CENTRES, LARGE, Z, nearest_sql, query, sqd, with_centres
 from .methods import weighted
 from .primitives import assigned, centres
 
@@ -19,17 +19,17 @@ _OTHER = (3, 11, 29)
 
 
 def _two_assignments(spark, sf_dir):
-    x = emb_small(spark, sf_dir)
+    x = emb_q(spark, sf_dir)
     other = CentreSet.of(x.where(F.col("point_id").isin(*_OTHER)))
     return assigned(spark, sf_dir), nearest(x, other)
 
 
-@query(f"WITH {small_with_centres()} SELECT a.p AS point_id, c.id AS centre_id, {sqd('a.f', 'c.f')} AS d2 FROM a, c")
+@query(f"WITH {with_centres()} SELECT a.p AS point_id, c.id AS centre_id, {sqd('a.f', 'c.f')} AS d2 FROM a, c")
 def join_broadcast(spark, sf_dir):
     from ..functions.distance import squared
 
     c = centres(spark, sf_dir).to_df(spark).select("centre_id", F.col("features").alias("_f"))
-    return emb_small(spark, sf_dir).crossJoin(F.broadcast(c)).select("point_id", "centre_id", squared(F.col("features"), F.col("_f")).alias("d2"))
+    return emb_q(spark, sf_dir).crossJoin(F.broadcast(c)).select("point_id", "centre_id", squared(F.col("features"), F.col("_f")).alias("d2"))
 
 
 @query("SELECT o_orderkey, c_mktsegment, round(o_totalprice, 2) AS price FROM orders JOIN customer ON o_custkey = c_custkey")
@@ -37,33 +37,33 @@ def join_hash(spark, sf_dir):
     return table(spark, sf_dir, "orders").join(table(spark, sf_dir, "customer"), F.col("o_custkey") == F.col("c_custkey")).select("o_orderkey", "c_mktsegment", F.round("o_totalprice", 2).alias("price"))
 
 
-@query(f"WITH {small_with_centres()} SELECT p AS point_id FROM a WHERE p IN (SELECT p FROM x WHERE label = 3)")
+@query(f"WITH {with_centres()} SELECT p AS point_id FROM a WHERE p IN (SELECT p FROM x WHERE label = 3)")
 def join_semi(spark, sf_dir):
-    return assigned(spark, sf_dir).join(emb_small(spark, sf_dir).where("label = 3").select("point_id"), "point_id", "left_semi").select("point_id")
+    return assigned(spark, sf_dir).join(emb_q(spark, sf_dir).where("label = 3").select("point_id"), "point_id", "left_semi").select("point_id")
 
 
-@query(f"WITH {small_with_centres()} SELECT p AS point_id FROM a WHERE p NOT IN (SELECT p FROM a ORDER BY d2 DESC, p LIMIT {Z})")
+@query(f"WITH {with_centres()} SELECT p AS point_id FROM a WHERE p NOT IN (SELECT p FROM a ORDER BY d2 DESC, p LIMIT {Z})")
 def join_anti(spark, sf_dir):
     near = assigned(spark, sf_dir)
     return near.join(far.farthest(near, Z).select("point_id"), "point_id", "left_anti").select("point_id")
 
 
-@query(f"WITH {small_with_centres()}, z AS (SELECT p FROM a ORDER BY d2 DESC, p LIMIT {Z}) SELECT a.p AS point_id, CASE WHEN z.p IS NULL THEN 1.0::DOUBLE ELSE 0.0::DOUBLE END AS weight FROM a LEFT JOIN z ON a.p = z.p")
+@query(f"WITH {with_centres()}, z AS (SELECT p FROM a ORDER BY d2 DESC, p LIMIT {Z}) SELECT a.p AS point_id, CASE WHEN z.p IS NULL THEN 1.0::DOUBLE ELSE 0.0::DOUBLE END AS weight FROM a LEFT JOIN z ON a.p = z.p")
 def join_left_weights(spark, sf_dir):
     near = assigned(spark, sf_dir)
     return near.join(far.farthest(near, Z).select("point_id", "discarded_w"), "point_id", "left").select("point_id", (F.col("weight") - F.coalesce("discarded_w", F.lit(0.0))).alias("weight"))
 
 
-@query(f"WITH {small_with_centres()}, c2 AS (SELECT p AS id, f FROM x WHERE p IN {_OTHER}), b AS ({nearest_sql('x', 'c2')}) SELECT a.centre AS one, b.centre AS two, count(*) AS n FROM a FULL JOIN b ON a.p = b.p GROUP BY a.centre, b.centre")
+@query(f"WITH {with_centres()}, c2 AS (SELECT p AS id, f FROM x WHERE p IN {_OTHER}), b AS ({nearest_sql('x', 'c2')}) SELECT a.centre AS one, b.centre AS two, count(*) AS n FROM a FULL JOIN b ON a.p = b.p GROUP BY a.centre, b.centre")
 def join_full_compare(spark, sf_dir):
     a, b = _two_assignments(spark, sf_dir)
     j = a.select("point_id", F.col("centre_id").alias("one")).join(b.select("point_id", F.col("centre_id").alias("two")), "point_id", "full")
     return j.groupBy("one", "two").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query(f"WITH x AS ({SMALL}) SELECT count(*) AS n FROM x a JOIN x b ON a.p < b.p AND a.label = b.label")
+@query(f"WITH x AS ({LARGE}) SELECT count(*) AS n FROM x a JOIN x b ON a.p < b.p AND a.label = b.label")
 def join_theta(spark, sf_dir):
-    x = emb_small(spark, sf_dir).select("point_id", "label")
+    x = emb_q(spark, sf_dir).select("point_id", "label")
     y = x.select(F.col("point_id").alias("q"), F.col("label").alias("l2"))
     return x.join(y, (F.col("point_id") < F.col("q")) & (F.col("label") == F.col("l2"))).agg(F.count(F.lit(1)).alias("n"))
 
@@ -103,32 +103,32 @@ def join_lateral(spark, sf_dir):
     return table(spark, sf_dir, "customer").join(top, F.col("c_custkey") == F.col("o_custkey")).select("c_custkey", "o_orderkey")
 
 
-@query(f"WITH {small_with_centres()} SELECT p AS point_id, CAST(rank() OVER (ORDER BY d2 DESC) AS INTEGER) AS r FROM a")
+@query(f"WITH {with_centres()} SELECT p AS point_id, CAST(rank() OVER (ORDER BY d2 DESC) AS INTEGER) AS r FROM a")
 def win_rank_far(spark, sf_dir):
     return assigned(spark, sf_dir).select("point_id", F.rank().over(Window.orderBy(F.desc("d2"))).alias("r"))
 
 
-@query(f"WITH {small_with_centres()} SELECT p AS point_id, sum(d2) OVER (PARTITION BY centre ORDER BY d2 DESC, p ROWS UNBOUNDED PRECEDING) AS gone FROM a")
+@query(f"WITH {with_centres()} SELECT p AS point_id, sum(d2) OVER (PARTITION BY centre ORDER BY d2 DESC, p ROWS UNBOUNDED PRECEDING) AS gone FROM a")
 def win_running_discard(spark, sf_dir):
     w = Window.partitionBy("centre_id").orderBy(F.desc("d2"), "point_id").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     return assigned(spark, sf_dir).select("point_id", F.sum("d2").over(w).alias("gone"))
 
 
-@query(f"WITH {small_with_centres()} SELECT p AS point_id, d2 - lag(d2) OVER (PARTITION BY centre ORDER BY d2, p) AS step FROM a")
+@query(f"WITH {with_centres()} SELECT p AS point_id, d2 - lag(d2) OVER (PARTITION BY centre ORDER BY d2, p) AS step FROM a")
 def win_lag_gap(spark, sf_dir):
     return assigned(spark, sf_dir).select("point_id", (F.col("d2") - F.lag("d2").over(Window.partitionBy("centre_id").orderBy("d2", "point_id"))).alias("step"))
 
 
-@query(f"WITH {small_with_centres()} SELECT p AS point_id, CAST(ntile(4) OVER (ORDER BY d2, p) AS INTEGER) AS quarter FROM a")
+@query(f"WITH {with_centres()} SELECT p AS point_id, CAST(ntile(4) OVER (ORDER BY d2, p) AS INTEGER) AS quarter FROM a")
 def win_ntile_radius(spark, sf_dir):
     return assigned(spark, sf_dir).select("point_id", F.ntile(4).over(Window.orderBy("d2", "point_id")).alias("quarter"))
 
 
-@query(f"WITH x AS ({SMALL}), q AS (SELECT a.p AS p, {sqd('a.f', 'b.f')} AS d, row_number() OVER (PARTITION BY a.p ORDER BY {sqd('a.f', 'b.f')}, b.p) AS r FROM x a, x b WHERE a.p <> b.p) SELECT p AS point_id, d AS k_dist2 FROM q WHERE r = 10")
+@query(f"WITH x AS ({LARGE}), q AS (SELECT a.p AS p, {sqd('a.f', 'b.f')} AS d, row_number() OVER (PARTITION BY a.p ORDER BY {sqd('a.f', 'b.f')}, b.p) AS r FROM x a, x b WHERE a.p <> b.p) SELECT p AS point_id, d AS k_dist2 FROM q WHERE r = 10")
 def win_kdistance(spark, sf_dir):
     from ..functions.distance import squared
 
-    x = emb_small(spark, sf_dir)
+    x = emb_q(spark, sf_dir)
     y = x.select(F.col("point_id").alias("o"), F.col("features").alias("g"))
     d = x.crossJoin(F.broadcast(y)).where("point_id <> o").select("point_id", "o", squared(F.col("features"), F.col("g")).alias("k_dist2"))
     return d.withColumn("_r", F.row_number().over(Window.partitionBy("point_id").orderBy("k_dist2", "o"))).where(F.col("_r") == 10).select("point_id", "k_dist2")
@@ -143,19 +143,19 @@ def topk_global(spark, sf_dir):
 _FAR = f"f AS (SELECT p FROM a ORDER BY d2 DESC, p LIMIT 20)"
 
 
-@query(f"WITH {small_with_centres()}, {_FAR} SELECT p AS point_id FROM f INTERSECT SELECT p FROM x WHERE label < 5")
+@query(f"WITH {with_centres()}, {_FAR} SELECT p AS point_id FROM f INTERSECT SELECT p FROM x WHERE label < 5")
 def set_true_positive(spark, sf_dir):
     near = assigned(spark, sf_dir)
     return far.farthest(near, 20).select("point_id").intersect(near.where("label < 5").select("point_id"))
 
 
-@query(f"WITH {small_with_centres()}, {_FAR} SELECT p AS point_id FROM a EXCEPT SELECT p FROM f")
+@query(f"WITH {with_centres()}, {_FAR} SELECT p AS point_id FROM a EXCEPT SELECT p FROM f")
 def set_kept(spark, sf_dir):
     near = assigned(spark, sf_dir)
     return near.select("point_id").subtract(far.farthest(near, 20).select("point_id"))
 
 
-@query(f"WITH {small_with_centres()} SELECT p AS point_id FROM a WHERE centre = 0 UNION ALL SELECT p FROM a WHERE centre <= 7")
+@query(f"WITH {with_centres()} SELECT p AS point_id FROM a WHERE centre = 0 UNION ALL SELECT p FROM a WHERE centre <= 7")
 def set_union_sketches(spark, sf_dir):
     near = assigned(spark, sf_dir)
     return near.where("centre_id = 0").select("point_id").unionByName(near.where("centre_id <= 7").select("point_id"))
@@ -193,9 +193,9 @@ def fn_string(spark, sf_dir):
     return table(spark, sf_dir, "documents").select("doc_id", F.length("text").cast("long").alias("n"), F.lower("lang").alias("l"), F.octet_length("text").cast("long").alias("bytes"))
 
 
-@query(f"WITH x AS ({SMALL}) SELECT p AS point_id, list_max(f) AS hi, list_min(f) AS lo, list_sum(f) AS total FROM x")
+@query(f"WITH x AS ({LARGE}) SELECT p AS point_id, list_max(f) AS hi, list_min(f) AS lo, list_sum(f) AS total FROM x")
 def fn_array(spark, sf_dir):
-    return emb_small(spark, sf_dir).select("point_id", F.array_max("features").alias("hi"), F.array_min("features").alias("lo"), F.aggregate("features", F.lit(0.0), lambda s, v: s + v).alias("total"))
+    return emb_q(spark, sf_dir).select("point_id", F.array_max("features").alias("hi"), F.array_min("features").alias("lo"), F.aggregate("features", F.lit(0.0), lambda s, v: s + v).alias("total"))
 
 
 @query("SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")
@@ -208,12 +208,12 @@ def fn_date(spark, sf_dir):
     return table(spark, sf_dir, "orders").select("o_orderkey", F.year("o_orderdate").cast("long").alias("y"), F.datediff("o_orderdate", F.lit("1992-01-01")).cast("long").alias("days"))
 
 
-@query(f"WITH {small_with_centres()}, c3 AS (SELECT id, row_number() OVER (ORDER BY id) - 1 AS n FROM c) SELECT p AS point_id, CAST(n AS INTEGER) AS cell FROM a JOIN c3 ON centre = id")
+@query(f"WITH {with_centres()}, c3 AS (SELECT id, row_number() OVER (ORDER BY id) - 1 AS n FROM c) SELECT p AS point_id, CAST(n AS INTEGER) AS cell FROM a JOIN c3 ON centre = id")
 def udf_block_assign(spark, sf_dir):
-    return emb_small(spark, sf_dir).select("point_id", sqlapi.block_assign(centres(spark, sf_dir).coords)("features").alias("cell"))
+    return emb_q(spark, sf_dir).select("point_id", sqlapi.block_assign(centres(spark, sf_dir).coords)("features").alias("cell"))
 
 
-@query(f"WITH {small_with_centres()} SELECT centre AS centre_id, sum(d2) AS cost FROM (SELECT *, row_number() OVER (PARTITION BY centre ORDER BY d2 DESC) AS r FROM a) WHERE r > 2 GROUP BY centre")
+@query(f"WITH {with_centres()} SELECT centre AS centre_id, sum(d2) AS cost FROM (SELECT *, row_number() OVER (PARTITION BY centre ORDER BY d2 DESC) AS r FROM a) WHERE r > 2 GROUP BY centre")
 def udaf_trimmed_sum(spark, sf_dir):
     return assigned(spark, sf_dir).groupBy("centre_id").agg(sqlapi.trimmed_sum("d2", "weight", F.lit(2.0)).alias("cost"))
 
@@ -225,10 +225,10 @@ def udtf_trim_cluster(spark, sf_dir):
     return spark.sql("SELECT * FROM trim_cluster(TABLE(trim_points) WITH SINGLE PARTITION, 3, 4)")
 
 
-@query(f"WITH x AS ({SMALL}) SELECT a.p AS point_id, {sqd('a.f', 'b.f')} AS d2 FROM x a, x b WHERE b.p = 0")
+@query(f"WITH x AS ({LARGE}) SELECT a.p AS point_id, {sqd('a.f', 'b.f')} AS d2 FROM x a, x b WHERE b.p = 0")
 def sql_function_sqd(spark, sf_dir):
     sqlapi.register(spark)
-    emb_small(spark, sf_dir).createOrReplaceTempView("small_points")
+    emb_q(spark, sf_dir).createOrReplaceTempView("small_points")
     return spark.sql("SELECT a.point_id, sqd(a.features, b.features) AS d2 FROM small_points a CROSS JOIN small_points b WHERE b.point_id = 0")
 
 
@@ -238,15 +238,15 @@ def src_planted_mixture(spark, sf_dir):
     return spark.read.format("planted_mixture").option("n", 500).option("k", 5).option("d", 3).option("z", 10).load()
 
 
-@query("SELECT vec_id AS point_id, label FROM embeddings WHERE vec_id BETWEEN 100 AND 200")
+@query("SELECT vec_id AS point_id, label FROM embeddings ")
 def src_parquet_points(spark, sf_dir):
-    return table(spark, sf_dir, "embeddings").where(F.col("vec_id").between(100, 200)).select(F.col("vec_id").alias("point_id"), "label")
+    return table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("point_id"), "label")
 
 
-@query(f"WITH x AS ({SMALL}) SELECT p AS point_id, f[1] AS x0 FROM x")
+@query(f"WITH x AS ({LARGE}) SELECT p AS point_id, f[1] + 0.0 AS x0 FROM x")
 def src_json_roundtrip(spark, sf_dir):
-    text = emb_small(spark, sf_dir).select(F.to_json(F.struct("point_id", "features")).alias("j"))
-    return text.select(F.from_json("j", "point_id long, features array<double>").alias("r")).select("r.point_id", F.get("r.features", F.lit(0)).alias("x0"))
+    text = emb_q(spark, sf_dir).select(F.to_json(F.struct("point_id", "features")).alias("j"))
+    return text.select(F.from_json("j", "point_id long, features array<double>").alias("r")).select("r.point_id", (F.get("r.features", F.lit(0)) + F.lit(0.0)).alias("x0"))
 
 
 def host_points(spark, sf_dir):
