@@ -11,11 +11,12 @@ from __future__ import annotations
 import os
 import tempfile
 import uuid
-import zipfile
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..shipping import ship
+
 #: Rows of eight to sixty bytes that a side may have to be broadcast; beyond it the join shuffles.
 BROADCAST_ROWS = 400_000
 #: Bytes of a batch of rows on its way to a Python worker.
@@ -26,6 +27,8 @@ def scratch_dir(spark: SparkSession) -> str:
     """A fresh folder below spark.checkpoint.dir; a local one only where that setting is absent."""
     base = spark.conf.get("spark.checkpoint.dir", "") or spark.sparkContext.getConf().get("spark.checkpoint.dir", "")
     if not base:
+        if not spark.sparkContext.master.startswith("local["):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         base = os.path.join(tempfile.gettempdir(), "trimclust-scratch")
     return f"{base.rstrip('/')}/trimclust-{uuid.uuid4().hex}"
 
@@ -58,29 +61,10 @@ def ship_code(spark: SparkSession) -> None:
     """Make this package importable by executors that were not started with it on their path, and bound
     the batches that go to their Python workers (a setting of the running session: ten thousand long
     texts at once would not fit)."""
-    sc = spark.sparkContext
     limit = spark.conf.get("spark.sql.execution.arrow.maxBytesPerBatch").rstrip("bB")
     if not limit.isdigit() or not 0 < int(limit) <= BATCH_BYTES:
         spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
-    if sc.master.startswith("local[") and os.environ.get("PYTHONPATH", "").find(_root()) >= 0:
-        return
-    name = "trimclust_code.zip"
-    if getattr(sc, "_trimclust_shipped", False):
-        return
-    folder = tempfile.mkdtemp()
-    target = os.path.join(folder, name)
-    with zipfile.ZipFile(target, "w") as z:
-        for base, _, files in os.walk(os.path.join(_root(), "trimclust")):
-            for f in files:
-                if f.endswith(".py"):
-                    full = os.path.join(base, f)
-                    z.write(full, os.path.relpath(full, _root()))
-    sc.addPyFile(target)
-    sc._trimclust_shipped = True
-
-
-def _root() -> str:
-    return os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
+    ship(spark)
 
 
 __all__ = ["BROADCAST_ROWS", "row_key", "scratch_dir", "ship_code", "sized_join", "stored", "text_rows"]
