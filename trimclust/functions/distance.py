@@ -7,8 +7,9 @@ from pyspark.sql import Column
 from pyspark.sql import functions as F
 
 METRICS = ("euclidean", "sqeuclidean", "manhattan", "cosine")
-#: Products of centres and dimensions up to which expressions are unrolled: more would outgrow a generated method.
-UNROLL = 96
+#: Products of centres and dimensions up to which expressions are unrolled: generated methods that are much longer
+#: aren't compiled by the JIT (8,000 bytes) or at all (64 KB).
+UNROLL = 24
 
 
 def squared(a: Column, b: Column) -> Column:

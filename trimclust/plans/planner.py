@@ -13,7 +13,7 @@ class Plan:
     partitions: int
 
 
-def choose(n: int, d: int, k: int, z: int, m: int, *, cores: int = 8, host_points: int = 4000, unroll: int = 96, top_rows: int = 100_000) -> Plan:
+def choose(n: int, d: int, k: int, z: int, m: int, *, cores: int = 8, host_points: int = 4000, unroll: int = 24, top_rows: int = 100_000) -> Plan:
     """``assign``: unrolled literals for few centres, else an Arrow kernel. ``search``: on one host while the
     sketch is small, else its candidates over tasks. ``far``: top-k, or a histogram first. ``partitions``: about 128 MB of points each."""
     size = n * (8 * d + 24)
