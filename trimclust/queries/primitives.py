@@ -9,7 +9,7 @@ from ..functions.distance import expr, squared
 from ..functions.draw import unit, unit_sql
 from ..operators import cost, far, metric, quality
 from ..operators.assign import cell_weights, nearest, nearest_joined, nearest_two
-from ..operators.points import CentreSet, collapse, minmax, standardise
+from ..operators.points import CentreSet, collapse, from_columns, minmax, standardise
 from ..sources.fixtures import emb_q, emb_small, events_points, orders_points, part_q, table
 from .common import CENTRES, LARGE, Z, nearest_sql, query, sqd, with_centres
 
@@ -189,6 +189,12 @@ def feat_events_json(spark, sf_dir):
     return f.select("point_id", *(F.get("features", F.lit(i)).alias(n) for i, n in enumerate(("v", "h", "k"))))
 
 
+@query("SELECT p_partkey AS point_id, CAST(p_size AS DOUBLE) AS size, round(p_retailprice) AS price FROM part")
+def feat_part(spark, sf_dir):
+    f = from_columns(table(spark, sf_dir, "part"), "p_partkey", [F.col("p_size"), F.round("p_retailprice")])
+    return f.select("point_id", F.get("features", F.lit(0)).alias("size"), F.get("features", F.lit(1)).alias("price"))
+
+
 @query("SELECT c_custkey AS point_id, CAST(count(o_orderkey) AS DOUBLE) AS n_orders, round(coalesce(sum(round(o_totalprice)), 0) / 1000) AS total FROM customer LEFT JOIN orders ON c_custkey = o_custkey GROUP BY c_custkey")
 def feat_customer_orders(spark, sf_dir):
     o = table(spark, sf_dir, "orders").groupBy("o_custkey").agg(F.count(F.lit(1)).alias("n"), F.sum(F.round("o_totalprice")).alias("s"))

@@ -9,10 +9,12 @@ from ..functions import sql as sqlapi
 from ..operators import far
 from ..operators.assign import nearest
 from ..operators.points import CentreSet
+from ..operators.seeding import d2_seed
 from ..sources import planted
 from ..sources.fixtures import emb_q, emb_small, table
 from .common import CENTRES, LARGE, Z, nearest_sql, query, sqd, with_centres
 from .methods import weighted
+from .oracles import seeds_sql
 from .primitives import assigned, centres
 
 _OTHER = (3, 11, 29)
@@ -203,6 +205,21 @@ def fn_json(spark, sf_dir):
     return table(spark, sf_dir, "events").select("event_id", F.get(F.map_values(F.from_json("props", "map<string,bigint>")), F.lit(0)).alias("k"))
 
 
+@query("SELECT event_id, CAST(len(json_keys(props)) AS INTEGER) AS n_keys, list_contains(json_keys(props), 'k') AS has_k FROM events")
+def fn_map(spark, sf_dir):
+    m = F.from_json("props", "map<string,bigint>")
+    return table(spark, sf_dir, "events").select("event_id", F.size(F.map_keys(m)).alias("n_keys"), F.map_contains_key(m, F.lit("k")).alias("has_k"))
+
+
+@query(f"WITH {seeds_sql(8)} SELECT CAST(pos AS INTEGER) AS pos, phi - lag(phi) OVER (ORDER BY pos) AS step FROM s WHERE pos > 0")
+def win_lag_trace(spark, sf_dir):
+    """How much each draw lowers the potential."""
+    trace: list = []
+    d2_seed(emb_q(spark, sf_dir), 8, trace=trace)
+    rows = spark.createDataFrame([(i, float(v)) for i, v in trace], "pos int, phi double")
+    return rows.select("pos", (F.col("phi") - F.lag("phi").over(Window.orderBy("pos"))).alias("step"))
+
+
 @query("SELECT o_orderkey, CAST(year(o_orderdate) AS BIGINT) AS y, CAST(date_diff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE)) AS BIGINT) AS days FROM orders")
 def fn_date(spark, sf_dir):
     return table(spark, sf_dir, "orders").select("o_orderkey", F.year("o_orderdate").cast("long").alias("y"), F.datediff("o_orderdate", F.lit("1992-01-01")).cast("long").alias("days"))
