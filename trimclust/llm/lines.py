@@ -41,8 +41,6 @@ PARITIES, MARKS = ("_x0", "_x1", "_x2", "_x3"), ("_x0", "_x1", "_x2", "_x3", "_m
 WIDE = tuple(f"_w{i}" for i in range(16))
 #: Members of a band in a part; occurrences beyond which a line is made one row before bands are dealt.
 PART, OFTEN = 256, 64
-#: Ends of the ranges.
-ENDS = [-(1 << 63) + (b << 64) // BANDS for b in range(BANDS)] + [(1 << 63) - 1]
 #: A column that keeps a projection out of whole-stage code. There its columns would be one method, too long
 #: for the JIT compiler, and run ten times as long as the functions that Spark cuts other projections into.
 APART = "transform(array({0}), x -> x)[0] as {0}"
@@ -58,15 +56,41 @@ class LineDedup:
     links: DataFrame
 
 
+def _hashes(line: str) -> str:
+    """SQL of the shingle hashes of a line by position."""
+    every = f"transform(sequence(1, greatest(1, length(b) - {2 * SHINGLE - 1}), 2), i -> xxhash64(substring(b, i, {2 * SHINGLE})))"
+    return f"transform(array(encode(lower({line}), 'UTF-16BE')), b -> {every})[0]"
+
+
 def _shingles(line: str) -> str:
     """SQL of the distinct shingle hashes of a line."""
-    every = f"transform(sequence(1, greatest(1, length(b) - {2 * SHINGLE - 1}), 2), i -> xxhash64(substring(b, i, {2 * SHINGLE})))"
-    return f"array_distinct(transform(array(encode(lower({line}), 'UTF-16BE')), b -> {every})[0])"
+    return f"array_distinct({_hashes(line)})"
+
+
+def _ends(n: int) -> list[int]:
+    """Ends of ``n`` equal ranges of hashes."""
+    return [-(1 << 63) + (b << 64) // n for b in range(n)] + [(1 << 63) - 1]
+
+
+def _array(ends: list[int]) -> str:
+    return f"array({', '.join(f'cast({x}BD as bigint)' for x in ends)})"
+
+
+def _ranged(line: str, ends: list[int]) -> str:
+    """SQL of a line's distinct shingle hashes in order, with the ends of ranges between them."""
+    return f"sort_array(array_union({_hashes(line)}, {_array(ends)}))"
+
+
+def _places(ends: list[int]) -> list[str]:
+    """SQL of the positions of the ends in _o."""
+    return [f"cast(array_position(_o, cast({x}BD as bigint)) as int) as _p{i}" for i, x in enumerate(ends)]
 
 
-def _parities(n: int) -> list[str]:
-    """SQL of ``n`` longs of parity bits of a set."""
-    return [f"aggregate(filter(_s, x -> (x & {n - 1}) = {i}), 0L, (a, x) -> a ^ shiftleft(1L, cast(shiftright(x, 8) & 63 as int)))" for i in range(n)]
+def _parities(n: int, step: int) -> list[str]:
+    """SQL of ``n`` longs of parity bits of a set, each of ``step`` ranges of _o. The ends of inner ranges are
+    in every set and so don't make two sets differ."""
+    part = "slice(_o, _p{0} + 1, _p{1} - _p{0} - 1)"
+    return [f"aggregate({part.format(i * step, (i + 1) * step)}, 0L, (a, x) -> a ^ shiftleft(1L, cast(shiftright(x, 8) & 63 as int)))" for i in range(n)]
 
 
 def _share(threshold: float) -> str:
@@ -77,20 +101,19 @@ def _share(threshold: float) -> str:
 def _signed(lines: DataFrame, line: str) -> DataFrame:
     """``lines`` with _bands (band keys, longs) and MARKS."""
     keep = [f"`{c}`" for c in lines.columns if c not in ("_lh", line)]
-    ends = [f"cast({x}BD as bigint)" for x in ENDS]
-    cut = lines.selectExpr(*keep, "_lh", f"{_shingles(line)} as _s")
-    cut = cut.selectExpr(*keep, "_lh", "_s", f"sort_array(concat(_s, array({', '.join(ends)}))) as _o")
-    cut = cut.selectExpr(*keep, APART.format("_lh"), "_s", "_o", *(f"cast(array_position(_o, {x}) as int) as _p{i}" for i, x in enumerate(ends)))
+    ends = _ends(BANDS)
+    cut = lines.selectExpr(*keep, "_lh", f"{_ranged(line, ends)} as _o")
+    cut = cut.selectExpr(*keep, APART.format("_lh"), "_o", f"size(_o) - {len(ends)} as _n", *_places(ends))
     at = [[f"get(_o, _p{b} + {r})" for r in range(ROWS)] for b in range(BANDS)]
     # ranges that hold one shingle or none say too little
     ranges = "array_compact(array(" + ", ".join(f"if(_p{b + 1} - _p{b} < 3, null, xxhash64({', '.join(at[b])}, {-1 - b}))" for b in range(BANDS)) + "))"
-    orders = f"transform(sequence(1, {BANDS}), b -> xxhash64(slice(sort_array(transform(_s, x -> xxhash64(x, b))), 1, {ROWS}), b))"
+    orders = f"transform(sequence(1, {BANDS}), b -> xxhash64(slice(sort_array(transform(array_except(_o, {_array(ends)}), x -> xxhash64(x, b))), 1, {ROWS}), b))"
     none = "cast(array() as array<bigint>)"
-    bands = f"concat(if(size(_s) <= {FEW_TO}, {orders}, {none}), if(size(_s) >= {MANY_FROM}, {ranges}, {none})) as _bands"
+    bands = f"concat(if(_n <= {FEW_TO}, {orders}, {none}), if(_n >= {MANY_FROM}, {ranges}, {none})) as _bands"
     step = BANDS // len(PARITIES)
     bits = [" ^ ".join(f"shiftleft(1L, cast({v} & 63 as int))" for b in at[i * step : (i + 1) * step] for v in b) for i in range(len(PARITIES))]
-    marks = (f"if(size(_s) >= {LONG_FROM}, {x}, {y}) as {p}" for p, x, y in zip(PARITIES, bits, _parities(len(PARITIES)), strict=True))
-    return cut.selectExpr(*keep, APART.format("_lh"), bands, *marks, f"if(size(_s) >= {LONG_FROM}, -1, size(_s)) as _m")
+    marks = (f"if(_n >= {LONG_FROM}, {x}, {y}) as {p}" for p, x, y in zip(PARITIES, bits, _parities(len(PARITIES), step), strict=True))
+    return cut.selectExpr(*keep, APART.format("_lh"), bands, *marks, f"if(_n >= {LONG_FROM}, -1, _n) as _m")
 
 
 def _near(a: str, b: str, threshold: float) -> str:
@@ -122,8 +145,10 @@ def _between(members: DataFrame, texts: DataFrame, threshold: float) -> DataFram
     parities differ too much need not be verified.
     """
     lines = stored(members.select(F.col("_lh").alias("h")).distinct())
-    sets = sized_join(texts, lines, "h", "left_semi").select(F.col("h").alias("_lh"), F.expr(_shingles("t")).alias("_s"))
-    sets = stored(sets.select("_lh", F.size("_s").alias("_m"), *(F.expr(x).alias(c) for c, x in zip(WIDE, _parities(len(WIDE)), strict=True))))
+    ends = _ends(len(WIDE))
+    sets = sized_join(texts, lines, "h", "left_semi").select(F.col("h").alias("_lh"), F.expr(_ranged("t", ends)).alias("_o"))
+    sets = sets.selectExpr("_lh", f"size(_o) - {len(ends)} as _m", "_o", *_places(ends))
+    sets = stored(sets.selectExpr("_lh", "_m", *(f"{x} as {c}" for c, x in zip(WIDE, _parities(len(WIDE), 1), strict=True))))
     own = members.withColumn("_g", F.ceil(F.col("_n") / PART).cast("int")).withColumn("_i", F.expr("cast(pmod(_lh, _g) as int)")).select("*", F.explode(F.sequence(F.lit(0), F.col("_g") - 1)).alias("_j"))
     own = own.select("_b", F.least("_i", "_j").alias("_u"), F.greatest("_i", "_j").alias("_v"), "_lh", "_c", "_i")
     own = sized_join(own, sets, "_lh", "inner")
