@@ -6,6 +6,7 @@ from __future__ import annotations
 import hashlib
 import math
 
+import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -29,6 +30,14 @@ def unit_value(*parts) -> float:
     return (int(hashlib.md5("|".join(map(str, parts)).encode()).hexdigest()[:8], 16) + 0.5) / 4294967296.0
 
 
+def unit_values(ids, *rest) -> np.ndarray:
+    """``unit_value(id, *rest)`` of many ids."""
+    tail = "|".join(("", *map(str, rest)))
+    md5 = hashlib.md5
+    body = b"".join([md5(f"{i}{tail}".encode()).digest()[:4] for i in ids])
+    return (np.frombuffer(body, ">u4").astype(float) + 0.5) / 4294967296.0
+
+
 def unit_sql(*parts: str) -> str:
     """The same number in SQL of other engines; parts are SQL expressions."""
     joined = " || '|' || ".join(f"CAST({p} AS VARCHAR)" for p in parts)

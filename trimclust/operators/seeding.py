@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.distance import block
-from ..functions.draw import unit, unit_value
+from ..functions.draw import unit, unit_value, unit_values
 from ..shipping import ship
 from .assign import cell_weights, matrix, nearest
 from .points import CentreSet
@@ -53,7 +53,7 @@ def _race(centres: CentreSet, steps: list[int], seed: int):
             mass = w[live] * d2[live]
             phi += float(mass.sum())
             for t in steps:
-                key = -np.log(np.array([unit_value(i, t, seed) for i in ids[live].tolist()])) / mass
+                key = -np.log(unit_values(ids[live].tolist(), t, seed)) / mass
                 best = np.lexsort((ids[live], key))[:TOP]
                 held[t] = sorted(held[t] + [(float(key[j]), int(ids[live[j]]), x[live[j]].tolist(), float(w[live[j]])) for j in best], key=lambda r: r[:2])[:TOP]
         rows = [(t, *r) for t in steps for r in held[t]] + [(-1, phi, -1, [], 0.0)]
@@ -128,9 +128,9 @@ def d2_seed_local(ids: np.ndarray, x: np.ndarray, w: np.ndarray, count: int, see
         live = np.flatnonzero((d2 > 0) & (w > 0))
         if not len(live):
             break
-        u = np.array([unit_value(int(i), len(chosen), f"{tag}{seed}") for i in ids[live]])
-        key = -np.log(u) / (w[live] * d2[live])
-        best = live[np.lexsort((ids[live], key))[0]]
+        key = -np.log(unit_values(ids[live].tolist(), len(chosen), f"{tag}{seed}")) / (w[live] * d2[live])
+        least = live[key == key.min()]
+        best = least[np.argmin(ids[least])]
         chosen.append(int(best))
         d2 = np.minimum(d2, block(x, x[[best]])[:, 0])
     return np.array(chosen)

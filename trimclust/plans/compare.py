@@ -12,23 +12,36 @@ from ..baselines.lloyd import averages, trimmed_lloyd
 from ..baselines.lof import lof_then_cluster
 from ..operators.assign import nearest
 from ..operators.far import TOP_ROWS, farthest, kept
+from ..operators.points import validate
 from ..operators.quality import report
 from ..operators.seeding import d2_seed
+from . import trials as tasks
 from .model import fit
 
 COLUMNS = "workload string, method string, k int, z int, trial int, n_discarded double, cost double, precision double, recall double, seconds double"
 
+#: Options of ``fit`` that trials dealt to tasks know.
+TASK_OPTIONS = {"sketch", "scope", "eps", "discard_eps", "max_discards"}
+
 
 def _row(workload, method, k, z, trial, gone, found, truth, cost, began):
     r = report(found, truth).first() if truth is not None else {"precision": None, "recall": None}
     return workload, method, int(k), int(z), int(trial), float(gone), float(cost), r["precision"], r["recall"], time.time() - began
 
 
-def run(points: DataFrame, truth: DataFrame | None, k: int, z: int, *, workload: str, trials: int = 1, methods=("ours_centroid", "trimmed_lloyd"), **options) -> DataFrame:
+def run(points: DataFrame, truth: DataFrame | None, k: int, z: int, *, workload: str, trials: int = 1, methods=("ours_centroid", "trimmed_lloyd"), engine: str = "auto", **options) -> DataFrame:
     """One row for each trial and method; the others discard as many copies as ours did in that trial.
-    Ours is always run; methods beside it: ours_centroid, trimmed_lloyd, trimmed_lloyd_uniform, lof."""
+    Ours is always run; methods beside it: ours_centroid, trimmed_lloyd, trimmed_lloyd_uniform, lof.
+    ``engine``: "tasks" deals whole trials to tasks, "distributed" runs each over the distributed
+    operators, "auto" takes tasks where the data fit one."""
     spark: SparkSession = points.sparkSession
     points = points.select("point_id", "features", "weight").persist()
+    if engine != "distributed":
+        facts = validate(points)
+        if engine == "tasks" or tasks.fits(facts, methods) and set(options) <= TASK_OPTIONS:
+            got = tasks.deal(points, truth, facts, k, z, COLUMNS, workload=workload, trials=trials, methods=methods, **options)
+            points.unpersist()
+            return got
     rows = []
     for t in range(trials):
         began = time.time()
