@@ -16,6 +16,7 @@ from ..baselines.lloyd import averages, lloyd, start, trimmed_lloyd
 from ..baselines.lof import lof_scores, lof_then_cluster
 from ..functions.distance import squared
 from ..functions.draw import unit_sql
+from ..operators import quality
 from ..operators.assign import nearest
 from ..operators.far import farthest, kept
 from ..operators.points import CentreSet
@@ -439,6 +440,32 @@ def bound_table(spark, sf_dir):
     return spark.createDataFrame([(round(d, 9), round(theory.bound(d), 5), theory.plain_bound(1), theory.plain_bound(2))], "delta double, ratio double, plain double, plain_two double")
 
 
+_TWO_SETS = f"WITH x AS ({LARGE}), c AS (SELECT p AS id, f FROM x WHERE p IN {CENTRES}), a AS ({nearest_sql()}), c2 AS (SELECT p AS id, f FROM x WHERE p IN {_OTHERS}), o AS ({nearest_sql('x', 'c2')})"
+
+
+def _two_sets(points):
+    """The whole table under either centre set."""
+    return [nearest(points, CentreSet.of(points.where(F.col("point_id").isin(list(ids))))) for ids in (CENTRES, _OTHERS)]
+
+
+@query(f"{_TWO_SETS} SELECT 1 - (SELECT sum(d2) FROM a) / (SELECT sum(d2) FROM o) AS gain")
+def cost_gain(spark, sf_dir):
+    """Share of the cost under one centre set that the other saves."""
+    ours, theirs = (a.agg(F.sum("d2")).first()[0] for a in _two_sets(emb_q(spark, sf_dir)))
+    return spark.createDataFrame([(quality.cost_gain(ours, theirs),)], "gain double")
+
+
+@query(f"""{_TWO_SETS}, found AS (SELECT 0 AS trial, p FROM (SELECT p FROM a ORDER BY d2 DESC, p LIMIT 25) UNION ALL SELECT 1, p FROM (SELECT p FROM o ORDER BY d2 DESC, p LIMIT 25)),
+r AS (SELECT trial, CAST(count(*) FILTER (label = 0) AS DOUBLE) / 25 AS "precision", CAST(count(*) FILTER (label = 0) AS DOUBLE) / (SELECT count(*) FROM x WHERE label = 0) AS recall FROM found JOIN x USING (p) GROUP BY trial)
+SELECT avg("precision") AS "precision", avg(recall) AS recall, count(*) AS trials FROM r""")
+def trial_average(spark, sf_dir):
+    """Precision and recall of each trial's 25 farthest against one class, then their means."""
+    points = emb_q(spark, sf_dir)
+    truth = points.where("label = 0")
+    trials = [quality.report(farthest(a, 25), truth).withColumn("trial", F.lit(t)) for t, a in enumerate(_two_sets(points))]
+    return quality.averaged(reduce(DataFrame.unionAll, trials).withColumn("all", F.lit(1)), ["all"], ["precision", "recall"]).drop("all")
+
+
 # workloads
 
 
