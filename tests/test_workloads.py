@@ -31,7 +31,7 @@ def _planted(spark, n, d):
     return x, mixture_truth(x, c, 8)
 
 
-@pytest.mark.parametrize("d, methods", [(2, ("ours_centroid", "trimmed_lloyd", "lof")), (12, ("ours_centroid", "trimmed_lloyd_uniform"))])
+@pytest.mark.parametrize("d, methods", [(2, ("ours_centroid", "trimmed_lloyd", "lof")), (12, ("ours_alternated", "trimmed_lloyd_uniform"))])
 def test_tasks_give_what_the_distributed_operators_give(spark, d, methods):
     x, truth = _planted(spark, 120, d)
     x = x.withColumn("weight", 1.0 + x.point_id % 3)

@@ -29,9 +29,9 @@ def _row(workload, method, k, z, trial, gone, found, truth, cost, began):
     return workload, method, int(k), int(z), int(trial), float(gone), float(cost), r["precision"], r["recall"], time.time() - began
 
 
-def run(points: DataFrame, truth: DataFrame | None, k: int, z: int, *, workload: str, trials: int = 1, methods=("ours_centroid", "trimmed_lloyd"), engine: str = "auto", **options) -> DataFrame:
+def run(points: DataFrame, truth: DataFrame | None, k: int, z: int, *, workload: str, trials: int = 1, methods=("ours_centroid", "ours_alternated", "trimmed_lloyd"), engine: str = "auto", **options) -> DataFrame:
     """One row for each trial and method; the others discard as many copies as ours did in that trial.
-    Ours is always run; methods beside it: ours_centroid, trimmed_lloyd, trimmed_lloyd_uniform, lof.
+    Ours is always run; methods beside it: ours_centroid, ours_alternated, trimmed_lloyd, trimmed_lloyd_uniform, lof.
     ``engine``: "tasks" deals whole trials to tasks, "distributed" runs each over the distributed
     operators, "auto" takes tasks where the data fit one."""
     spark: SparkSession = points.sparkSession
@@ -57,6 +57,10 @@ def run(points: DataFrame, truth: DataFrame | None, k: int, z: int, *, workload:
                 gone = farthest(near, z_use)
                 cost = kept(near, gone, few=z_use <= TOP_ROWS).agg(F.sum(F.col("weight") * F.col("d2"))).first()[0] or 0.0
                 rows.append(_row(workload, m, k, z, t, z_use, gone, truth, cost, began))
+            elif m == "ours_alternated":
+                # alternation to its end from our centres
+                got = trimmed_lloyd(points, k, z_use, init=model.centres)
+                rows.append(_row(workload, m, k, z, t, z_use, got.discarded, truth, got.cost, began))
             elif m.startswith("trimmed_lloyd"):
                 got = trimmed_lloyd(points, k, z_use, init="uniform" if m.endswith("uniform") else "d2", seed=t)
                 rows.append(_row(workload, m, k, z, t, z_use, got.discarded, truth, got.cost, began))
