@@ -27,7 +27,9 @@ _CLASS[[9, 10, 11, 12, 13, 0x20, 0x85, 0xA0]] = _SPACE
 _CHAR = mix64(np.arange(_PLAIN, dtype=np.uint64) + np.uint64(7919))
 #: Endings that the pre-tokeniser cuts off behind an apostrophe.
 ENDINGS = ("s", "t", "re", "ve", "m", "ll", "d")
-_TABLE_PIECES = 150_000
+#: Pieces that a worker keeps, about 100 bytes each: a text of the corpus brings some new ones, and one met again
+#: after the table was emptied costs the library's time once more.
+_TABLE_PIECES = 600_000
 _LONG_PIECE = 48
 
 
