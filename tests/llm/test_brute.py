@@ -111,6 +111,26 @@ def test_components(spark):
     assert got == groups([e for e in edges if e[0] != e[1]], nodes)
 
 
+def test_few_links_take_few_jobs(spark):
+    """A long chain is joined on the driver, in as many jobs as a short one; both ways give the same."""
+    from trimclust.llm import components as module
+
+    r = random.Random(4)
+    ids = [r.randrange(1 << 40) for _ in range(400)]
+    links = spark.createDataFrame([*zip(ids, ids[1:], strict=False), *((r.randrange(300), r.randrange(300)) for _ in range(200)), (7, 7), (None, 3)], "a long, b long")
+    spark.sparkContext.setJobGroup("components", "")
+    got = {tuple(x) for x in components(links).collect()}
+    jobs = len(spark.sparkContext.statusTracker().getJobIdsForGroup("components"))
+    spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+    most, module.LOCAL = module.LOCAL, -1
+    try:
+        assert {tuple(x) for x in components(links).collect()} == got
+    finally:
+        module.LOCAL = most
+    assert {(x, min(ids)) for x in ids} <= got and jobs <= 8
+    assert components(links.where("a < 0")).count() == 0
+
+
 def test_fuzzy_lines(spark):
     r = random.Random(5)
     base = [" ".join(r.choice(("river", "stone", "window", "garden", "yellow", "silent", "market", "engine", "copper", "valley")) + str(r.randrange(90)) for _ in range(40)) for _ in range(30)]
