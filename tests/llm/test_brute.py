@@ -131,6 +131,14 @@ def test_few_links_take_few_jobs(spark):
     assert components(links.where("a < 0")).count() == 0
 
 
+def test_broadcasts_stay_small(spark):
+    """A table of 150,000 rows is not gathered on the driver, one of 50,000 is broadcast."""
+    from trimclust.llm.common import sized_join
+
+    plan = lambda n: sized_join(spark.range(10), spark.range(n), "id", "inner", n)._jdf.queryExecution().sparkPlan().toString()
+    assert "SortMergeJoin" in plan(150_000) and "BroadcastHashJoin" in plan(50_000)
+
+
 def test_fuzzy_lines(spark):
     r = random.Random(5)
     base = [" ".join(r.choice(("river", "stone", "window", "garden", "yellow", "silent", "market", "engine", "copper", "valley")) + str(r.randrange(90)) for _ in range(40)) for _ in range(30)]
