@@ -277,6 +277,23 @@ def test_recall_of_lines_at_the_threshold(spark):
     assert not any(out[i + 1] for i, j in want.items() if j < 0.8)
 
 
+def test_operators_leave_only_the_tables_that_their_result_reads(spark, corpus):
+    import os
+
+    top = spark.conf.get("spark.checkpoint.dir")
+    have = lambda: set(os.listdir(top))
+    docs = spark.createDataFrame([(i, t) for i, t in enumerate(["one line of some words\nand another one\none line of some words", "one line of some words", "else"] * 5)], "doc_id long, text string")
+    before = have()
+    found = lines.line_dedup(docs)
+    # dropped lines, links of the heads, and of the rest where there are any
+    assert 1 <= len(have() - before) <= 3 and found.documents.count() == 15 and found.links.count() == 0
+    before = have()
+    kept = ngram_join.keep_one(docs, words=3, percent=80)
+    assert len(have() - before) == 2 and kept.count() == 3
+    # and no shuffle files wait for the driver's garbage collection; the session's own setting stays
+    assert spark.conf.get("spark.sql.classic.shuffleDependency.fileCleanup.enabled") == "false"
+
+
 def test_equal_ids_are_queries_each(spark):
     rows = [(0, [1.0, 0.0]), (0, [0.0, 1.0]), (0, [0.0, 1.0]), (1, [1.0, 0.5]), (2, [0.2, 1.0]), (3, None), (3, [0.5, 0.5])]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")

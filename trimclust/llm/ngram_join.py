@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BROADCAST_ROWS, row_key, ship_code, sized_join, stored, text_rows
+from .common import BROADCAST_ROWS, row_key, ship_code, sized_join, stored, swept, text_rows
 from .components import components
 from .textvec import distinct_sorted, lean, mix64, shingle_sets
 
@@ -331,6 +331,11 @@ def _star(hits: DataFrame, comp: DataFrame, turn: int, percent: int) -> DataFram
 
 def ngram_join(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> NgramJoin:
     """Join documents whose shingle sets have 100 * intersection >= percent * union."""
+    with swept(docs.sparkSession) as keep:
+        return _ngram_join(docs, keep, words, percent, id_col, text_col)
+
+
+def _ngram_join(docs: DataFrame, keep, words: int, percent: int, id_col: str, text_col: str) -> NgramJoin:
     spark = docs.sparkSession
     ship_code(spark)
     rows = text_rows(docs, id_col, text_col).withColumn("row_key", row_key("doc_id", "text"))
@@ -356,6 +361,7 @@ def ngram_join(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: st
     first = stored(star.union(inside).distinct())
     docs_by_key = rows.select("row_key", "text")
     links = _verify(docs_by_key, reps, first, words, percent)
+    keep(found, links)
     comp = stored(components(links))
     tried = first.select(F.least("member", "pivot").alias("member"), F.greatest("member", "pivot").alias("pivot"))
     for turn in range(STARS):
@@ -367,6 +373,7 @@ def ngram_join(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: st
         tried = stored(tried.union(star))
         if more.isEmpty():
             break
+        keep(more)
         links = links.union(more)
         comp = stored(components(links))
 
@@ -407,6 +414,7 @@ def ngram_join(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: st
     rest = stored(rest)
     if rest.head(1):
         more = _verify_blocks(docs_by_key, reps, rest, words, percent)
+        keep(more)
         links = links.union(more)
         if more.head(1):
             comp = stored(components(links))
@@ -414,6 +422,7 @@ def ngram_join(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: st
     out = sized_join(found.select("doc_id", "row_key", "n", "class_key"), comp.withColumnRenamed("node", "class_key"), "class_key", "left", n_comp).withColumn("_c", F.coalesce("component", "class_key"))
     # a component of one row is its own least id; the others' are few, or their join splits a large one
     least = stored(out.where("n > 0").groupBy("_c").agg(F.min("doc_id").alias("component_id"), F.count(F.lit(1)).alias("_n")).where("_n > 1").drop("_n"))
+    keep(comp, least)
     done = sized_join(out, least, "_c", "left", least.count()).select("doc_id", "row_key", F.col("n").cast("long").alias("n_shingles"), "class_key", F.col("_c").alias("component_key"), F.coalesce(F.when(F.col("n") > 0, F.col("component_id")), "doc_id").alias("component_id"))
     return NgramJoin(done, links)
 
@@ -421,6 +430,11 @@ def ngram_join(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: st
 def keep_one(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of ``docs`` without all but the first of each component (by id, nulls first, then text
     hash). Texts without words all stay; of rows equal in id and text one stays."""
+    with swept(docs.sparkSession) as keep:
+        return _keep_one(docs, keep, words, percent, id_col, text_col)
+
+
+def _keep_one(docs: DataFrame, keep, words: int, percent: int, id_col: str, text_col: str) -> DataFrame:
     found = stored(ngram_join(docs, words=words, percent=percent, id_col=id_col, text_col=text_col).documents.where("n_shingles > 0").select("doc_id", "row_key", "component_key"))
     place = F.struct(F.col("doc_id").isNotNull().alias("n"), F.col("doc_id").alias("i"), F.col("row_key").alias("k"))
     first = found.groupBy("component_key").agg(F.min(place).alias("_first"), F.count(F.lit(1)).alias("_n")).where("_n > 1")
@@ -428,6 +442,7 @@ def keep_one(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: str
     keyed = docs.select(F.struct(*docs.columns).alias("_row"), row_key(id_col, text_col).alias("_rk"))
     left = sized_join(keyed, gone, "_rk", "left_anti", gone.count())
     twice = stored(found.groupBy("row_key").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1").select(F.col("row_key").alias("_rk")))
+    keep(gone, twice)
     n = twice.count()
     if n:
         left = sized_join(left, twice, "_rk", "left_anti", n).unionByName(sized_join(left, twice, "_rk", "left_semi", n).dropDuplicates(["_rk"]))
