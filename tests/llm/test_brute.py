@@ -277,6 +277,31 @@ def test_recall_of_lines_at_the_threshold(spark):
     assert not any(out[i + 1] for i, j in want.items() if j < 0.8)
 
 
+def test_a_family_of_lines_grows_together_before_all_pairs_are_compared(spark, monkeypatch):
+    """Bands of a large family draw their heads anew, so few pairs of different components are left, and
+    the components are those of comparing all pairs at once."""
+    r = random.Random(4)
+    word = lambda: "".join(r.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(r.randint(3, 8)))
+    base, rows = [word() for _ in range(60)], []
+    for i in range(400):
+        own = list(base)
+        for at in r.sample(range(60), r.randint(2, 7)):
+            own[at] = word()
+        rows.append((i, " ".join(own)))
+    docs, apart, met = spark.createDataFrame(rows, "doc_id long, text string"), [], lines._between
+
+    def between(members, texts, threshold):
+        out = met(members, texts, threshold)
+        apart.append(out.count())
+        return out
+
+    monkeypatch.setattr(lines, "_between", between)
+    out = {x["doc_id"]: x["_n_dropped"] for x in lines.line_dedup(docs).documents.collect()}
+    monkeypatch.setattr(lines, "TURNS", 0)
+    assert out == {x["doc_id"]: x["_n_dropped"] for x in lines.line_dedup(docs).documents.collect()}
+    assert apart[1] > 1000 and apart[0] < apart[1] / 4, apart
+
+
 def test_operators_leave_only_the_tables_that_their_result_reads(spark, corpus):
     import os
 
