@@ -319,6 +319,23 @@ def test_operators_leave_only_the_tables_that_their_result_reads(spark, corpus):
     assert spark.conf.get("spark.sql.classic.shuffleDependency.fileCleanup.enabled") == "false"
 
 
+def test_a_grown_driver_heap_is_collected_when_a_table_is_written(spark, monkeypatch):
+    from trimclust.llm import common
+
+    beans = lambda: spark._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans()
+    full = lambda: sum(b.getCollectionCount() for b in beans() if "Old" in b.getName() or "MarkSweep" in b.getName())
+    monkeypatch.setattr(common, "_heap", {"after": 0})
+    monkeypatch.setattr(common, "HEAP_SHARE", 2.0)
+    before = full()
+    assert common.stored(spark.range(3)).count() == 3 and full() == before
+    monkeypatch.setattr(common, "HEAP_SHARE", 0.0)
+    common.stored(spark.range(3))
+    assert full() == before + 1
+    # the heap has not grown since
+    common.stored(spark.range(3))
+    assert full() == before + 1
+
+
 def test_equal_ids_are_queries_each(spark):
     rows = [(0, [1.0, 0.0]), (0, [0.0, 1.0]), (0, [0.0, 1.0]), (1, [1.0, 0.5]), (2, [0.2, 1.0]), (3, None), (3, [0.5, 0.5])]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
