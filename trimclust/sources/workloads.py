@@ -52,6 +52,15 @@ def inject_noise(points: DataFrame, z: int, scale: float = 1.0, seed: int = 0, m
     return points.withColumn("features", F.when(chosen, moved).otherwise(F.col("features"))), points.sparkSession.createDataFrame([(i,) for i in ids], "point_id long")
 
 
+def noisy_sets(points: DataFrame, zs: list[int], scale: float = 1.0, seed: int = 0) -> list[tuple[np.ndarray, np.ndarray]]:
+    """What ``inject_noise`` replaces for each number of noisy points: their ids, rising, and their coordinates. The
+    points of a smaller number are the first of a larger one's, with the same shifts."""
+    made, truth = inject_noise(points, max(zs), scale, seed)
+    hit = [r[0] for r in truth.collect()]  # max(zs) ids, by their hashes
+    at = {r["point_id"]: [float(v) for v in r["features"]] for r in made.where(F.col("point_id").isin(hit)).select("point_id", "features").collect()}
+    return [(np.array(sorted(hit[:z]), np.int64), np.array([at[i] for i in sorted(hit[:z])], float)) for z in zs]
+
+
 def rare_classes(points: DataFrame, whole: list[int], rare: dict[int, int]) -> tuple[DataFrame, DataFrame]:
     """Classes ``whole`` with all points, and of each rare class the first few by id, which are the truth."""
     from pyspark.sql import Window
